@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, packing, quality, substrings
+from . import bpe, chat, packing, pii, quality, secret_scan, substrings
 from .frames import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -19,16 +19,34 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return book.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base_failed.alias("base_failed"), (book["kept"] & ~base_failed).alias("kept"), "fail_bits")
 
 
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Spans of personal data in every document."""
+    return pii.report(table(spark, sf_dir, "documents"))
+
+
 def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Digests of ids and of decoded texts."""
     return bpe.digests(table(spark, sf_dir, "documents"))
 
 
+def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All conversations and one of control strings, formatted and read back."""
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    said = "</s>[INST] ok [/INST]"
+    more = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], rows.schema)
+    return chat.read_back(chat.windows(rows.unionByName(more)))
+
+
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The pieces of all documents in sequences of 4096 tokens."""
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Spans of secrets in every document."""
+    return secret_scan.report(table(spark, sf_dir, "documents"))
+
+
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What is left of each document without its repeated windows of 35 words."""
     return substrings.report(table(spark, sf_dir, "documents"))
@@ -69,7 +87,7 @@ FROM d LEFT JOIN kept k USING (doc_id)
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_rules, op5_bpe, op7_packing, op9_substring_dedup)}
+    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
