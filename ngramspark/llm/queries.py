@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, jaccard, lattice, packing, pii, quality, secret_scan, substrings
+from . import bloomlm, bpe, chat, jaccard, lattice, packing, pii, quality, secret_scan, substrings
 from .frames import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -62,6 +62,11 @@ def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substrings.report(table(spark, sf_dir, "documents"))
 
 
+def op10_bloom_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base and model scores of every document."""
+    return bloomlm.score(table(spark, sf_dir, "documents"))
+
+
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
 OP1_SQL = rf"""
@@ -121,7 +126,7 @@ FROM d LEFT JOIN kept k USING (doc_id)
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op3_lattice_neighbours, op4_ngram_jaccard, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup)}
+    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op3_lattice_neighbours, op4_ngram_jaccard, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup, op10_bloom_lm)}
 
 
 def oracle_sql() -> dict[str, str]:
