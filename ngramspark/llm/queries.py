@@ -125,8 +125,15 @@ FROM d LEFT JOIN kept k USING (doc_id)
 """
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages of corpus_pipeline.py."""
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op3_lattice_neighbours, op4_ngram_jaccard, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup, op10_bloom_lm)}
+    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op3_lattice_neighbours, op4_ngram_jaccard, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup, op10_bloom_lm, pipeline)}
 
 
 def oracle_sql() -> dict[str, str]:
