@@ -45,5 +45,5 @@ def sentences(orders: Mapping[int, DataFrame], sents: DataFrame) -> DataFrame:
 def perplexity(scored: DataFrame) -> DataFrame:
     """One row from windows with ``p, oov, times``: counts, and perplexity with and without unknown words."""
     lp = F.log10("p") * F.col("times")
-    sums = scored.agg(F.sum("times").alias("n_tokens"), F.sum(F.when(F.col("oov"), F.col("times")).otherwise(0)).alias("n_oov"), F.sum(lp).alias("all_log"), F.sum(F.when(~F.col("oov"), lp)).alias("known_log"))
+    sums = scored.agg(F.sum("times").alias("n_tokens"), F.coalesce(F.sum(F.when(F.col("oov"), F.col("times")).otherwise(0)), F.lit(0)).alias("n_oov"), F.sum(lp).alias("all_log"), F.sum(F.when(~F.col("oov"), lp)).alias("known_log"))
     return sums.select("n_tokens", "n_oov", F.pow(F.lit(10.0), -F.col("all_log") / F.col("n_tokens")).alias("ppl"), F.pow(F.lit(10.0), F.try_divide(-F.col("known_log"), (F.col("n_tokens") - F.col("n_oov")).cast("double"))).alias("ppl_known"))
