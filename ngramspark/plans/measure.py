@@ -55,9 +55,9 @@ def bleu_stats(pairs: DataFrame, by: list[str] | None = None, cased: bool = Fals
     both = None
     for n in range(1, 5):
         for side in ("hyp", "ref"):
-            rows = own.select(*by, "id", F.lit(n).alias("n"), F.explode(_grams(F.col(side), n)).alias("g"), F.lit(int(side == "hyp")).alias("h"))
+            rows = own.select(*by, "id", F.lit(n).alias("n"), F.explode(_grams(F.col(side), n)).alias("gram"), F.lit(int(side == "hyp")).alias("h"))
             both = rows if both is None else both.unionByName(rows)
-    counted = both.groupBy(*by, "id", "n", "g").agg(F.sum("h").alias("h"), F.sum(1 - F.col("h")).alias("r"))
+    counted = both.groupBy(*by, "id", "n", "gram").agg(F.sum("h").alias("h"), F.sum(1 - F.col("h")).alias("r"))
     sums = counted.groupBy(*by).agg(*(F.sum(F.when(F.col("n") == n, F.least("h", "r")).otherwise(0)).alias(f"m{n}") for n in range(1, 5)), *(F.sum(F.when(F.col("n") == n, F.col("h")).otherwise(0)).alias(f"c{n}") for n in range(1, 5)))
     lengths = own.groupBy(*by).agg(F.sum(F.size("hyp")).alias("hyp_len"), F.sum(F.size("ref")).alias("ref_len"))
     return sums.join(lengths, by) if by else sums.crossJoin(F.broadcast(lengths))
