@@ -44,6 +44,8 @@ HOT = 1 << 18
 BITS, HASHES = 6, 4
 MOST_BYTES = 128 << 20
 SEGMENTS = 64
+#: Bytes of text handled at once: pairs are combined within it before the exchange.
+CHUNK = 2 << 20
 SPREAD, GROWTH = 4.0, 0.8
 
 _END_HASH, _PAIR = np.uint64(0xA24BAED4963EE407), np.uint64(0x9FB21C651E98DF25)
@@ -79,11 +81,11 @@ class Tokens:
         self.pair = mix(hash_before * _PAIR + self.hash)
 
 
-def _probes(pairs: np.ndarray, level: int, bits: int) -> Iterator[np.ndarray]:
+def _probe(pairs: np.ndarray, level: int, k: int, bits: int) -> np.ndarray:
+    """The k-th bit of each pair at a level, within its segment."""
     x = mix(pairs + np.uint64((level + 1) * 0x9E3779B97F4A7C15 % 2**64))
-    step = (x >> np.uint64(32)) | np.uint64(1)
-    for k in range(HASHES):
-        yield ((x & np.uint64(0xFFFFFFFF)) + np.uint64(k) * step) % np.uint64(bits)
+    x += np.uint64(k) * ((x >> np.uint64(32)) | np.uint64(1))
+    return ((x & np.uint64(0xFFFFFFFF)) * np.uint64(bits)) >> np.uint64(32)
 
 
 class FrequencyFilter:
@@ -91,7 +93,7 @@ class FrequencyFilter:
 
     def __init__(self, data: np.ndarray, first: int, segments: int):
         self.data, self.first, self.segments = data, first, segments
-        self.bits = data.shape[1] * 8
+        self.width, self.bits, self.flat = data.shape[1], data.shape[1] * 8, data.ravel()
 
     def counts(self, pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Which pairs belong to these segments, and the quantised counts of those (0: unseen)."""
@@ -101,10 +103,10 @@ class FrequencyFilter:
         found = np.zeros(len(pairs), np.int64)
         left = np.arange(len(pairs))
         for q, value in enumerate(LEVELS):
-            hit = np.ones(len(left), bool)
-            for at in _probes(pairs[left], q, self.bits):
-                hit &= (self.data[segment[left], (at >> np.uint64(3)).astype(np.int64)] >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1
-            left = left[hit]
+            for k in range(HASHES):  # most misses end at the first probe
+                at = _probe(pairs[left], q, k, self.bits)
+                byte = self.flat[segment[left] * self.width + (at >> np.uint64(3)).astype(np.int64)]
+                left = left[(byte >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1]
             if not len(left):
                 break
             found[left] = value
@@ -115,7 +117,7 @@ def _words(docs: DataFrame) -> DataFrame:
     """``word, n``: exact counts of the tokens."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             t = Tokens(b.column("text"))
             n = np.bincount(t.code, minlength=t.end + 1)
             words = pa.concat_arrays([t.vocabulary.cast(pa.string()), pa.array([END])])
@@ -130,7 +132,7 @@ def _filter(docs: DataFrame, bits: int, segments: int) -> DataFrame:
     size = -(-bits // segments // 8) * 8
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             pair, n = np.unique(Tokens(b.column("text")).pair, return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(((pair >> np.uint64(40)).astype(np.int64) % segments).astype(np.int32)), pa.array(pair.view(np.int64)), pa.array(n)], ["segment", "pair", "n"])
 
@@ -140,16 +142,16 @@ def _filter(docs: DataFrame, bits: int, segments: int) -> DataFrame:
             segment, pair, c = b.column("segment").to_numpy(), b.column("pair").to_numpy().view(np.uint64), b.column("c").to_numpy()
             top = np.searchsorted(LEVELS, c, side="right")
             for s in np.unique(segment):
-                data = own.setdefault(int(s), np.zeros(size // 8, np.uint8))
+                data = own.setdefault(int(s), np.zeros(size, bool))
                 here = segment == s
                 p, q = pair[here], top[here]
                 level = 0
                 while len(p):
-                    for at in _probes(p, level, size):
-                        np.bitwise_or.at(data, (at >> np.uint64(3)).astype(np.int64), np.left_shift(np.uint8(1), (at & np.uint64(7)).astype(np.uint8)))
+                    for k in range(HASHES):
+                        data[_probe(p, level, k, size).astype(np.int64)] = True
                     level += 1
                     p, q = p[q > level], q[q > level]
-        yield pa.RecordBatch.from_arrays([pa.array(list(own), pa.int64()), pa.array([x.tobytes() for x in own.values()], pa.binary())], ["segment", "data"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(own), pa.int64()), pa.array([np.packbits(x, bitorder="little").tobytes() for x in own.values()], pa.binary())], ["segment", "data"])
 
     pairs = docs.select("text").mapInArrow(count, "segment int, pair long, n long")
     return pairs.repartition(segments, "segment").groupBy("segment", "pair").agg(F.sum("n").alias("c")).mapInArrow(build, "segment long, data binary")
@@ -178,11 +180,16 @@ def _scored(docs: DataFrame, shard, hot, n: int, v: int, first_pass: bool) -> Da
         words, counts = hot.value
         words = pa.array(words, pa.large_string())
         base, both, spread = (np.append(x, 0.0) for x in _word_terms(counts.astype(np.float64), n, v))
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             t = Tokens(b.column("text"))
             rows, row_id = b.num_rows, b.column("row_id").to_numpy()
-            own, found = filter_.counts(t.pair)
-            at = np.flatnonzero(own)
+            distinct, inverse = np.unique(t.pair, return_inverse=True)  # frequent pairs have many levels to probe
+            own, counted = filter_.counts(distinct)
+            found = np.full(len(distinct), -1)
+            found[own] = counted
+            found = found[inverse]
+            at = np.flatnonzero(found >= 0)
+            found = found[at]
             seen, unseen = at[found > 0], at[found == 0]
             score = np.bincount(t.row[seen], np.log10(found[found > 0]), rows).astype(np.float64)
             place = pc.index_in(pa.concat_arrays([t.vocabulary, pa.array([END], pa.large_string())]), value_set=words).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -199,11 +206,12 @@ def _scored(docs: DataFrame, shard, hot, n: int, v: int, first_pass: bool) -> Da
             # words that aren't hot: how often each row has them, unseen after their word before, unseen before their next
             wide = t.end + 1
             cold = place < 0
-            key = [t.row * wide + t.code] if first_pass else []
-            key = np.concatenate([*key, t.row[unseen] * wide + t.code[unseen], t.row[unseen] * wide + t.before[unseen]])
-            what = np.concatenate([*([np.zeros(len(t.code), np.int8)] if first_pass else []), np.full(len(unseen), 1, np.int8), np.full(len(unseen), 2, np.int8)])
-            rare = cold[key % wide]
-            key, what = key[rare], what[rare]
+            here = t.row * wide + t.code
+            parts = [here[cold[t.code]] if first_pass else here[:0]]
+            parts.append(here[unseen[cold[t.code[unseen]]]])
+            last = unseen[cold[t.before[unseen]]]
+            parts.append(t.row[last] * wide + t.before[last])
+            key, what = np.concatenate(parts), np.repeat(np.arange(3), [len(x) for x in parts])
             who, inverse = np.unique(key, return_inverse=True)
             three = [np.bincount(inverse[what == k], minlength=len(who)).astype(np.int32) for k in range(3)]
             zero = np.zeros(len(who))
