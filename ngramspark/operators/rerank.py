@@ -45,4 +45,4 @@ def tune(rows: DataFrame, names: list[str], grid: list[tuple[float, ...]]) -> di
     total = sum((F.col(n) * F.col(f"w_{n}") for n in names), F.lit(0.0))
     tried = rows.crossJoin(F.broadcast(points)).groupBy("g", "id").agg(F.max_by(F.struct("ref", "hyp"), F.struct(total.alias("total"), F.array_join("hyp", " ").alias("text"))).alias("x")).select("g", "id", "x.ref", "x.hyp")
     won = bleu(tried, ["g"]).orderBy(F.desc("bleu"), "g").first()
-    return dict(zip(names, grid[won["g"]], strict=True))
+    return dict(zip(names, grid[won["g"] if won else 0], strict=True))

@@ -718,6 +718,22 @@ def event_next_prob(spark, sf_dir):
     return estimate(seq, 2).orders[2].where("p IS NOT NULL").select("r1", "r2", r6(F.col("p")).alias("p"))
 
 
+# measured experiments: costs and stand-ins, which SQL can't tell ------------------------------------------------
+
+
+def _workload(name: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        from . import workloads
+
+        return getattr(workloads, name)(spark, sf_dir)
+
+    run.__name__ = name
+    return run
+
+
+for _name in ("mt_rerank", "quantise_effect", "copies_effect", "split_effect", "smoothing_effect", "benchmark_leak", "relative_point", "memory_sweep", "disk_counts_effect"):
+    QUERIES[f"workload_{_name}"] = _workload(_name)
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     return perplexity_heldout(spark, sf_dir)
-
