@@ -69,7 +69,7 @@ def _mod97(account: Column) -> Column:
     """The remainder that is 1 for a valid account number: head moved to the end, letters as 10 to 35, taken piecewise."""
     turned = F.concat(F.substring(account, 5, 64), F.substring(account, 1, 4))
     return F.aggregate(
-        F.split(turned, "(?!^)"),
+        F.split(turned, "(?!^|$)"),
         F.lit(0),
         lambda so_far, c: F.when(c.rlike("[0-9]"), so_far * 10 + c.cast("int")).otherwise(so_far * 100 + F.ascii(c) - 55) % 97,
     )
