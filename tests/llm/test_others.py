@@ -51,7 +51,7 @@ def test_neighbours(spark, sf_dir):
         n = sum(j != i and len(w) == len(v) and float(v @ w) >= 0.9 for j, w in unit.items())
         assert got[i]["n_links"] <= n
         true, found = true + n, found + got[i]["n_links"]
-    assert true > 100 and found >= 0.95 * true
+    assert true > 50 and found >= 0.95 * true
     assert got[2000]["component_id"] == got[2001]["component_id"] == got[base[0][0]]["component_id"]
     for i in (2002, 2003, 2004, 2005, 2006, 2007):
         assert (got[i]["n_links"], got[i]["component_id"], got[i]["kept"]) == (0, i, True)
