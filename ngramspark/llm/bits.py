@@ -27,9 +27,6 @@ class BitFilter:
         self.data = data
         self.n = np.uint64(len(data) * 8)
 
-    def __contains__(self, keys: np.ndarray) -> np.ndarray:  # pragma: no cover - use has()
-        raise TypeError("use has()")
-
     def has(self, keys: np.ndarray) -> np.ndarray:
         """Which of the keys are perhaps there."""
         out = np.ones(len(keys), bool)
@@ -72,6 +69,6 @@ def build(keys: DataFrame, column: str, count: int, most_bytes: int = MOST_BYTES
     data = np.zeros(bits // 8, np.uint8)
     size = bits // segments // 8
     rows = keys.select(block.alias("segment"), F.col(column).alias("key")).repartition(min(segments, 32), "segment").mapInArrow(run, "segment long, bits binary")
-    for r in rows.toLocalIterator():
+    for r in rows.collect():  # the filter itself, of a bounded size
         data[r["segment"] * size : (r["segment"] + 1) * size] = np.frombuffer(r["bits"], np.uint8)
     return BitFilter(data)

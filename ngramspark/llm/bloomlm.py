@@ -244,14 +244,17 @@ def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int
     shards = -(-total // (most_bytes * 8))
     segments = SEGMENTS * shards
     size = -(-total // segments // 8)
-    data = np.zeros((segments, size), np.uint8)
-    for r in _filter(train, size * 8 * segments, segments).toLocalIterator():
-        data[r["segment"]] = np.frombuffer(r["data"], np.uint8)
+    built = _filter(train, size * 8 * segments, segments)
+    if shards > 1:
+        built = spool(built)
     # the same in every pass, as it follows from the place in the input
     numbered = own.withColumn("row_id", F.monotonically_increasing_id())
     parts = None
     for s in range(shards):
-        shard = context.broadcast((data[s * SEGMENTS : (s + 1) * SEGMENTS], s * SEGMENTS, segments))
+        data = np.zeros((SEGMENTS, size), np.uint8)
+        for r in built.filter(F.col("segment").between(s * SEGMENTS, (s + 1) * SEGMENTS - 1)).collect():  # one shard, of a bounded size
+            data[r["segment"] - s * SEGMENTS] = np.frombuffer(r["data"], np.uint8)
+        shard = context.broadcast((data, s * SEGMENTS, segments))
         rows = _scored(numbered, shard, hot, n, v, s == 0)
         parts = rows if parts is None else parts.unionByName(rows)
     tail = counts.select(F.col("word").alias("known_word"), "c")

@@ -31,7 +31,9 @@ from pyspark.sql import functions as F
 from .words import SPACE, byte_view, chunks
 
 #: Distinct fragments that a worker keeps at most, in each of two generations.
-CACHE_SIZE = 300_000
+CACHE_SIZE = 200_000
+#: Bytes of text encoded at once.
+CHUNK = 4 << 20
 
 
 def vocabulary_path() -> str:
@@ -160,7 +162,7 @@ def encode(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", path: st
     path = path or vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             ids, offsets = codec(path).encode(b.column("text"))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(ids.astype(np.int32)))], ["doc_id", "ids"])
 
@@ -188,7 +190,7 @@ def digests(docs: DataFrame, path: str | None = None) -> DataFrame:
     path = path or vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             ids, offsets = codec(path).encode(b.column("text"))
             sha = [hashlib.sha256(memoryview(ids[s:e]).cast("B") if e > s else b"").hexdigest() for s, e in zip(offsets[:-1], offsets[1:], strict=True)]
             back = [hashlib.sha256(x).hexdigest() for x in codec(path).decode(ids, offsets)]

@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import codec, vocabulary_path
+from .bpe import CHUNK, codec, vocabulary_path
 from .frames import cut
 from .words import chunks
 
@@ -126,7 +126,7 @@ def pack(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", end: int =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
         p = Packer(window, most_open)
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             ids, offsets = codec(path).encode(b.column("text"))
             tail = np.array([end], "<u4")
             for doc, s, e in zip(b.column("doc_id").to_pylist(), offsets[:-1], offsets[1:], strict=True):

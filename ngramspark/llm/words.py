@@ -6,6 +6,8 @@ words can be cut on the UTF-8 bytes without decoding them.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterator
 from functools import cached_property
 
@@ -22,8 +24,8 @@ LOWER[ord("A") : ord("Z") + 1] += 32
 _BYTE = np.random.default_rng(7).integers(0, 1 << 64, 256, np.uint64)
 _BASE = 0xD1342543DE82EF95
 
-#: Bytes of text handled at once inside one Arrow batch: bounds the memory of a Python worker.
-CHUNK_BYTES = 4 << 20
+#: Bytes of text handled at once inside one Arrow batch: bounds the memory of a Python worker. Hashing takes some 40 bytes for each.
+CHUNK_BYTES = 1 << 20
 
 
 def byte_view(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -49,6 +51,14 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str, budget: int = CHUNK_B
             to = max(at + 1, int(np.searchsorted(ends, base + budget, side="right")))
             yield batch.slice(at, to - at)
             at = to
+    release()
+
+
+def release() -> None:
+    """Gives freed memory back at the end of a partition: workers live on, and share their executor's memory."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 class Words:
@@ -61,13 +71,12 @@ class Words:
         brk = np.zeros(len(data) + 1, bool)
         brk[self.offsets] = True
         solid = ~space
-        after_space = np.empty(len(data), bool)
-        before_space = np.empty(len(data), bool)
-        if len(data):
-            after_space[0], after_space[1:] = True, space[:-1]
-            before_space[-1], before_space[:-1] = True, space[1:]
-        self.starts = np.flatnonzero(solid & (after_space | brk[:-1]))
-        self.ends = np.flatnonzero(solid & (before_space | brk[1:])) + 1
+        edge = brk[:-1].copy()  # a word may begin here
+        edge[1:] |= space[:-1]
+        self.starts = np.flatnonzero(solid & edge)
+        edge = brk[1:].copy()  # a word may end here
+        edge[:-1] |= space[1:]
+        self.ends = np.flatnonzero(solid & edge) + 1
         self.first = np.searchsorted(self.starts, self.offsets)
         self.space = space
         self.bounds = np.zeros(len(self.starts) + 1, np.int64)
