@@ -5,8 +5,8 @@
    hashed counts; any order is exact), two sets that are similar enough share one of
    their first few n-grams. Those are dealt by n-gram; n-grams alone in their group go.
 3. In each group, sorted by set size, every set is paired with the first of its size
-   band, and bands with their neighbours; exact intersection of sorted arrays confirms
-   pairs; components join up. A large group of near copies is linked here, in pairs
+   band, and bands with their neighbours; hashed bitmaps bound the overlap, and exact
+   intersection of sorted arrays confirms pairs; components join up. A large group of near copies is linked here, in pairs
    that grow with the group and not with its square.
 4. What is left are pairs of one group in different components. Tiles of neighbouring
    size bands compare hashed bitmaps of such sets: counting the bits that one has and
@@ -24,16 +24,19 @@ its texts is); an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import math
+from bisect import bisect_left
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import bits
 from .components import components
-from .frames import cut
+from .frames import cut, spool
 from .words import Words, chunks, mix, powers, rolling
 
 WIDTH = 5
@@ -41,9 +44,13 @@ WIDTH = 5
 NUM, DEN = 4, 5
 #: Counters of the order of n-grams: a table of 2 MB, whatever the corpus.
 COUNTERS = 1 << 18
+_SLICES = 64
+_TOLD = ["kind", "a", "b", "c", "d", "counts"]
 _BASE, _SHORT = 0x9E3779B97F4A7C15, 0xA0761D6478BD642F
 #: Rows of one leader that one task compares; more are dealt over several tasks.
 STAR = 4096
+#: Times that components are computed before the tiles; more of them leave the tiles less to do.
+ROUNDS = 4
 
 
 def sets(texts: pa.Array, width: int = WIDTH) -> list[np.ndarray]:
@@ -85,12 +92,28 @@ def _tell(docs: DataFrame, width: int) -> DataFrame:
                 sums = np.zeros(len(flat) + 1, np.uint64)
                 np.cumsum(mix(flat ^ np.uint64(salt)), dtype=np.uint64, out=sums[1:])
                 prints.append((sums[ends] - sums[ends - n]).view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(s), np.int32)), b.column("doc_id"), pa.array(n), *map(pa.array, prints)], ["kind", "a", "b", "c", "d"])
-        at = np.flatnonzero(total)
-        zero = pa.array(np.zeros(len(at), np.int64))
-        yield pa.RecordBatch.from_arrays([pa.array(np.ones(len(at), np.int32)), pa.array(at), pa.array(total[at]), zero, zero], ["kind", "a", "b", "c", "d"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(s), np.int32)), b.column("doc_id"), pa.array(n), *map(pa.array, prints), pa.nulls(len(s), pa.binary())], _TOLD)
+        parts = total.astype("<u4").reshape(_SLICES, -1)
+        n = pa.array(np.arange(_SLICES, dtype=np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array(np.ones(_SLICES, np.int32)), n, n, n, n, pa.array([x.tobytes() for x in parts], pa.binary())], _TOLD)
 
-    return docs.mapInArrow(run, "kind int, a long, b long, c long, d long")
+    return docs.mapInArrow(run, "kind int, a long, b long, c long, d long, counts binary")
+
+
+def _add_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    total: dict[int, np.ndarray] = {}
+    for b in batches:
+        for at, raw in zip(b.column("a").to_pylist(), b.column("counts").to_pylist(), strict=True):
+            total[at] = total.get(at, 0) + np.frombuffer(raw, "<u4").astype(np.int64)
+    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array([x.tobytes() for x in total.values()], pa.binary())], ["a", "counts"])
+
+
+def _counters(told: DataFrame) -> np.ndarray:
+    """The table of counts: each slice is added up by one task."""
+    out = np.zeros((_SLICES, COUNTERS // _SLICES), np.int64)
+    for r in told.filter("kind = 1").select("a", "counts").repartition(16, "a").mapInArrow(_add_up, "a long, counts binary").collect():  # 2 MB in all
+        out[r["a"]] = np.frombuffer(r["counts"], np.int64)
+    return out.ravel()
 
 
 def _entries(docs: DataFrame, width: int, counters, reps) -> DataFrame:
@@ -122,19 +145,36 @@ def band(n: np.ndarray) -> np.ndarray:
     return np.floor(np.log(n) / np.log(DEN / NUM) - 1e-9).astype(np.int32)
 
 
+def _fits(n: Column, pos: Column, m: Column, at: Column) -> Column:
+    """Whether sets of n and m may reach the threshold, if an n-gram at these places of their orders is the first that they share."""
+    need = F.floor((NUM * (n + m) + NUM + DEN - 1) / (NUM + DEN))
+    return (NUM * F.greatest(n, m) <= DEN * F.least(n, m)) & (F.least(n - pos, m - at) >= need)
+
+
 def _paired(entries: DataFrame) -> DataFrame:
-    """The entries whose token has two rows or more. ``lead``: the row of the token that each is confirmed against first, i.e. the least of its size band, and for that one the row before it."""
+    """The entries whose token has two rows or more. ``lead``: the row of the token that each is compared with first, i.e. the least of its size band, and for that one the row before it. ``crowd``: three rows or more have the token."""
     by_token = Window.partitionBy("token").orderBy("band", "n", "doc")
     by_band = Window.partitionBy("token", "band").orderBy("n", "doc")
-    rows = entries.withColumn("prior", F.lag("doc").over(by_token)).withColumn("prior_n", F.lag("n").over(by_token)).withColumn("more", F.lead("doc").over(by_token)).withColumn("least", F.first("doc").over(by_band))
-    near = F.when(NUM * F.col("n") <= DEN * F.col("prior_n"), F.col("prior"))
-    lead = F.when(F.col("least") == F.col("doc"), near).otherwise(F.col("least"))
-    return rows.filter("prior IS NOT NULL OR more IS NOT NULL").select("token", "band", "n", "pos", "doc", lead.alias("lead"))
+    own = F.struct("doc", "n", "pos")
+    rows = entries.select("*", F.lag(own).over(by_token).alias("prior"), F.lead("doc").over(by_token).alias("more"), F.lag("doc", 2).over(by_token).alias("prior2"), F.lead("doc", 2).over(by_token).alias("more2"), F.first(own).over(by_band).alias("least"))
+    rows = rows.filter("prior IS NOT NULL OR more IS NOT NULL").withColumn("lead", F.when(F.col("least.doc") == F.col("doc"), F.col("prior")).otherwise(F.col("least")))
+    fits = (F.col("lead.doc") != F.col("doc")) & _fits(F.col("n"), F.col("pos"), F.col("lead.n"), F.col("lead.pos"))
+    crowd = F.expr("prior2 IS NOT NULL OR more2 IS NOT NULL OR (prior IS NOT NULL AND more IS NOT NULL)")
+    beside = _fits(F.col("n"), F.col("pos"), F.col("prior.n"), F.col("prior.pos")) & (F.col("prior.doc") != F.col("doc"))
+    return rows.select("token", "n", "pos", "doc", F.when(fits, F.col("lead.doc")).alias("lead"), F.when(beside, F.col("prior.doc")).alias("prior"), crowd.alias("crowd"))
+
+
+def _across(labelled: DataFrame, turn: int) -> DataFrame:
+    """Pairs of a token's rows that stand side by side in a random order of their size band and belong to different components: no more than there are rows."""
+    w = Window.partitionBy("token", F.floor(F.log(F.col("n")) / math.log(DEN / NUM))).orderBy(F.xxhash64("doc", F.lit(turn)))
+    rows = labelled.withColumn("prior", F.lag(F.struct("doc", "n", "pos", "component")).over(w))
+    fits = _fits(F.col("n"), F.col("pos"), F.col("prior.n"), F.col("prior.pos"))
+    return rows.filter(fits & (F.col("prior.component") != F.col("component"))).select(F.least("doc", "prior.doc").alias("a"), F.greatest("doc", "prior.doc").alias("b")).distinct()
 
 
 def bitmap_bits(n: int) -> int:
-    """Bits of the bitmap of a set of n: a power of two from 64 on, twice the set at least."""
-    return max(64, 1 << (2 * n - 1).bit_length())
+    """Bits of the bitmap of a set of n: a power of two from 64 on, eight times the set at least, so that few differences hide behind shared bits."""
+    return max(64, 1 << (8 * n - 1).bit_length())
 
 
 def bitmap(values: np.ndarray) -> bytes:
@@ -154,31 +194,44 @@ def overlap_bound(x: int, x_bits: int, n: int, y: int, y_bits: int, m: int) -> i
     return min(n - (x & ~y).bit_count(), m - (y & ~x).bit_count())
 
 
-def _payload(docs: DataFrame, width: int, wanted) -> DataFrame:
-    """``doc, size, bitmap, members`` of the wanted documents (and of a few more, as the filter is)."""
+def _members(docs: DataFrame, ids: DataFrame, width: int, whole: bool) -> DataFrame:
+    """``doc, size`` and ``bitmap``, or ``members`` if whole, of the documents of the given ids (and of a few more, as a filter of bounded size picks them: ``docs`` isn't shuffled). Rows repeated within a chunk are given once."""
+    known = docs.sparkSession.sparkContext.broadcast(bits.build(ids.select(F.xxhash64(ids.columns[0]).alias("key")), "key", ids.count()).data)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = bits.BitFilter(wanted.value)
-        for b in chunks(batches, "text"):
-            b = b.filter(pa.array(known.has(b.column("key").to_numpy().view(np.uint64))))
-            b = b.filter(b.column("doc_id").is_valid())
-            s = sets(b.column("text"), width)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(x) for x in s], pa.int32()), pa.array([bitmap(x) for x in s], pa.binary()), pa.array([x.tobytes() for x in s], pa.binary())], ["doc", "size", "bitmap", "members"])
+        filter_ = bits.BitFilter(known.value)
+        picked = (b.filter(pc.and_(pa.array(filter_.has(b.column("key").to_numpy().view(np.uint64))), b.column("doc_id").is_valid())) for b in batches)
+        for b in chunks(picked, "text"):
+            once = {(d, x.tobytes() if whole else bitmap(x)): len(x) for x, d in zip(sets(b.column("text"), width), b.column("doc_id").to_pylist(), strict=True)}
+            yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in once], pa.int64()), pa.array(list(once.values()), pa.int32()), pa.array([x for _, x in once], pa.binary())], ["doc", "size", "members" if whole else "bitmap"])
 
-    return docs.mapInArrow(run, "doc long, size int, bitmap binary, members binary")
+    return docs.mapInArrow(run, f"doc long, size int, {'members' if whole else 'bitmap'} binary")
+
+
+def _within_bound(pairs: DataFrame, bitmaps: DataFrame) -> DataFrame:
+    """The pairs whose bitmaps allow the threshold."""
+    one = bitmaps.select(F.col("doc").alias("a"), F.col("size").alias("n"), F.col("bitmap").alias("x"))
+    two = bitmaps.select(F.col("doc").alias("b"), F.col("size").alias("m"), F.col("bitmap").alias("y"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = [overlap_bound(int.from_bytes(x, "little"), len(x) * 8, n, int.from_bytes(y, "little"), len(y) * 8, m) >= least_overlap(n, m) for n, x, m, y in zip(*(batch.column(k).to_pylist() for k in ("n", "x", "m", "y")), strict=True)]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "n", "x", "m", "y").mapInArrow(run, "a long, b long")
 
 
 def _confirm(pairs: DataFrame, payload: DataFrame) -> DataFrame:
     """The pairs (a, b), distinct, whose sets reach the threshold. The sets of all partners of one ``a`` stream past its own; a hot ``a`` is dealt over several tasks."""
     stars = pairs.groupBy("a").agg(F.count("*").alias("n")).select("a", F.ceil(F.col("n") / STAR).cast("int").alias("parts"))
-    members = payload.select("doc", "members")
+    members = spool(payload.select("doc", "members"))
     left = stars.select("a", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).join(members, F.col("a") == F.col("doc")).select("a", "part", F.lit(None).cast("long").alias("b"), "members")
     right = pairs.join(stars, "a").select("a", F.pmod(F.xxhash64("b"), F.col("parts")).cast("int").alias("part"), "b")
     right = right.join(members, F.col("b") == F.col("doc")).select("a", "part", "b", "members")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, own = None, []
-        for batch in batches:
+        for batch in chunks(batches, "members"):
             out_a, out_b = [], []
             for a, part, b, raw in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
                 if b is None:  # several texts under one id: any of them
@@ -210,30 +263,38 @@ def _tiles(rows: DataFrame) -> DataFrame:
     """Pairs of one token, near in size, in different components, that the bitmaps and the places in the prefixes allow. Rows stream in order of size; those too small for the current one are forgotten."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        token, tile = None, []
+        token, tile, kept = None, {}, 0
         for batch in batches:
             out_a, out_b = [], []
             for t, n, pos, doc, component, raw in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
                 if t != token:
-                    token, tile = t, []
+                    token, tile, kept = t, {}, 0
                 least = (NUM * n + DEN - 1) // DEN
-                if tile and tile[0][0] < least:
-                    tile = [x for x in tile if x[0] >= least]
                 x, x_bits = int.from_bytes(raw, "little"), len(raw) * 8
-                for m, at, other, its, y, y_bits in tile:
-                    if its != component and other != doc:
+                # rows of one component are joined already: only those of the others are looked at
+                for its, rows_ in tile.items():
+                    if its == component:
+                        continue
+                    for m, at, other, y, y_bits in rows_[bisect_left(rows_, (least,)) :]:
                         need = least_overlap(n, m)
                         # at the first n-gram that two sets share, in order, both have this many to come
-                        if min(n - pos, m - at) >= need and overlap_bound(x, x_bits, n, y, y_bits, m) >= need:
+                        if min(n - pos, m - at) >= need and overlap_bound(x, x_bits, n, y, y_bits, m) >= need and other != doc:
                             out_a.append(min(doc, other))
                             out_b.append(max(doc, other))
-                tile.append((n, pos, doc, component, x, x_bits))
+                tile.setdefault(component, []).append((n, pos, doc, x, x_bits))
+                kept += 1
+                if kept % 4096 == 0:  # what is too small by now is forgotten
+                    tile = {c: rest for c, r in tile.items() if (rest := r[bisect_left(r, (least,)) :])}
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
 
     ordered = rows.select("token", "n", "pos", "doc", "component", "bitmap").repartition("token").sortWithinPartitions("token", "n", "doc")
     return ordered.mapInArrow(run, "a long, b long")
 
 
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.explode(F.array("a", "b")).alias("doc"))
+
+
 def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = WIDTH) -> DataFrame:
     """One row for each document: ``doc_id, n_shingles, component_id`` (the least id that links reach)."""
     context = docs.sparkSession.sparkContext
@@ -241,25 +302,36 @@ def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: i
     keyed = own.withColumn("key", F.xxhash64("doc_id"))
     told = cut(_tell(own, width))
     base = told.filter("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("n"), "c", "d")
-    count = np.zeros(COUNTERS, np.int64)
-    for at, n in told.filter("kind = 1").groupBy("a").agg(F.sum("b")).toArrow().to_pandas().itertuples(index=False):
-        count[at] = n
-    counters = context.broadcast(count)
+    counters = context.broadcast(_counters(told))
     classes = cut(base.filter("n > 0 AND doc_id IS NOT NULL").groupBy("c", "d", "n").agg(F.min("doc_id").alias("rep")))
     reps = context.broadcast(bits.build(classes.select(F.xxhash64("rep").alias("key")), "key", classes.count()).data)
-    index = cut(_paired(_entries(keyed, width, counters, reps)))
-    found = index.select("doc").distinct()
-    wanted = context.broadcast(bits.build(found.select(F.xxhash64("doc").alias("key")), "key", found.count()).data)
-    payload = cut(_payload(keyed, width, wanted).dropDuplicates(["doc", "members"]))
-    first = index.filter("lead <> doc").select(F.least("doc", "lead").alias("a"), F.greatest("doc", "lead").alias("b")).distinct()
-    links = cut(_confirm(first, payload))
-    label = components(links)
-    labelled = index.join(label, F.col("doc") == F.col("node"), "left").select("token", "n", "pos", "doc", F.coalesce("component_id", "doc").alias("component"))
+    index = spool(_paired(_entries(keyed, width, counters, reps)))
+    ahead = index.select("doc", F.explode(F.array("lead", "prior")).alias("other")).filter("other IS NOT NULL")
+    first = cut(ahead.select(F.least("doc", "other").alias("a"), F.greatest("doc", "other").alias("b")).distinct())
+    crowd = index.filter("crowd")
+    bitmaps = spool(_members(keyed, _ends(first).union(crowd.select("doc")).distinct(), width, False))
+    close = cut(_within_bound(first, bitmaps))
+    links = cut(_confirm(close, _members(keyed, _ends(close).distinct(), width, True)))
+    tried = close
+    for turn in range(ROUNDS):
+        label = components(links)
+        labelled = cut(crowd.join(label, F.col("doc") == F.col("node"), "left").select("token", "n", "pos", "doc", F.coalesce("component_id", "doc").alias("component")))
+        if turn == ROUNDS - 1:
+            break
+        beside = cut(_within_bound(_across(labelled, turn).join(tried, ["a", "b"], "left_anti"), bitmaps))
+        if beside.isEmpty():
+            break
+        found = cut(_confirm(beside, _members(keyed, _ends(beside).distinct(), width, True)))
+        tried, links = tried.unionByName(beside), links.unionByName(found)
+        if found.isEmpty():
+            break
     mixed = labelled.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("token")
-    open_ = labelled.join(mixed, "token", "left_semi").join(payload.select("doc", "bitmap"), "doc")
-    more = _confirm(_tiles(open_).distinct(), payload)
+    open_ = labelled.join(mixed, "token", "left_semi").join(bitmaps.select("doc", "bitmap"), "doc")
+    rest = cut(_tiles(open_).distinct().join(tried, ["a", "b"], "left_anti"))
+    if not rest.isEmpty():
+        links = links.unionByName(cut(_confirm(rest, _members(keyed, _ends(rest).distinct(), width, True))))
     copies = base.join(classes, ["c", "d", "n"]).filter("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    label = components(links.unionByName(more).unionByName(copies))
+    label = components(links.unionByName(copies))
     return base.join(label, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
