@@ -35,6 +35,8 @@ from .frames import cut, fresh
 from .words import Words, chunks, mix, per_row, rolling
 
 WIDTH = 35
+#: Bytes of text handled at once: equal windows are combined within it before the exchange.
+CHUNK = 2 << 20
 ANCHOR = 12
 _ANCHOR_BASE, _FIRST, _SECOND = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9
 
@@ -83,7 +85,7 @@ class Windows:
 
 def _anchors(docs: DataFrame, width: int, anchor: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             value, n = np.unique(Windows(b.column("text"), width, anchor).anchor_positions(), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(value.view(np.int64)), pa.array(np.minimum(n, 2).astype(np.int32))], ["anchor", "n"])
 
@@ -111,7 +113,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = bits.BitFilter(filter_.value)
-        for b in chunks(batches, "text"):
+        for b in chunks(batches, "text", CHUNK):
             w = Windows(b.column("text"), width, anchor)
             at = np.flatnonzero(w.inside)
             at = at[known.has(w.anchors[at])]
@@ -195,7 +197,7 @@ def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _with_spans(docs: DataFrame, width: int, anchor: int, doc_id: str, text: str) -> tuple[DataFrame, str]:
     """The frame with an array of the spans of each row behind its columns, and that array's name."""
     key, spans = fresh(docs, "span_row_key"), fresh(docs, "word_spans")
-    own = docs.withColumn(key, F.xxhash64(F.col(text)))
+    own = docs.withColumn(key, F.hash(F.col(text)).cast("long"))  # tells texts of one id apart; 32 bits travel cheaper than 64
     found = repeated_spans(own.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.col(key).alias("row_key")), width, anchor)
     found = found.repartition("doc_id", "row_key").sortWithinPartitions("doc_id", "row_key", "start").mapInArrow(_merge, _SPAN)
     found = found.groupBy(F.col("doc_id").alias("_doc"), F.col("row_key").alias("_key")).agg(F.collect_set(F.struct("start", "stop")).alias(spans))
