@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators import adjust, collapse, corpus, counting, discounts, normalize, score, vocab
@@ -718,6 +718,22 @@ def event_next_prob(spark, sf_dir):
     return estimate(seq, 2).orders[2].where("p IS NOT NULL").select("r1", "r2", r6(F.col("p")).alias("p"))
 
 
+@query("SELECT start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS start FROM events) GROUP BY ALL")
+def event_sliding_counts(spark, sf_dir):
+    """Windows of a day, one every twelve hours."""
+    events = corpus.load(spark, sf_dir, "events", ["ts", "event_type"])
+    return events.groupBy(F.window("ts", "24 hours", "12 hours").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")
+
+
+@query("SELECT user_id, event_id, event_type, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_purchase FROM events")
+def event_asof_last(spark, sf_dir):
+    """For each event the user's latest purchase before it."""
+    events = corpus.load(spark, sf_dir, "events", ["user_id", "ts", "event_id", "event_type"])
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    bought = F.when(F.col("event_type") == "purchase", F.col("event_id"))
+    return events.select("user_id", "event_id", "event_type", F.last(bought, ignorenulls=True).over(w).alias("last_purchase"))
+
+
 # measured experiments: costs and stand-ins, which SQL can't tell ------------------------------------------------
 
 
