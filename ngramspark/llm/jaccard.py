@@ -50,7 +50,7 @@ _BASE, _SHORT = 0x9E3779B97F4A7C15, 0xA0761D6478BD642F
 #: Rows of one leader that one task compares; more are dealt over several tasks.
 STAR = 4096
 #: Times that components are computed before the tiles; more of them leave the tiles less to do.
-ROUNDS = 4
+ROUNDS = 2
 
 
 def sets(texts: pa.Array, width: int = WIDTH) -> list[np.ndarray]:
