@@ -103,11 +103,13 @@ def _runs(rows: np.ndarray, at: np.ndarray, width: int) -> tuple[np.ndarray, np.
     return rows[first], at[first], at[last] + width
 
 
-_SPAN = "doc_id long, row_key long, start int, stop int"
+#: A row's key: 128 bits over its id and its text, so that rows of one id, or without one, are told apart.
+_KEY = ["key_a", "key_b"]
+_SPAN = "key_a long, key_b long, start int, stop int"
 
 
 def repeated_spans(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) -> DataFrame:
-    """``doc_id, row_key, start, stop``: word intervals that repeated windows cover; they may overlap. ``docs``: doc_id, text, row_key."""
+    """``key_a, key_b, start, stop``: word intervals that repeated windows cover; they may overlap. ``docs``: text, key_a, key_b."""
     found = cut(_anchors(docs, width, anchor))
     filter_ = docs.sparkSession.sparkContext.broadcast(bits.build(found, "anchor", found.count()).data)
 
@@ -124,7 +126,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
             head = np.append(True, ~same)[: len(a)]
             group = np.cumsum(head) - 1
             twice = np.bincount(group, minlength=1)[group] > 1 if len(group) else np.zeros(0, bool)
-            doc, key = b.column("doc_id"), b.column("row_key")
+            doc, key = b.column("key_a"), b.column("key_b")
             # each distinct window once; its place only if it is alone in the chunk
             sent = order[head]
             alone = ~twice[head]
@@ -135,7 +137,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
             row, begin, end = _runs(w.rows[at[own]], at[own], width)
             base = w.words.first[row]
             doc, key = doc.take(pa.array(row)), key.take(pa.array(row))
-            spread = mix(doc.fill_null(0).to_numpy(zero_copy_only=False).view(np.uint64) ^ key.to_numpy(zero_copy_only=False).view(np.uint64))
+            spread = mix(doc.to_numpy(zero_copy_only=False).view(np.uint64) ^ key.to_numpy(zero_copy_only=False).view(np.uint64))
             yield _batch(spread, np.full(len(row), 1 << 32, np.uint64), doc, key, begin - base, end - base)
 
     def repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -156,12 +158,12 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, anchor: int = ANCHOR) ->
         if held is not None:
             yield from _flush(held, width)
 
-    rows = docs.select("doc_id", "text", "row_key").mapInArrow(windows, "h1 long, h2 long, doc_id long, row_key long, start int, stop int")
+    rows = docs.select("text", *_KEY).mapInArrow(windows, "h1 long, h2 long, key_a long, key_b long, start int, stop int")
     return rows.repartition("h1", "h2").sortWithinPartitions("h1", "h2").mapInArrow(repeated, _SPAN)
 
 
 def _batch(h1, h2, doc, key, start, stop) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), doc, key, pa.array(start, pa.int32()), pa.array(stop, pa.int32())], ["h1", "h2", "doc_id", "row_key", "start", "stop"])
+    return pa.RecordBatch.from_arrays([pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), doc, key, pa.array(start, pa.int32()), pa.array(stop, pa.int32())], ["h1", "h2", *_KEY, "start", "stop"])
 
 
 def _flush(b: pa.RecordBatch, width: int) -> Iterator[pa.RecordBatch]:
@@ -175,33 +177,35 @@ def _flush(b: pa.RecordBatch, width: int) -> Iterator[pa.RecordBatch]:
     take = (stop >= 0) | (other & (start >= 0) & (stop < 0))
     at = pa.array(np.flatnonzero(take))
     stop = np.where(stop < 0, start + width, stop)[take]
-    yield pa.RecordBatch.from_arrays([b.column("doc_id").take(at), b.column("row_key").take(at), pa.array(start[take]), pa.array(stop.astype(np.int32))], ["doc_id", "row_key", "start", "stop"])
+    yield pa.RecordBatch.from_arrays([*(b.column(k).take(at) for k in _KEY), pa.array(start[take]), pa.array(stop.astype(np.int32))], [*_KEY, "start", "stop"])
 
 
 def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Spans sorted by document and start, merged where they overlap or touch (within a batch)."""
+    """Spans sorted by row and start, merged where they overlap or touch (within a batch)."""
     for b in batches:
         if not b.num_rows:
             continue
-        doc = b.column("doc_id").fill_null(-(1 << 63)).to_numpy(zero_copy_only=False)
-        key, start, stop = (b.column(k).to_numpy() for k in ("row_key", "start", "stop"))
+        doc, key, start, stop = (b.column(k).to_numpy() for k in (*_KEY, "start", "stop"))
         row = np.cumsum(np.append(False, (doc[1:] != doc[:-1]) | (key[1:] != key[:-1])))
         # the furthest end so far in the document; rows are told apart by an offset beyond any text
         reach = np.maximum.accumulate(stop + (row.astype(np.int64) << 32))
         new = np.append(True, start[1:] + (row[1:].astype(np.int64) << 32) > reach[:-1])
         first = np.flatnonzero(new)
         last = np.append(first[1:], len(new)) - 1
-        yield pa.RecordBatch.from_arrays([b.column("doc_id").take(pa.array(first)), b.column("row_key").take(pa.array(first)), pa.array(start[first]), pa.array((reach[last] & 0xFFFFFFFF).astype(np.int32))], ["doc_id", "row_key", "start", "stop"])
+        yield pa.RecordBatch.from_arrays([*(b.column(k).take(pa.array(first)) for k in _KEY), pa.array(start[first]), pa.array((reach[last] & 0xFFFFFFFF).astype(np.int32))], [*_KEY, "start", "stop"])
 
 
 def _with_spans(docs: DataFrame, width: int, anchor: int, doc_id: str, text: str) -> tuple[DataFrame, str]:
     """The frame with an array of the spans of each row behind its columns, and that array's name."""
-    key, spans = fresh(docs, "span_row_key"), fresh(docs, "word_spans")
-    own = docs.withColumn(key, F.hash(F.col(text)).cast("long"))  # tells texts of one id apart; 32 bits travel cheaper than 64
-    found = repeated_spans(own.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"), F.col(key).alias("row_key")), width, anchor)
-    found = found.repartition("doc_id", "row_key").sortWithinPartitions("doc_id", "row_key", "start").mapInArrow(_merge, _SPAN)
-    found = found.groupBy(F.col("doc_id").alias("_doc"), F.col("row_key").alias("_key")).agg(F.collect_set(F.struct("start", "stop")).alias(spans))
-    joined = own.join(found, F.col(doc_id).cast("long").eqNullSafe(F.col("_doc")) & (F.col(key) == F.col("_key")), "left")
+    a, b, spans = fresh(docs, "span_key_a"), fresh(docs, "span_key_b"), fresh(docs, "word_spans")
+    # the literals tell a null id from none, and give the second half a seed of its own
+    own = docs.withColumns({k: F.xxhash64(F.lit(seed), F.col(doc_id).isNull(), F.col(doc_id), F.col(text)) for k, seed in ((a, 1), (b, 2))})
+    found = repeated_spans(own.select(F.col(text).alias("text"), F.col(a).alias("key_a"), F.col(b).alias("key_b")), width, anchor)
+    found = found.repartition(*_KEY).sortWithinPartitions(*_KEY, "start").mapInArrow(_merge, _SPAN)
+    found = found.groupBy(*_KEY).agg(F.collect_set(F.struct("start", "stop")).alias(spans))
+    at_a, at_b = fresh(own, "span_at_a"), fresh(own, "span_at_b")
+    found = found.withColumnsRenamed({"key_a": at_a, "key_b": at_b})
+    joined = own.join(found, (F.col(a) == F.col(at_a)) & (F.col(b) == F.col(at_b)), "left")
     return joined.select(*docs.columns, spans), spans
 
 
