@@ -25,7 +25,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def ngram_jaccard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group: that with the least id."""
+    """One row of each group of equal or near-duplicate texts: that with the least id."""
     ship(spark)
     return jaccard.keep_one(docs)
 

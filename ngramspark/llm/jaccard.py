@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from . import bits
 from .components import components
-from .frames import cut, spool
+from .frames import cut, fresh, spool
 from .words import Words, chunks, mix, powers, rolling
 
 WIDTH = 5
@@ -336,6 +336,14 @@ def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: i
 
 
 def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """The frame without the documents that aren't the least of their component; rows with a null id stay."""
-    gone = groups(docs, doc_id, text).filter("component_id < doc_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col(doc_id) == F.col("_gone"), "left_anti")
+    """The frame with one row of each group of rows whose texts are equal or linked: that of the least id, nulls last. Rows whose texts have no words stay."""
+    row = fresh(docs, "jaccard_row")
+    # written once: numbers given to rows would differ from one reading of a shuffled frame to the next
+    own = spool(docs.withColumn(row, F.monotonically_increasing_id()))
+    label = groups(own, row, text).select(F.col("doc_id").alias("_row"), "component_id").filter("_row <> component_id")
+    # only components of several rows are ordered; their least row is the one that no label names
+    ends = label.select("_row", "component_id").unionByName(label.select(F.col("component_id").alias("_row"), "component_id").distinct())
+    ranked = ends.join(own.select(F.col(row).alias("_row"), F.col(doc_id).alias("_id")), "_row").select("component_id", "_row", "_id")
+    first = ranked.groupBy("component_id").agg(F.min(F.struct(F.col("_id").isNull().alias("_none"), "_id", "_row")).alias("_first"))
+    gone = cut(ranked.join(first, "component_id").filter("_row <> _first._row").select(F.col("_row").alias("_gone")))
+    return own.join(gone, F.col(row) == F.col("_gone"), "left_anti").select(*docs.columns)

@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from ngramspark.llm import substrings
+from ngramspark.llm import jaccard, substrings
 
 PASSAGE = " ".join(f"shared{i}" for i in range(60))
 
@@ -15,3 +15,13 @@ def test_substrings_keep_rows_of_one_id_apart(spark):
         assert df.select(F.hash("text")).distinct().count() == 2
         assert sorted(r["text"].strip() for r in substrings.remove(df).collect()) == ["clean words of note 142616", "end16921", "other"]
         assert sorted(r["n_removed"] for r in substrings.report(df).collect()) == [0, 60, 60]
+
+
+def test_one_row_of_each_group_goes_on(spark):
+    once, near, other = (" ".join(f"{k}{i}" for i in range(200)) for k in ("once", "near", "other"))
+    rows = [(5, once), (5, once), (None, once), (None, "null " + near), (None, "null " + near), (3, near), (9, near + " end"), (9, other), (None, None), (4, ""), (4, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    kept = jaccard.keep_one(df)
+    assert sorted(map(repr, ((r["doc_id"], r["text"]) for r in kept.collect()))) == sorted(map(repr, [(5, once), (3, near), (9, other), (None, None), (4, ""), (4, "")]))
+    # and the next stage has nothing to cut
+    assert sorted(r["text"] for r in substrings.remove(kept).collect() if r["text"]) == sorted([once, near, other])
