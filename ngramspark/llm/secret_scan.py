@@ -2,8 +2,10 @@
 
 A byte-pair vocabulary learnt from text spends few tokens on words and many on random
 strings, so a low ratio of characters to tokens exposes keys that no pattern names.
-Strings that are known digests (hexadecimal, of a digest's length) or identifiers
-(hyphenated, version-like, plain words and numbers) are taken out first.
+Strings that are known digests (hexadecimal, of a digest's length) or plain numbers are
+taken out first; in strings of words and numbers the numbers don't count. A run that
+isn't random as a whole is tested again without its words, and part by part, so that
+a path or a name around a key doesn't hide it.
 
 Defined results: null and empty texts have no spans; ids and repeated rows are kept;
 extra columns are ignored.
@@ -14,7 +16,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import pyarrow as pa
@@ -29,7 +31,8 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 KEYWORDS = ("passw", "secret", "token", "api")
 
 #: Strings that the efficiency test looks at, and the characters per token under which one is random.
-CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
+LEAST_LENGTH = 16
 LEAST_RATIO = 2.2
 #: Characters of a string that are tokenised in one piece; the ratio of longer strings adds up over pieces.
 PIECE = 4096
@@ -37,6 +40,8 @@ PIECE = 4096
 _DIGEST = re.compile(r"(?:[0-9a-f]+|[0-9A-F]+)\Z")
 _DIGEST_SIZES = {32, 40, 48, 56, 64, 96, 128}
 _UUID = re.compile(r"[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}\Z")
+_PART = re.compile(r"[^/_=-]+")
+_NUMBER = re.compile(r"(?<![A-Za-z0-9])[0-9]+(?![A-Za-z0-9])[-_/=+]*")
 _WORDS = re.compile(r"(?:[A-Za-z]{2,}|[0-9]+)(?:[-_/=+]+(?:[A-Za-z]{2,}|[0-9]+))*[-_/=+]*\Z")
 
 KINDS = ("assign", "access", "hex", "random")
@@ -58,16 +63,53 @@ def _encoding(path: str):
     return tiktoken.Encoding("secret-scan", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
-def is_random(value: str, path: str, least_ratio: float = LEAST_RATIO) -> bool:
-    """Whether a candidate is neither digest nor identifier and costs many tokens."""
-    if _UUID.match(value) or len(value) in _DIGEST_SIZES and _DIGEST.match(value) or _WORDS.match(value):
-        return False
-    if not (any(c.isdigit() for c in value) and any(c.isalpha() for c in value)):
-        return False
+def _costly(value: str, path: str, least_ratio: float) -> bool:
     n = sum(len(_encoding(path).encode_ordinary(value[i : i + PIECE])) for i in range(0, len(value), PIECE))
     return len(value) < least_ratio * n
 
 
+def _known(value: str) -> bool:
+    """Digests and UUIDs."""
+    return bool(_UUID.match(value) or len(value) in _DIGEST_SIZES and _DIGEST.match(value))
+
+
+def is_random(value: str, path: str, least_ratio: float = LEAST_RATIO) -> bool:
+    """Whether a candidate is neither digest nor number and costs many tokens."""
+    if _known(value) or not any(c.isalpha() for c in value):
+        return False
+    if _WORDS.match(value):
+        value = _NUMBER.sub("", value)
+        if len(value) < LEAST_LENGTH:
+            return False
+    return _costly(value, path, least_ratio)
+
+
+def _pieces(value: str, path: str, least_ratio: float) -> Iterator[tuple[int, int]]:
+    """Places to test within a run: stretches between words and numbers, then the parts of each that isn't random."""
+    stretch: list[tuple[int, int]] = []
+    for a, b in [*(m.span() for m in _PART.finditer(value)), (len(value), len(value))]:
+        part = value[a:b]
+        if part and not part.isdigit() and not (part.isalpha() and not _costly(part, path, least_ratio)):
+            stretch.append((a, b))
+            continue
+        if stretch:
+            whole = stretch[0][0], stretch[-1][1]
+            yield from [whole] if is_random(value[slice(*whole)], path, least_ratio) else stretch
+        stretch = []
+
+
+def _random(value: str, path: str, least_ratio: float, free: Callable[[int, int], bool]) -> Iterator[tuple[int, int]]:
+    """Places of random strings in a run, out of those that no other kind has taken."""
+    if _known(value):
+        return
+    if free(0, len(value)) and is_random(value, path, least_ratio):
+        yield 0, len(value)
+        return
+    for a, b in _pieces(value, path, least_ratio):
+        if b - a >= LEAST_LENGTH and free(a, b) and is_random(value[a:b], path, least_ratio):
+            yield a, b
+
+
 def scan(text: str, path: str, least_ratio: float = LEAST_RATIO) -> list[tuple[int, int, int]]:
     """(start, place of the kind in KINDS, stop) of all spans, in order."""
     out = []
@@ -82,8 +124,8 @@ def scan(text: str, path: str, least_ratio: float = LEAST_RATIO) -> list[tuple[i
         out += [(a + m.start(), 2, a + m.end()) for a, b in runs for m in HEX.finditer(text[a:b])]
         known = sorted(out)
         for a, b in runs:
-            if not any(s < b and a < e for s, _, e in known) and is_random(text[a:b], path, least_ratio):
-                out.append((a, 3, b))
+            near = [(s - a, e - a) for s, _, e in known if s < b and a < e]
+            out += [(a + x, 3, a + y) for x, y in _random(text[a:b], path, least_ratio, lambda x, y, near=near: not any(s < y and x < e for s, e in near))]
     return sorted(out)
 
 

@@ -1,8 +1,11 @@
 """Cases in which an operator did less than the whole job."""
 
+import random
+import string
+
 from pyspark.sql import functions as F
 
-from ngramspark.llm import jaccard, substrings
+from ngramspark.llm import jaccard, secret_scan, substrings
 
 PASSAGE = " ".join(f"shared{i}" for i in range(60))
 
@@ -25,3 +28,15 @@ def test_one_row_of_each_group_goes_on(spark):
     assert sorted(map(repr, ((r["doc_id"], r["text"]) for r in kept.collect()))) == sorted(map(repr, [(5, once), (3, near), (9, other), (None, None), (4, ""), (4, "")]))
     # and the next stage has nothing to cut
     assert sorted(r["text"] for r in substrings.remove(kept).collect() if r["text"]) == sorted([once, near, other])
+
+
+def test_random_strings_of_every_make(spark):
+    rng, path = random.Random(4), secret_scan.vocabulary_path()
+    found = lambda t: [t[a:b] for a, k, b in secret_scan.scan(t, path) if k == 3]
+    letters = string.ascii_letters
+    for front in ("", "webhook/integrations/production/services/", "/download/attachments/documents/", "service_account_name="):
+        for chars, n in ((letters, 20), (letters, 40), (letters + string.digits, 24), (letters + string.digits, 16), (string.ascii_lowercase, 24)):
+            keys = ["".join(rng.choices(chars, k=n)) for _ in range(50)]
+            assert sum(any(k in x for x in found(f"see {front}{k} .")) for k in keys) >= 48, (front, n)
+    plain = "d41d8cd98f00b204e9800998ecf8427e item-2024-01-15-0001 webhook/integrations/production/services 4379362835490466 getElementsByTagNameNS internationalization Rechtsschutzversicherung -------------------- SPARK_SQL_SHUFFLE_PARTITIONS /2024/11/26/d41d8cd98f00b204e9800998ecf8427e"
+    assert found(plain) == []
