@@ -55,12 +55,30 @@ class Kind:
         return F.lit(True)
 
 
+#: Characters of account numbers by country, so that a word behind a number isn't taken into it.
+_ACCOUNTS = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA",
+    23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HN HU LB NI PL SV",
+    29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
+
+
+def _account_pattern() -> str:
+    """Account numbers in groups of four, as long as their country has them; those of other countries as long as they go."""
+    known = []
+    for n, countries in _ACCOUNTS.items():
+        rest = f"(?: ?[A-Z0-9]{{{n % 4}}})" if n % 4 else ""
+        known.append(f"(?:{countries.replace(' ', '|')})[0-9]{{2}}(?: ?[A-Z0-9]{{4}}){{{n // 4 - 1}}}{rest}")
+    other = f"(?!{'|'.join(_ACCOUNTS.values()).replace(' ', '|')})[A-Z]{{2}}[0-9]{{2}}(?: ?[A-Z0-9]{{4}}){{2,7}}(?: ?[A-Z0-9]{{1,3}})?"
+    return f"(?<![A-Za-z0-9])(?:{'|'.join([*known, other])})(?![A-Za-z0-9])"
+
+
 KINDS = (
     Kind("email", r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", "@", 0.9, "mail|contact|write"),
     Kind("ip", r"(?:\G|(?<![0-9]))[0-9]++(?:\.[0-9]++){3}", r"[0-9]\.[0-9]", 0.6, r"\bip\b|host|server|address|login"),
     Kind("card", r"[0-9](?:[\x20-]?[0-9]){12,}+", "[0-9][ 0-9-][0-9]", 0.8, "card|visa|credit|debit|payment|karte|carte|tarjeta"),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", "[+][0-9]", 0.7, r"\btel|phone|call|mobil|fax"),
-    Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])", "[A-Z][A-Z][0-9][0-9]", 0.9, "iban|account|bank|konto|compte|cuenta", False),
+    Kind("iban", _account_pattern(), "[A-Z][A-Z][0-9][0-9]", 0.9, "iban|account|bank|konto|compte|cuenta", False),
     Kind("national_id", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", "[0-9]-[0-9][0-9]-[0-9]", 0.3, r"\bssn\b|social security|identity|national id", False),
 )
 

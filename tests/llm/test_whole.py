@@ -5,7 +5,7 @@ import string
 
 from pyspark.sql import functions as F
 
-from ngramspark.llm import jaccard, secret_scan, substrings
+from ngramspark.llm import jaccard, pii, secret_scan, substrings
 
 PASSAGE = " ".join(f"shared{i}" for i in range(60))
 
@@ -40,3 +40,15 @@ def test_random_strings_of_every_make(spark):
             assert sum(any(k in x for x in found(f"see {front}{k} .")) for k in keys) >= 48, (front, n)
     plain = "d41d8cd98f00b204e9800998ecf8427e item-2024-01-15-0001 webhook/integrations/production/services 4379362835490466 getElementsByTagNameNS internationalization Rechtsschutzversicherung -------------------- SPARK_SQL_SHUFFLE_PARTITIONS /2024/11/26/d41d8cd98f00b204e9800998ecf8427e"
     assert found(plain) == []
+
+
+def spans(spark, text, kind):
+    found = pii.find(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()[kind]
+    assert all(text[s["start"] : s["stop"]] == s["value"] for s in found)
+    return [s["value"] for s in found]
+
+
+def test_account_numbers_before_a_word(spark):
+    accounts = ["BE68 5390 0754 7034", "AT61 1904 3002 3457 3201", "ES9121000418450200051332", "GB82 WEST 1234 5698 7654 32", "NO93 8601 1117 947", "MT84 MALT 0110 0001 2345 MTLC AST0 01S"]
+    assert spans(spark, " ".join(f"{a} BIC CODE" for a in accounts), "iban") == accounts
+    assert spans(spark, "BE68 5390 0754 7035 BIC", "iban") == []
