@@ -2,7 +2,8 @@
 
 All of it is DataFrame expressions. Matches come from ``regexp_extract_all``, what
 lies between them from ``split`` by the same pattern; both are linear in the text,
-and a match's place follows from the lengths before it. Patterns are written so that
+and a match's place follows from the lengths before it. Context is the text itself
+within ``REACH`` characters before and after a span, read from blocks of the text. Patterns are written so that
 a search never begins in the middle of a run that it has refused, and without
 backtracking, so very long runs cost linear time and no stack.
 
@@ -20,7 +21,7 @@ from pyspark.sql import functions as F
 from .frames import fresh
 
 _OCTET = "0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])"
-#: Characters before a span in which context words count, and the score that optional kinds need.
+#: Characters before and after a span in which context words count, and the score that optional kinds need.
 REACH, LEAST = 48, 0.6
 
 
@@ -35,9 +36,9 @@ class Kind:
     words: str
     base: bool = True
 
-    def score(self, before: Column) -> Column:
-        """From the prior, and from context words in the lower-cased text before a match."""
-        return F.least(F.lit(1.0), F.lit(self.prior) + F.when(before.rlike(self.words), F.lit(0.3)).otherwise(F.lit(0.0)))
+    def score(self, around: Column) -> Column:
+        """From the prior, and from context words in the lower-cased text around a match."""
+        return F.least(F.lit(1.0), F.lit(self.prior) + F.when(around.rlike(self.words), F.lit(0.3)).otherwise(F.lit(0.0)))
 
     def valid(self, match: Column) -> Column:
         digits = F.regexp_replace(match, "[^0-9]", "")
@@ -128,39 +129,63 @@ def _starts(lengths: Column, before: Column) -> Column:
     return F.transform(lengths, lambda _, i: F.get(before, block(i)) + _total(F.slice(lengths, block(i) * _BLOCK + 1, i % _BLOCK)))
 
 
+_PIECE = 256
+
+
+def _pieces(text: Column) -> Column:
+    """The text in pieces of ``_PIECE`` code points, from which parts of it are read without a walk from its beginning."""
+    return F.regexp_extract_all(text, F.lit(f"(?s).{{1,{_PIECE}}}"), F.lit(0))
+
+
+def _part(pieces: Column, start: Column, stop: Column) -> Column:
+    """The text from start to stop."""
+    first = F.floor(start / _PIECE).cast("int")
+    held = F.slice(pieces, first + 1, F.floor(stop / _PIECE).cast("int") - first + 1)
+    return F.substring(F.array_join(held, ""), start - first * _PIECE + 1, F.greatest(stop - start, F.lit(0)))
+
+
 def find(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``doc_id`` and, for each kind, an array of (kind, start, stop, value, score), by start; places in code points."""
-    df = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    return _spans(docs.select(F.col(doc_id).alias("row"), F.coalesce(F.col(text), F.lit("")).alias("text"))).select(F.col("row").alias("doc_id"), *(k.name for k in KINDS))
+
+
+def _spans(df: DataFrame) -> DataFrame:
+    """``row, text, pieces`` and the spans of each kind. ``df``: row, text."""
     names = [k.name for k in KINDS]
-    df = df.select("doc_id", "text", *(_matches(F.col("text"), k).alias(f"m_{k.name}") for k in KINDS))
-    df = df.select("doc_id", *(f"m_{x}" for x in names), *(F.transform(_between(F.col("text"), F.col(f"m_{k.name}"), k), lambda p: F.struct(F.length(p).alias("n"), F.lower(F.right(p, F.lit(REACH))).alias("tail"))).alias(f"b_{k.name}") for k in KINDS))
-    # one struct a match: the text length before it, its own length, its value, the words before it
-    df = df.select("doc_id", *(_placed(x).alias(f"m_{x}") for x in names))
-    df = df.select("doc_id", *(f"m_{x}" for x in names), *(F.transform(f"m_{x}", lambda s: s["gap"] + s["n"]).alias(f"l_{x}") for x in names))
+    df = df.select("row", "text", *(_matches(F.col("text"), k).alias(f"m_{k.name}") for k in KINDS))
+    some = F.lit(False)
+    for x in names:
+        some = some | (F.size(f"m_{x}") > 0)
+    df = df.select("*", F.when(some, _pieces(F.col("text"))).otherwise(F.array().cast("array<string>")).alias("pieces"), *(F.transform(_between(F.col("text"), F.col(f"m_{k.name}"), k), F.length).alias(f"b_{k.name}") for k in KINDS))
+    # one struct a match: the text length before it, its own length, its value
+    df = df.select("row", "text", "pieces", *(_placed(x).alias(f"m_{x}") for x in names))
+    df = df.select("*", *(F.transform(f"m_{x}", lambda s: s["gap"] + s["n"]).alias(f"l_{x}") for x in names))
     # each array that a lambda reads is a column of its own and passed on once more: the optimiser then keeps it, where it would else put its expression into the lambda and evaluate it for each element
     df = df.select("*", *(_blocks(F.col(f"l_{x}")).alias(f"t_{x}") for x in names))
     df = df.select("*", *(_before(F.col(f"t_{x}")).alias(f"p_{x}") for x in names))
     df = df.select("*", *(_starts(F.col(f"l_{x}"), F.col(f"p_{x}")).alias(f"s_{x}") for x in names))
-    return df.select("doc_id", *(_scored(k).alias(k.name) for k in KINDS))
+    return df.select("row", "text", "pieces", *(_scored(k).alias(k.name) for k in KINDS))
 
 
 def _placed(name: str) -> Column:
-    gap = lambda i: F.get(f"b_{name}", i)
-    return F.transform(F.col(f"m_{name}"), lambda m, i: F.struct(gap(i)["n"].alias("gap"), F.length(m).alias("n"), m.alias("value"), gap(i)["tail"].alias("tail")))
+    m = F.col(f"m_{name}")
+    return F.zip_with(m, F.slice(f"b_{name}", F.lit(1), F.size(m)), lambda m, gap: F.struct(gap.alias("gap"), F.length(m).alias("n"), m.alias("value")))
 
 
 def _scored(kind: Kind) -> Column:
-    at = F.transform(
-        F.col(f"m_{kind.name}"),
-        lambda m, i: F.struct(
-            F.lit(kind.name).alias("kind"),
-            (F.get(f"s_{kind.name}", i) + m["gap"]).alias("start"),
-            (F.get(f"s_{kind.name}", i) + m["gap"] + m["n"]).alias("stop"),
-            m["value"].alias("value"),
-            kind.score(m["tail"]).alias("score"),
-        ),
+    start = lambda m, i: F.get(f"s_{kind.name}", i) + m["gap"]
+    at = F.transform(F.col(f"m_{kind.name}"), lambda m, i: F.struct(start(m, i).alias("start"), (start(m, i) + m["n"]).alias("stop"), m["value"].alias("value")))
+    scored = F.transform(
+        F.filter(at, lambda s: kind.valid(s["value"])),
+        lambda s: F.struct(F.lit(kind.name).alias("kind"), s["start"].alias("start"), s["stop"].alias("stop"), s["value"].alias("value"), kind.score(_around(s["start"], s["stop"])).alias("score")),
     )
-    return F.filter(at, lambda s: kind.valid(s["value"]) & (F.lit(kind.base) | (s["score"] >= LEAST)))
+    return F.filter(scored, lambda s: F.lit(kind.base) | (s["score"] >= LEAST))
+
+
+def _around(start: Column, stop: Column) -> Column:
+    """The lower-cased text before and after a span, a line break between."""
+    before = _part(F.col("pieces"), F.greatest(start - REACH, F.lit(0)), start)
+    return F.lower(F.concat_ws("\n", before, _part(F.col("pieces"), stop, stop + REACH)))
 
 
 def report(docs: DataFrame) -> DataFrame:

@@ -52,3 +52,9 @@ def test_account_numbers_before_a_word(spark):
     accounts = ["BE68 5390 0754 7034", "AT61 1904 3002 3457 3201", "ES9121000418450200051332", "GB82 WEST 1234 5698 7654 32", "NO93 8601 1117 947", "MT84 MALT 0110 0001 2345 MTLC AST0 01S"]
     assert spans(spark, " ".join(f"{a} BIC CODE" for a in accounts), "iban") == accounts
     assert spans(spark, "BE68 5390 0754 7035 BIC", "iban") == []
+
+
+def test_context_lies_around_a_span(spark):
+    two, behind, far = "SSN 123-45-6789 and 234-56-7890", "123-45-6789 (SSN)", "SSN " + "漢" * 50 + " 123-45-6789"
+    after = "x" * 5000 + " SSN 000-45-6789, 234-56-7890"  # behind one that is invalid
+    assert [spans(spark, t, "national_id") for t in (two, behind, far, after)] == [["123-45-6789", "234-56-7890"], ["123-45-6789"], [], ["234-56-7890"]]
