@@ -18,8 +18,6 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .frames import fresh
-
 _OCTET = "0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])"
 #: Characters before and after a span in which context words count, and the score that optional kinds need.
 REACH, LEAST = 48, 0.6
@@ -201,25 +199,23 @@ def report(docs: DataFrame) -> DataFrame:
     )
 
 
-def _replaced(kind: Kind, gaps: Column, found: Column) -> Column:
-    """The pieces of a text in order, confirmed matches replaced."""
-
-    def piece(gap: Column, i: Column) -> Column:
-        match = F.get(found, i)
-        sure = kind.valid(match) if kind.base else kind.valid(match) & (kind.score(F.lower(F.right(gap, F.lit(REACH)))) >= LEAST)
-        return F.concat(gap, F.when(i < F.size(found), F.when(sure, F.lit(f"[{kind.name.upper()}]")).otherwise(match)).otherwise(F.lit("")))
-
-    return F.transform(gaps, piece)
-
-
 def redact(docs: DataFrame, text: str = "text") -> DataFrame:
-    """The frame with each confirmed span replaced by its kind in brackets, kind after kind; a null text stays null."""
-    names, own, found, gaps = docs.columns, fresh(docs, "redact_text"), fresh(docs, "redact_match"), fresh(docs, "redact_gap")
-    df = docs.withColumn(own, F.coalesce(F.col(text), F.lit("")))
-    keep = lambda *more: [*(F.col(c) for c in names), *more]
-    for k in KINDS:
-        df = df.select(*keep(F.col(own), _matches(F.col(own), k).alias(found)))
-        df = df.select(*keep(F.col(own), F.col(found), _between(F.col(own), F.col(found), k).alias(gaps)))
-        parts = _replaced(k, F.col(gaps), F.col(found))
-        df = df.select(*keep(F.when(F.size(found) > 0, F.array_join(parts, "")).otherwise(F.col(own)).alias(own)))
-    return df.select(*(F.when(F.col(text).isNotNull(), F.col(own)).alias(c) if c == text else F.col(c) for c in names))
+    """The frame with each confirmed span of its texts replaced by its kind in brackets; spans that overlap are replaced as one, by the kind that begins first, the longest of these. A null text stays null."""
+    names = docs.columns
+    df = _spans(docs.select(F.struct(*names).alias("row"), F.coalesce(F.col(text), F.lit("")).alias("text")))
+    # by start, the longest first
+    df = df.select("row", "text", "pieces", F.array_sort(F.flatten(F.array(*(F.transform(k.name, lambda s: F.struct(s["start"].alias("start"), (-s["stop"]).alias("back"), s["kind"].alias("kind"))) for k in KINDS)))).alias("found"))
+    df = df.select("*", F.transform("found", lambda s: -s["back"]).alias("stops"))
+    # the furthest stop before each span, by blocks
+    last = F.floor((F.size("stops") - 1) / _BLOCK).cast("int")
+    df = df.select("*", F.when(F.size("stops") > 0, F.transform(F.sequence(F.lit(0), last), lambda b: F.array_max(F.slice("stops", b * _BLOCK + 1, F.lit(_BLOCK))))).alias("tops"))
+    df = df.select("*", F.transform("tops", lambda _, i: F.array_max(F.slice("tops", F.lit(1), i))).alias("ahead"))
+    block = lambda i: F.floor(i / _BLOCK).cast("int")
+    reach = lambda i: F.coalesce(F.greatest(F.get("ahead", block(i)), F.array_max(F.slice("stops", block(i) * _BLOCK + 1, i % _BLOCK))), F.get("ahead", block(i)), F.lit(0))
+    df = df.select("*", F.transform("found", lambda s, i: F.struct(s["start"].alias("start"), s["kind"].alias("kind"), reach(i).alias("reach"))).alias("reached"))
+    # a span that begins before that stop goes with those before it; the text between the others stays
+    df = df.select("*", F.filter("reached", lambda s: s["start"] >= s["reach"]).alias("heads"))
+    parts = F.transform("heads", lambda s: F.concat(_part(F.col("pieces"), s["reach"], s["start"]), F.lit("["), F.upper(s["kind"]), F.lit("]")))
+    rest = _part(F.col("pieces"), F.array_max("stops"), F.size("pieces") * _PIECE)
+    clean = F.when(F.size("heads") > 0, F.concat(F.array_join(parts, ""), rest)).otherwise(F.col("text"))
+    return df.select(*(F.when(F.col("row")[c].isNotNull(), clean).alias(c) if c == text else F.col("row")[c].alias(c) for c in names))

@@ -54,7 +54,20 @@ def test_account_numbers_before_a_word(spark):
     assert spans(spark, "BE68 5390 0754 7035 BIC", "iban") == []
 
 
+def redacted(spark, *texts):
+    df = spark.createDataFrame([(i, t, "x") for i, t in enumerate(texts)], "doc_id long, text string, row string")
+    out = pii.redact(df)
+    assert out.columns == df.columns
+    return [r["text"] for r in out.orderBy("doc_id").collect()]
+
+
 def test_context_lies_around_a_span(spark):
     two, behind, far = "SSN 123-45-6789 and 234-56-7890", "123-45-6789 (SSN)", "SSN " + "漢" * 50 + " 123-45-6789"
     after = "x" * 5000 + " SSN 000-45-6789, 234-56-7890"  # behind one that is invalid
     assert [spans(spark, t, "national_id") for t in (two, behind, far, after)] == [["123-45-6789", "234-56-7890"], ["123-45-6789"], [], ["234-56-7890"]]
+    assert redacted(spark, two, behind, far, after, None) == ["SSN [NATIONAL_ID] and [NATIONAL_ID]", "[NATIONAL_ID] (SSN)", far, "x" * 5000 + " SSN 000-45-6789, [NATIONAL_ID]", None]
+
+
+def test_spans_that_overlap_are_replaced_as_one(spark):
+    texts = ["tel +33.1.42.68.53.00 now", "a@b.com, c@d.org and 1.2.3.4", ("漢" * 300 + " a@b.com ") * 200 + "end", "none", ""]
+    assert redacted(spark, *texts) == ["tel [PHONE] now", "[EMAIL], [EMAIL] and [IP]", ("漢" * 300 + " [EMAIL] ") * 200 + "end", "none", ""]
