@@ -125,9 +125,10 @@ def _measured(df: DataFrame, text: str, names: dict[str, str]) -> DataFrame:
     return df.mapInArrow(run, T.StructType([*df.schema.fields, *(T.StructField(names[k], T.LongType()) for k in MEASURES)]))
 
 
-def fail_bits() -> Column:
-    """All rules over the measure columns, as one integer."""
-    bits = [F.when(F.expr(r.failed), F.lit(1 << i)).otherwise(F.lit(0)) for i, r in enumerate(RULES)]
+def fail_bits(names: dict[str, str] | None = None) -> Column:
+    """All rules over the measure columns (``names``: what they are called, if not as in MEASURES), as one integer."""
+    named = lambda failed: " ".join(f"`{(names or {}).get(x, x)}`" if x in MEASURES else x for x in failed.split(" "))
+    bits = [F.when(F.expr(named(r.failed)), F.lit(1 << i)).otherwise(F.lit(0)) for i, r in enumerate(RULES)]
     total = bits[0]
     for b in bits[1:]:
         total = total.bitwiseOR(b)
@@ -169,16 +170,5 @@ def keep(docs: DataFrame, policy: str = CURRENT, text: str = "text") -> DataFram
     for k in MEASURES:
         names[k] = fresh(docs, f"quality_{k}")
     out = _measured(docs, text, names)
-    struct = F.struct(*(F.col(names[k]).alias(k) for k in MEASURES))
-    box = fresh(out, "quality_box")
-    rules = [Rule(r.name, r.failed) for r in RULES if mask((r.name,)) & mask(POLICIES[policy])]
-    out = out.withColumn(box, struct)
-    for r in rules:
-        out = out.filter(~F.expr(_within(r.failed, box)))
-    return out.select(*docs.columns)
-
-
-def _within(condition: str, box: str) -> str:
-    for k in MEASURES:
-        condition = " ".join(f"{box}.{k}" if x == k else x for x in condition.split(" "))
-    return condition
+    bits = fresh(out, "quality_bits")
+    return out.withColumn(bits, fail_bits(names)).filter(verdict(F.col(bits), policy)).select(*docs.columns)

@@ -5,7 +5,8 @@ import string
 
 from pyspark.sql import functions as F
 
-from ngramspark.llm import jaccard, pii, secret_scan, substrings
+from ngramspark.llm import jaccard, pii, quality, secret_scan, substrings
+from ngramspark.llm.frames import table
 
 PASSAGE = " ".join(f"shared{i}" for i in range(60))
 
@@ -71,3 +72,12 @@ def test_context_lies_around_a_span(spark):
 def test_spans_that_overlap_are_replaced_as_one(spark):
     texts = ["tel +33.1.42.68.53.00 now", "a@b.com, c@d.org and 1.2.3.4", ("漢" * 300 + " a@b.com ") * 200 + "end", "none", ""]
     assert redacted(spark, *texts) == ["tel [PHONE] now", "[EMAIL], [EMAIL] and [IP]", ("漢" * 300 + " [EMAIL] ") * 200 + "end", "none", ""]
+
+
+def test_keep_goes_by_the_ledger(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").withColumn("n_words", F.lit("x")).withColumn("quality_bits", F.lit(-1))
+    for policy in quality.POLICIES:
+        kept = quality.keep(docs, policy)
+        assert "&" in kept._jdf.queryExecution().optimizedPlan().toString() and kept.columns == docs.columns
+        want = quality.apply_policy(quality.ledger(docs), policy).filter("kept")
+        assert sorted(r[0] for r in kept.select("doc_id").collect()) == sorted(r[0] for r in want.select("doc_id").collect())
