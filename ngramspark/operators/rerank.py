@@ -10,9 +10,9 @@ from . import score
 
 
 def candidates(sents: DataFrame, k: int = 6, kind: str = "swap", frequent: list[str] | None = None) -> DataFrame:
-    """``id, k, ref, hyp``: each sentence (k = 0) and k - 1 versions with one fault more each: two neighbours swapped, or with ``kind="replace"`` a word replaced by a frequent one. Faults stand at places that follow from id and k."""
+    """``id, k, ref, hyp``: each sentence (k = 0) and k - 1 versions with one fault more each: two neighbours swapped, or with ``kind="replace"`` a word replaced by a frequent one. Faults stand at places that follow from id and k. Sentences of one word, which have no neighbours to swap, are left out."""
     rows = sents.select(F.concat_ws("-", "doc_id", "sent_no").alias("id"), F.col("tokens").alias("ref"))
-    rows = rows.where(F.size("ref").between(4, 30)).select("*", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("k"))
+    rows = rows.where(F.size("ref") >= 2).select("*", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("k"))
     place = (F.pmod(F.crc32(F.concat_ws(":", "id", "k")), F.size("ref") - 1) + 1).cast("int")
     if kind == "swap":
         faulty = F.concat(F.slice("ref", F.lit(1), place - 1), F.slice("ref", place + 1, F.lit(1)), F.slice("ref", place, F.lit(1)), F.slice("ref", place + 2, F.size("ref")))

@@ -55,7 +55,7 @@ METHODS: dict[str, Callable] = {
 
 
 def cost_sweep(spark: SparkSession, sf_dir: str, permille: tuple[int, ...] = (31, 125, 500, 1000), order: int = 5, methods: tuple[str, ...] = tuple(METHODS)) -> DataFrame:
-    """``method, permille, n_tokens, wall_s, cpu_s, cpus, rss_mb, vm_mb`` on nested samples; what no longer fits in memory has null costs."""
+    """``method, permille, n_tokens, wall_s, cpu_s, cpus, rss_mb, vm_mb, reason`` on nested samples; what no longer fits in memory has null costs and the reason."""
     sents, out = english(spark, sf_dir)[0], []
     for k in permille:
         part = keep(corpus.sample(sents, k))
@@ -64,18 +64,22 @@ def cost_sweep(spark: SparkSession, sf_dir: str, permille: tuple[int, ...] = (31
             with measure.run(name) as seen:
                 try:
                     METHODS[name](part, order)
-                except MemoryError:
-                    seen["stopped"] = True
+                except MemoryError as e:
+                    seen["stopped"] = str(e) or "out of memory"
             gone = "stopped" in seen
-            out.append((name, k, n, *(None if gone else float(seen[c]) for c in ("wall_s", "cpu_s", "cpus", "rss_mb", "vm_mb"))))
-    return spark.createDataFrame(out, "method string, permille int, n_tokens long, wall_s double, cpu_s double, cpus double, rss_mb double, vm_mb double")
+            out.append((name, k, n, *(None if gone else float(seen[c]) for c in ("wall_s", "cpu_s", "cpus", "rss_mb", "vm_mb")), seen.get("stopped")))
+    return spark.createDataFrame(out, "method string, permille int, n_tokens long, wall_s double, cpu_s double, cpus double, rss_mb double, vm_mb double, reason string")
 
 
 def relative_point(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
-    """The streaming estimator's cost in percent of the others', on the whole training corpus."""
+    """The streaming estimator's cost in percent of the others', on the whole training corpus; a method that stops has nulls and its reason."""
     rows = {r["method"]: r.asDict() for r in cost_sweep(spark, sf_dir, (1000,), order, ("streaming", "approximate", "resident")).collect()}
-    out = [(k, *(float(measure.relative(rows["streaming"], rows[k]).get(f"{c}_percent", float("nan"))) for c in ("rss_mb", "wall_s", "cpu_s"))) for k in ("approximate", "resident") if rows[k]["wall_s"]]
-    return spark.createDataFrame(out, "method string, rss_percent double, wall_percent double, cpu_percent double")
+    out = []
+    for k in ("approximate", "resident"):
+        gone = rows["streaming"]["reason"] or rows[k]["reason"]
+        percent = {} if gone else measure.relative(rows["streaming"], rows[k])
+        out.append((k, *(None if gone else float(percent.get(f"{c}_percent", float("nan"))) for c in ("rss_mb", "wall_s", "cpu_s")), gone))
+    return spark.createDataFrame(out, "method string, rss_percent double, wall_percent double, cpu_percent double, reason string")
 
 
 def large_model(spark: SparkSession, sf_dir: str, order: int = 5) -> DataFrame:
@@ -137,8 +141,8 @@ def split_effect(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
     return spark.createDataFrame(out, "k int, wall_s double, cpu_s double, ppl_known double")
 
 
-def disk_counts_effect(spark: SparkSession, sf_dir: str, permille: int = 125, order: int = 3) -> DataFrame:
-    """The resident estimator with counting in memory and on disk."""
+def disk_counts_effect(spark: SparkSession, sf_dir: str, permille: int = 1000, order: int = 3) -> DataFrame:
+    """The resident estimator with counting in memory and on disk, on all training sentences; one that stops has nulls and its reason."""
     return cost_sweep(spark, sf_dir, (permille,), order, ("resident", "resident_disk_counts"))
 
 

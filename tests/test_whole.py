@@ -1,0 +1,21 @@
+"""Workloads over the whole of their tables."""
+
+from ngramspark.operators import rerank
+from ngramspark.plans import workloads
+
+
+def test_sentences_of_any_length_are_candidates(spark):
+    sents = spark.createDataFrame([(1, n, [f"w{i}" for i in range(n)]) for n in (1, 2, 3, 31, 90)], "doc_id long, sent_no int, tokens array<string>")
+    got = rerank.candidates(sents, 2).collect()
+    assert sorted((len(r["hyp"]), r["k"]) for r in got) == [(n, k) for n in (2, 3, 31, 90) for k in (0, 1)]
+    assert all(sorted(r["hyp"]) == sorted(r["ref"]) and (r["hyp"] == r["ref"]) == (r["k"] == 0) for r in got)
+
+
+def test_a_method_that_stops_is_reported(spark, sf_dir, monkeypatch):
+    def stop(sents, order):
+        raise MemoryError("too many tokens")
+
+    monkeypatch.setattr(workloads, "METHODS", {k: stop if k == "resident" else lambda s, n: s.count() for k in workloads.METHODS})
+    rows = {r["method"]: r for r in workloads.relative_point(spark, sf_dir).collect()}
+    assert set(rows) == {"approximate", "resident"} and rows["approximate"]["reason"] is None
+    assert (rows["resident"]["wall_percent"], rows["resident"]["reason"]) == (None, "too many tokens")
