@@ -4,7 +4,8 @@ Word pairs of the training documents are counted exactly, and their counts quant
 to levels that grow by a quarter. A pair of level q is put into a Bloom filter q + 1
 times, once with each level up to q; probing level after level until a miss gives
 the quantised count back. Counts are never undervalued by more than a level, and
-overvalued only where probes collide.
+overvalued only where probes collide: ``BITS`` bits for each entry and ``HASHES``
+probes let one unseen pair in 600 pass for seen.
 
 The score of a word after another is
 
@@ -13,16 +14,21 @@ The score of a word after another is
 
 with m(u) = SPREAD * c(u) ** GROWTH, which is at most one in sum over all words (for
 exact counts). It is a sum of terms of one pair and of terms of one word. Terms of a
-pair need the filter alone. Terms of a word need its exact count: those of the
-``HOT`` most frequent words are broadcast, those of the others come by a join.
+pair need the filter alone. Terms of a word need its exact count: those of up to
+``HOT`` frequent words are broadcast, those of the others come by a join.
 
-The filter has ``BITS`` bits for each training token. It is built in segments, one
-task a segment, and broadcast in shards of at most ``MOST_BYTES``; there is one
-scoring pass for each shard, over the pairs that belong to it.
+The filter is built in segments, one task for each from its own pairs, and each as
+large as its pairs need; segments grow in number with the training tokens. A filter
+of up to ``MOST_BYTES`` is broadcast, and texts are scored where they are read. A
+larger one stays where it is: pairs go to their segments, and the counts of those
+that are seen come back to their texts. Both ways probe the same filter and give the
+same scores; the second moves each pair of a text twice and broadcasts no more than
+the frequent words.
 
 Defined results: a null or empty text is the end token alone; a document without id
-counts as training; rows of one id are scored each; without training tokens every
-word has the base probability of the unknown word; other columns are ignored.
+counts as training; rows of one id are scored each, equal rows alike; without
+training tokens every word has the base probability of the unknown word; other
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,16 +42,19 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .frames import spool
-from .words import Words, chunks, mix
+from .words import Words, chunks, hashes, mix
 
 #: No word holds a line break, so the end of a text can't be taken for one.
 END = "\n"
 HOT = 1 << 18
-BITS, HASHES = 6, 4
-MOST_BYTES = 128 << 20
-SEGMENTS = 64
-#: Bytes of text handled at once: pairs are combined within it before the exchange.
-CHUNK = 2 << 20
+#: Bits of the filter for each entry, and probes: one in 600 entries that aren't there is found.
+BITS, HASHES = 14, 7
+#: The largest filter that is broadcast.
+MOST_BYTES = 256 << 20
+#: Training tokens of a segment, and segments at least.
+SEGMENT_TOKENS, SEGMENTS = 1 << 21, 64
+#: Bytes of text handled at once, and what a task holds to combine equal tokens before the exchange.
+CHUNK, HELD = 2 << 20, 1 << 22
 SPREAD, GROWTH = 4.0, 0.8
 
 _END_HASH, _PAIR = np.uint64(0xA24BAED4963EE407), np.uint64(0x9FB21C651E98DF25)
@@ -70,91 +79,199 @@ class Tokens:
         n = len(w.first) - 1
         self.vocabulary, self.end = w.vocabulary, len(w.vocabulary)
         self.row = np.repeat(np.arange(n), np.diff(w.first) + 1)
-        at = np.arange(len(w)) + w.rows()
         self.code = np.full(len(w) + n, self.end, np.int64)
-        self.code[at] = w.codes
-        self.hash = np.full(len(w) + n, _END_HASH, np.uint64)
-        self.hash[at] = w.hashes()
+        self.code[np.arange(len(w)) + w.rows()] = w.codes
         # the word before: at a row's head the end token, as it stands before any text
-        self.before = np.append(self.end, self.code[:-1])
-        hash_before = np.append(_END_HASH, self.hash[:-1])[: len(self.hash)]
-        self.pair = mix(hash_before * _PAIR + self.hash)
+        self.before = np.append(self.end, self.code[:-1])[: len(self.code)]
+        own = np.append(hashes(self.vocabulary), _END_HASH)
+        self.pair = mix(own[self.before] * _PAIR + own[self.code])
 
 
-def _probe(pairs: np.ndarray, level: int, k: int, bits: int) -> np.ndarray:
-    """The k-th bit of each pair at a level, within its segment."""
+def _probe(pairs: np.ndarray, level: int, k: int, bits: np.ndarray | np.uint64) -> np.ndarray:
+    """The k-th bit of each pair at a level, within a segment of so many bits (under 2 ** 32)."""
     x = mix(pairs + np.uint64((level + 1) * 0x9E3779B97F4A7C15 % 2**64))
     x += np.uint64(k) * ((x >> np.uint64(32)) | np.uint64(1))
-    return ((x & np.uint64(0xFFFFFFFF)) * np.uint64(bits)) >> np.uint64(32)
+    return ((x & np.uint64(0xFFFFFFFF)) * bits) >> np.uint64(32)
+
+
+def _segment(pairs: np.ndarray, segments: int) -> np.ndarray:
+    return ((pairs >> np.uint64(24)) % np.uint64(segments)).astype(np.int64)
+
+
+def build_segment(pairs: np.ndarray, counts: np.ndarray, bits: int = BITS) -> bytes:
+    """The filter of some pairs with their counts, of ``bits`` bits for each level of each."""
+    top = np.searchsorted(LEVELS, counts, side="right")
+    size = max(64, -(-int(top.sum()) * bits // 8) * 8)
+    data = np.zeros(size, bool)
+    level = 0
+    while len(pairs):
+        for k in range(HASHES):
+            data[_probe(pairs, level, k, np.uint64(size)).astype(np.int64)] = True
+        level += 1
+        pairs, top = pairs[top > level], top[top > level]
+    return np.packbits(data, bitorder="little").tobytes()
 
 
 class FrequencyFilter:
-    """Segments ``first`` to ``first + len(data) - 1`` of the filter."""
+    """All segments, one behind the other: ``starts`` has where each begins, and the end."""
 
-    def __init__(self, data: np.ndarray, first: int, segments: int):
-        self.data, self.first, self.segments = data, first, segments
-        self.width, self.bits, self.flat = data.shape[1], data.shape[1] * 8, data.ravel()
+    def __init__(self, data: np.ndarray, starts: np.ndarray):
+        self.data, self.starts, self.bits = data, starts, (np.diff(starts) * 8).astype(np.uint64)
 
-    def counts(self, pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Which pairs belong to these segments, and the quantised counts of those (0: unseen)."""
-        segment = (pairs >> np.uint64(40)).astype(np.int64) % self.segments - self.first
-        own = (segment >= 0) & (segment < len(self.data))
-        pairs, segment = pairs[own], segment[own]
+    def counts(self, pairs: np.ndarray) -> np.ndarray:
+        """The quantised counts of the pairs (0: unseen)."""
         found = np.zeros(len(pairs), np.int64)
-        left = np.arange(len(pairs))
+        segment = _segment(pairs, len(self.bits))
+        left = np.flatnonzero(self.bits[segment] > 0)  # no training pair is in an empty segment
         for q, value in enumerate(LEVELS):
-            for k in range(HASHES):  # most misses end at the first probe
-                at = _probe(pairs[left], q, k, self.bits)
-                byte = self.flat[segment[left] * self.width + (at >> np.uint64(3)).astype(np.int64)]
+            for k in range(HASHES):  # most misses end at the first probes
+                at = _probe(pairs[left], q, k, self.bits[segment[left]])
+                byte = self.data[self.starts[segment[left]] + (at >> np.uint64(3)).astype(np.int64)]
                 left = left[(byte >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1]
             if not len(left):
                 break
             found[left] = value
-        return own, found
+        return found
+
+
+def _add_up(words: list[pa.Table]) -> pa.Table:
+    return pa.concat_tables(words).group_by("word").aggregate([("n", "sum")]).rename_columns(["word", "n"])
 
 
 def _words(docs: DataFrame) -> DataFrame:
-    """``word, n``: exact counts of the tokens."""
+    """``word, c``: exact counts of the tokens."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
         for b in chunks(batches, "text", CHUNK):
             t = Tokens(b.column("text"))
-            n = np.bincount(t.code, minlength=t.end + 1)
-            words = pa.concat_arrays([t.vocabulary.cast(pa.string()), pa.array([END])])
-            keep = pa.array(n > 0)
-            yield pa.RecordBatch.from_arrays([words.filter(keep), pa.array(n).filter(keep)], ["word", "n"])
+            n = pa.array(np.bincount(t.code, minlength=t.end + 1))
+            held.append(pa.table([pa.concat_arrays([t.vocabulary.cast(pa.string()), pa.array([END])]), n], ["word", "n"]).filter(pc.field("n") > 0))
+            size += held[-1].num_rows
+            if size > HELD // 8:
+                held = [_add_up(held)]
+                size = held[0].num_rows
+                if size > HELD // 16:  # most are different words: nothing is won by holding more
+                    yield from held[0].to_batches(1 << 16)
+                    held, size = [], 0
+        if held:
+            yield from _add_up(held).to_batches(1 << 16)
 
     return docs.select("text").mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("c"))
 
 
-def _filter(docs: DataFrame, bits: int, segments: int) -> DataFrame:
+def _combine(pairs: np.ndarray, counts: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct pairs, in order, with their counts added up."""
+    if counts is None:
+        return np.unique(pairs, return_counts=True)
+    order = np.argsort(pairs)
+    pairs, counts = pairs[order], counts[order]
+    first = np.flatnonzero(np.append(True, pairs[1:] != pairs[:-1])[: len(pairs)])
+    return pairs[first], np.add.reduceat(counts, first) if len(first) else counts
+
+
+def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
     """``segment, data``: the filter's segments, each from its own pairs."""
-    size = -(-bits // segments // 8) * 8
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def flush() -> Iterator[pa.RecordBatch]:
+            pair, n = _combine(np.concatenate(held))
+            for at in range(0, len(pair), 1 << 17):
+                p = pair[at : at + (1 << 17)]
+                yield pa.RecordBatch.from_arrays([pa.array(_segment(p, segments).astype(np.int32)), pa.array(p.view(np.int64)), pa.array(n[at : at + (1 << 17)].astype(np.int32))], ["segment", "pair", "n"])
+
+        held, size = [], 0
         for b in chunks(batches, "text", CHUNK):
-            pair, n = np.unique(Tokens(b.column("text")).pair, return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(((pair >> np.uint64(40)).astype(np.int64) % segments).astype(np.int32)), pa.array(pair.view(np.int64)), pa.array(n)], ["segment", "pair", "n"])
+            held.append(Tokens(b.column("text")).pair)
+            size += len(held[-1])
+            if size > HELD:
+                yield from flush()
+                held, size = [], 0
+        if size:
+            yield from flush()
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own: dict[int, np.ndarray] = {}
+        pairs, counts, fresh = [], [], 0
         for b in batches:
-            segment, pair, c = b.column("segment").to_numpy(), b.column("pair").to_numpy().view(np.uint64), b.column("c").to_numpy()
-            top = np.searchsorted(LEVELS, c, side="right")
+            pairs.append(b.column("pair").to_numpy().view(np.uint64))
+            counts.append(b.column("n").to_numpy().astype(np.int64))
+            fresh += b.num_rows
+            if fresh > HELD // 2:  # what is held are distinct pairs and a bounded rest
+                pair, n = _combine(np.concatenate(pairs), np.concatenate(counts))
+                pairs, counts, fresh = [pair], [n], 0
+        if pairs:
+            pair, n = _combine(np.concatenate(pairs), np.concatenate(counts))
+            segment = _segment(pair, segments)
             for s in np.unique(segment):
-                data = own.setdefault(int(s), np.zeros(size, bool))
-                here = segment == s
-                p, q = pair[here], top[here]
-                level = 0
-                while len(p):
-                    for k in range(HASHES):
-                        data[_probe(p, level, k, size).astype(np.int64)] = True
-                    level += 1
-                    p, q = p[q > level], q[q > level]
-        yield pa.RecordBatch.from_arrays([pa.array(list(own), pa.int64()), pa.array([np.packbits(x, bitorder="little").tobytes() for x in own.values()], pa.binary())], ["segment", "data"])
+                own = segment == s
+                yield pa.RecordBatch.from_arrays([pa.array([s], pa.int64()), pa.array([build_segment(pair[own], n[own], bits)], pa.binary())], ["segment", "data"])
+
+    pairs = docs.select("text").mapInArrow(count, "segment int, pair long, n int")
+    return pairs.repartition(segments, "segment").mapInArrow(build, "segment long, data binary")
 
-    pairs = docs.select("text").mapInArrow(count, "segment int, pair long, n long")
-    return pairs.repartition(segments, "segment").groupBy("segment", "pair").agg(F.sum("n").alias("c")).mapInArrow(build, "segment long, data binary")
+
+def load(built: DataFrame, segments: int) -> FrequencyFilter:
+    """The whole filter, which its caller has found to be small enough; it comes partition by partition."""
+    parts = {r["segment"]: r["data"] for r in built.toLocalIterator()}
+    starts = np.zeros(segments + 1, np.int64)
+    np.cumsum([len(parts.get(s, b"")) for s in range(segments)], out=starts[1:])
+    data = np.zeros(starts[-1], np.uint8)
+    for s in list(parts):
+        data[starts[s] : starts[s + 1]] = np.frombuffer(parts.pop(s), np.uint8)
+    return FrequencyFilter(data, starts)
+
+
+def _answers(texts: DataFrame, built: DataFrame, segments: int) -> DataFrame:
+    """``key_a, key_b, answers``: the seen pairs of each text with their quantised counts. Pairs go to the segments of the filter, which stay apart."""
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in chunks(batches, "text", CHUNK):
+            t = Tokens(b.column("text"))
+            order = np.lexsort((t.pair, t.row))
+            row, pair = t.row[order], t.pair[order]
+            new = np.append(True, (row[1:] != row[:-1]) | (pair[1:] != pair[:-1]))[: len(row)]
+            row, pair = row[new], pair[new]
+            for at in range(0, len(row), 1 << 17):
+                r, p = pa.array(row[at : at + (1 << 17)]), pair[at : at + (1 << 17)]
+                yield pa.RecordBatch.from_arrays([pa.array(_segment(p, segments)), b.column("key_a").take(r), b.column("key_b").take(r), pa.array(p.view(np.int64)), pa.nulls(len(p), pa.binary())], ["segment", "key_a", "key_b", "pair", "data"])
+
+    def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, own = None, None
+        for b in batches:
+            segment, data = b.column("segment").to_numpy(), b.column("data")
+            for s in np.unique(segment):
+                here = np.flatnonzero(segment == s)
+                rows = b.slice(here[0], len(here))  # sorted: the rows of a segment stand together, the filter's first
+                first = rows.column("data")[0]
+                if first.is_valid:
+                    at, own = s, FrequencyFilter(np.frombuffer(first.as_py(), np.uint8), np.array([0, len(first.as_py())]))
+                    rows = rows.slice(1)
+                if at != s or not rows.num_rows:
+                    continue  # a segment without a training pair
+                found = own.counts(rows.column("pair").to_numpy().view(np.uint64))
+                seen = pa.array(found > 0)
+                yield pa.RecordBatch.from_arrays([*(rows.column(k).filter(seen) for k in ("key_a", "key_b", "pair")), pa.array(found[found > 0])], ["key_a", "key_b", "pair", "n"])
+
+    nothing = [F.lit(None).cast("long").alias(k) for k in ("key_a", "key_b", "pair")]
+    asked = texts.select("text", "key_a", "key_b").mapInArrow(ask, "segment long, key_a long, key_b long, pair long, data binary")
+    both = asked.unionByName(built.select("segment", *nothing, "data")).repartition(segments, "segment").sortWithinPartitions("segment", F.col("data").isNull())
+    answered = both.mapInArrow(probe, "key_a long, key_b long, pair long, n long")
+    return answered.groupBy("key_a", "key_b").agg(F.collect_list("pair").alias("pairs"), F.collect_list("n").alias("counts"))
+
+
+class _Answered:
+    """The counts that came back to the texts of a chunk."""
+
+    def __init__(self, b: pa.RecordBatch):
+        pairs, counts = (pc.list_flatten(b.column(k)).to_numpy(zero_copy_only=False) for k in ("pairs", "counts"))
+        self.pairs, at = np.unique(pairs.astype(np.int64).view(np.uint64), return_index=True)
+        self.n = counts.astype(np.int64)[at]
+
+    def counts(self, pairs: np.ndarray) -> np.ndarray:
+        at = np.searchsorted(self.pairs, pairs)
+        known = np.append(self.pairs, np.uint64(0))[at] == pairs
+        known &= at < len(self.pairs)
+        return np.where(known, np.append(self.n, 0)[at], 0)
 
 
 def _word_terms(c, n: float, v: float):
@@ -169,60 +286,57 @@ def _sql_terms(c: Column, n: int, v: int) -> tuple[Column, Column, Column]:
     return F.log10((c + 0.5) / F.lit(n + 0.5 * (v + 1))), F.log10(c + m), F.log10(m)
 
 
-_PART = "row_id long, doc_id long, held_out boolean, word string, tokens long, tf int, unseen int, unseen_next int, base double, score double, known long"
+_PART = "key_a long, key_b long, doc_id long, held_out boolean, word string, heads long, copies long, tokens long, tf int, unseen int, unseen_next int, base double, score double, known long"
+_NAMES = [x.split()[0] for x in _PART.split(", ")]
 
 
-def _scored(docs: DataFrame, shard, hot, n: int, v: int, first_pass: bool) -> DataFrame:
-    """Rows to be summed: one for each document with what the worker knows, one for each of its words that isn't hot."""
+def _scored(docs: DataFrame, filter_, hot, n: int, v: int) -> DataFrame:
+    """Rows to be summed: one for each document with what the worker knows, one for each of its words that isn't hot. ``filter_``: broadcast, or None if the answers came with the texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        filter_ = FrequencyFilter(*shard.value)
-        words, counts = hot.value
-        words = pa.array(words, pa.large_string())
-        base, both, spread = (np.append(x, 0.0) for x in _word_terms(counts.astype(np.float64), n, v))
+        frequent = pa.ipc.open_stream(hot.value).read_all().combine_chunks()
+        words = frequent.column("word").cast(pa.large_string())
+        base, both, spread = (np.append(x, 0.0) for x in _word_terms(frequent.column("c").to_numpy().astype(np.float64), n, v))
         for b in chunks(batches, "text", CHUNK):
             t = Tokens(b.column("text"))
-            rows, row_id = b.num_rows, b.column("row_id").to_numpy()
+            rows = b.num_rows
             distinct, inverse = np.unique(t.pair, return_inverse=True)  # frequent pairs have many levels to probe
-            own, counted = filter_.counts(distinct)
-            found = np.full(len(distinct), -1)
-            found[own] = counted
-            found = found[inverse]
-            at = np.flatnonzero(found >= 0)
-            found = found[at]
-            seen, unseen = at[found > 0], at[found == 0]
-            score = np.bincount(t.row[seen], np.log10(found[found > 0]), rows).astype(np.float64)
+            found = (filter_.value if filter_ else _Answered(b)).counts(distinct)[inverse]
+            seen, unseen = np.flatnonzero(found > 0), np.flatnonzero(found == 0)
+            score = np.bincount(t.row[seen], np.log10(found[seen]), rows).astype(np.float64)
             place = pc.index_in(pa.concat_arrays([t.vocabulary, pa.array([END], pa.large_string())]), value_set=words).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
             hot_here = place[t.code]
             score += np.bincount(t.row[unseen], base[hot_here[unseen]], rows)
             score += np.bincount(t.row[unseen], spread[place[t.before[unseen]]], rows)
-            base_sum, known, tokens = np.zeros(rows), np.zeros(rows, np.int64), np.zeros(rows, np.int64)
-            if first_pass:
-                score -= np.bincount(t.row, both[hot_here], rows)
-                base_sum = np.bincount(t.row, base[hot_here], rows).astype(np.float64)
-                known = np.bincount(t.row, hot_here >= 0, rows).astype(np.int64)
-                tokens = np.bincount(t.row, minlength=rows)
-            yield _rows(row_id, b.column("doc_id"), b.column("held_out"), pa.array([f"{END}{i}" for i in row_id]), tokens, *[np.zeros(rows, np.int32)] * 3, base_sum, score, known)
+            score -= np.bincount(t.row, both[hot_here], rows)  # the words before are the row's tokens, each once
+            base_sum = np.bincount(t.row, base[hot_here], rows).astype(np.float64)
+            known = np.bincount(t.row, hot_here >= 0, rows).astype(np.int64)
+            tokens = np.bincount(t.row, minlength=rows)
+            # no word looks like these, so that they spread over the join's tasks
+            alone = pa.array([f"{END}{i}" for i in b.column("key_a").to_pylist()])
+            none, one = np.zeros(rows, np.int32), np.ones(rows, np.int64)
+            yield _rows(b.column("key_a"), b.column("key_b"), b.column("doc_id"), b.column("held_out"), alone, one, b.column("copies"), tokens, none, none, none, base_sum, score, known)
             # words that aren't hot: how often each row has them, unseen after their word before, unseen before their next
             wide = t.end + 1
             cold = place < 0
-            here = t.row * wide + t.code
-            parts = [here[cold[t.code]] if first_pass else here[:0]]
-            parts.append(here[unseen[cold[t.code[unseen]]]])
+            parts = [(t.row * wide + t.code)[cold[t.code]]]
+            parts.append((t.row * wide + t.code)[unseen[cold[t.code[unseen]]]])
             last = unseen[cold[t.before[unseen]]]
             parts.append(t.row[last] * wide + t.before[last])
             key, what = np.concatenate(parts), np.repeat(np.arange(3), [len(x) for x in parts])
             who, inverse = np.unique(key, return_inverse=True)
             three = [np.bincount(inverse[what == k], minlength=len(who)).astype(np.int32) for k in range(3)]
             zero = np.zeros(len(who))
-            row = who // wide
-            yield _rows(row_id[row], pa.nulls(len(who), pa.int64()), pa.nulls(len(who), pa.bool_()), t.vocabulary.take(pa.array(np.minimum(who % wide, max(0, t.end - 1)))).cast(pa.string()) if t.end else pa.nulls(len(who), pa.string()), zero.astype(np.int64), *three, zero, zero, zero.astype(np.int64))
+            whole = zero.astype(np.int64)
+            row = pa.array(who // wide)
+            told = pa.concat_arrays([t.vocabulary, pa.array([END], pa.large_string())]).take(pa.array(who % wide)).cast(pa.string())
+            yield _rows(b.column("key_a").take(row), b.column("key_b").take(row), pa.nulls(len(who), pa.int64()), pa.nulls(len(who), pa.bool_()), told, whole, whole, whole, *three, zero, zero, whole)
 
     return docs.mapInArrow(run, _PART)
 
 
-def _rows(row_id, doc_id, held_out, word, *numbers) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(row_id), doc_id, held_out, word, *map(pa.array, numbers)], [x.split()[0] for x in _PART.split(", ")])
+def _rows(*columns) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x) for x in columns], _NAMES)
 
 
 def held_out(doc_id: Column) -> Column:
@@ -230,43 +344,56 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % 5 == 1, F.lit(False))
 
 
-def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int = BITS, most_bytes: int = MOST_BYTES, hot_words: int = HOT) -> DataFrame:
+def _frequent(counts: DataFrame, most: int) -> bytes:
+    """The most frequent words, ``most`` or fewer: all above a count, which a histogram of counts by their logarithm tells. As an Arrow stream."""
+    step = F.floor(F.log2("c") * 16).cast("int")
+    least, total = 0, 0
+    for r in sorted(counts.groupBy(step.alias("step")).count().collect(), reverse=True):  # 16 for each doubling
+        total += r["count"]
+        if total > most:
+            least = r["step"] + 1
+            break
+    got = counts.filter(step >= least).select("word", "c").toArrow()
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, got.schema) as out:
+        out.write_table(got)
+    return sink.getvalue().to_pybytes()
+
+
+def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int = BITS, most_bytes: int = MOST_BYTES, hot_words: int = HOT, segment_tokens: int = SEGMENT_TOKENS) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` for every document."""
     context = docs.sparkSession.sparkContext
     own = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).withColumn("held_out", held_out(F.col("doc_id")))
     train = own.filter(~F.col("held_out"))
     counts = spool(_words(train))
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    top = counts.orderBy(F.desc("c"), "word").limit(hot_words).toArrow()
-    hot_set = top["word"].to_pylist()
-    hot = context.broadcast((hot_set, top["c"].to_numpy()))
-    total = max(1 << 16, bits * n)
-    shards = -(-total // (most_bytes * 8))
-    segments = SEGMENTS * shards
-    size = -(-total // segments // 8)
-    built = _filter(train, size * 8 * segments, segments)
-    if shards > 1:
-        built = spool(built)
-    # the same in every pass, as it follows from the place in the input
-    numbered = own.withColumn("row_id", F.monotonically_increasing_id())
-    parts = None
-    for s in range(shards):
-        data = np.zeros((SEGMENTS, size), np.uint8)
-        for r in built.filter(F.col("segment").between(s * SEGMENTS, (s + 1) * SEGMENTS - 1)).collect():  # one shard, of a bounded size
-            data[r["segment"] - s * SEGMENTS] = np.frombuffer(r["data"], np.uint8)
-        shard = context.broadcast((data, s * SEGMENTS, segments))
-        rows = _scored(numbered, shard, hot, n, v, s == 0)
-        parts = rows if parts is None else parts.unionByName(rows)
+    hot = context.broadcast(_frequent(counts, hot_words))
+    segments = max(SEGMENTS, -(-n // segment_tokens))
+    built = spool(_filter(train, segments, bits))
+    # rows are told apart by 128 bits over id and text, which every pass and retry makes alike
+    keyed = own.withColumns({k: F.xxhash64(F.lit(seed), F.col("doc_id").isNull(), "doc_id", F.col("text").isNull(), "text") for k, seed in (("key_a", 1), ("key_b", 2))})
+    if (built.agg(F.sum(F.length("data"))).first()[0] or 0) <= most_bytes:
+        parts = _scored(keyed.withColumn("copies", F.lit(1).cast("long")), context.broadcast(load(built, segments)), hot, n, v)
+    else:
+        one = keyed.groupBy("key_a", "key_b").agg(F.first("doc_id").alias("doc_id"), F.first("held_out").alias("held_out"), F.first("text").alias("text"), F.count("*").alias("copies"))
+        texts = spool(one)
+        parts = _scored(texts.join(_answers(texts, built, segments), ["key_a", "key_b"], "left"), None, hot, n, v)
     tail = counts.select(F.col("word").alias("known_word"), "c")
-    joined = parts.join(tail, F.col("word") == F.col("known_word"), "left").select("row_id", "doc_id", "held_out", "tokens", "tf", "unseen", "unseen_next", "base", "score", "known", "c")
+    joined = parts.join(tail, F.col("word") == F.col("known_word"), "left")
     base, both, spread = _sql_terms(F.coalesce("c", F.lit(0)), n, v)
-    dealt = joined.repartition("row_id")
-    summed = dealt.groupBy("row_id").agg(
+    summed = joined.groupBy("key_a", "key_b").agg(
         F.max("doc_id").alias("doc_id"),
         F.max("held_out").alias("held_out"),
-        F.sum("tokens").alias("n_tokens"),
-        F.sum(F.col("known") + F.when(F.col("c") > 0, F.col("tf")).otherwise(F.lit(0))).alias("n_known"),
-        F.sum(F.col("base") + F.col("tf") * base).alias("base_score"),
+        F.sum("heads").alias("heads"),
+        F.sum("copies").alias("copies"),
+        F.sum("tokens").alias("tokens"),
+        F.sum(F.col("known") + F.when(F.col("c") > 0, F.col("tf")).otherwise(F.lit(0))).alias("known"),
+        F.sum(F.col("base") + F.when(F.col("tf") > 0, F.col("tf") * base).otherwise(F.lit(0.0))).alias("base_score"),
         F.sum(F.col("score") + F.col("unseen") * base - F.col("tf") * both + F.col("unseen_next") * spread).alias("score"),
     )
-    return summed.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")
+    # equal rows were added up: each gets its share
+    block = 1 << 16
+    each = summed.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("copies") - 1) / block))))
+    each = each.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.lit(block), F.col("copies") - F.col("block") * block))))
+    whole = lambda c: F.floor(F.col(c) / F.col("heads") + 0.5).cast("long")
+    return each.select("doc_id", "held_out", whole("tokens").alias("n_tokens"), whole("known").alias("n_known"), F.lit(n).cast("long").alias("train_tokens"), (F.col("base_score") / F.col("heads")).alias("base_score"), (F.col("score") / F.col("heads")).alias("score"))

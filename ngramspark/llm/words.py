@@ -100,13 +100,8 @@ class Words:
         return len(self.starts)
 
     def hashes(self) -> np.ndarray:
-        """A 64-bit hash of each word: a polynomial over its bytes, each replaced by a fixed random number, mixed with its length."""
-        total = np.zeros(len(self.packed) + 1, np.uint64)
-        np.cumsum(_BYTE[self.packed] * powers(_BASE, len(self.packed)), dtype=np.uint64, out=total[1:])
-        own = total[self.bounds[1:]] - total[self.bounds[:-1]]
-        # divided by the base's power at the word's start, so that equal words hash alike wherever they stand
-        own *= powers(inverse(_BASE), len(self.packed) + 1)[self.bounds[:-1]]
-        return mix(own + np.diff(self.bounds).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        """A 64-bit hash of each word."""
+        return _hashed(self.packed, self.bounds)
 
     def joined(self, keep: np.ndarray) -> Iterator[memoryview]:
         """For each row, the bytes of its kept words with one blank between them."""
@@ -127,6 +122,21 @@ class Words:
         return np.repeat(np.arange(len(self.first) - 1), np.diff(self.first))
 
 
+def _hashed(packed: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """Of each stretch of bytes a polynomial, its bytes replaced by fixed random numbers, mixed with its length."""
+    total = np.zeros(len(packed) + 1, np.uint64)
+    np.cumsum(_BYTE[packed] * powers(_BASE, len(packed)), dtype=np.uint64, out=total[1:])
+    own = total[bounds[1:]] - total[bounds[:-1]]
+    # divided by the base's power at the word's start, so that equal words hash alike wherever they stand
+    own *= powers(inverse(_BASE), len(packed) + 1)[bounds[:-1]]
+    return mix(own + np.diff(bounds).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+
+
+def hashes(words: pa.Array) -> np.ndarray:
+    """The hashes of given words, as ``Words.hashes`` has them."""
+    return _hashed(*byte_view(words))
+
+
 def per_row(flags: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """How many of the flags between two neighbouring offsets are set."""
     total = np.zeros(len(flags) + 1, np.int64)

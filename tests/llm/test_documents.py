@@ -258,21 +258,55 @@ def test_bitmap_bound():
         assert jaccard.shared(x, y) == len(np.intersect1d(x, y)) <= bound
 
 
-@pytest.mark.parametrize("options", [{}, {"hot_words": 40, "most_bytes": 100_000}])
+@pytest.mark.parametrize("options", [{}, {"hot_words": 40, "most_bytes": 0, "segment_tokens": 1000}])
 def test_language_model(spark, docs, texts, options):
     low = lambda t: "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or "")
     tokens = [(d, [*WORD.findall(low(t)), "\n"]) for d, t in texts]
     out = lambda d: d is not None and zlib.crc32(str(d).encode()) % 5 == 1
     c = Counter(w for d, x in tokens if not out(d) for w in x)
+    pairs = Counter(p for d, x in tokens if not out(d) for p in zip(["\n", *x], x, strict=False))
+    level = {k: int(bloomlm.LEVELS[np.searchsorted(bloomlm.LEVELS, n, side="right") - 1]) for k, n in pairs.items()}
     total, v = sum(c.values()), len(c)
     got = rows(bloomlm.score(docs, **options))
-    sums = [0.0, 0.0]
+    assert sum(map(len, got.values())) == len(texts)
+    sums, n_out = [0.0, 0.0, 0.0], 0
     for d, x in tokens:
-        base = sum(math.log10((c[w] + 0.5) / (total + 0.5 * (v + 1))) for w in x)
-        r = got[d][0]
+        one = {w: math.log10((c[w] + 0.5) / (total + 0.5 * (v + 1))) for w in x}
+        base = sum(one[w] for w in x)
+        exact = 0.0
+        for u, w in zip(["\n", *x], x, strict=False):
+            m = bloomlm.SPREAD * max(c[u], 1) ** bloomlm.GROWTH
+            exact += (math.log10(level[u, w]) if (u, w) in level else math.log10(m) + one[w]) - math.log10(c[u] + m)
+        r = next(r for r in got[d] if r["n_tokens"] == len(x))
         assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (out(d), len(x), sum(c[w] > 0 for w in x), total), d
         assert r["base_score"] == pytest.approx(base) and r["score"] < 0
+        # collisions of the filter only ever raise a count
+        assert exact - 1e-6 * len(x) <= r["score"] <= exact + 1e-6 * len(x) + max(8, 0.1 * len(x)), d
         if out(d):
-            sums = [sums[0] + base, sums[1] + r["score"]]
+            sums, n_out = [sums[0] + base, sums[1] + r["score"], sums[2] + exact], n_out + len(x)
     assert sums[1] > sums[0]  # better than words alone on what it hasn't seen
-    assert bloomlm.score(empty(spark)).count() == 0
+    assert (sums[1] - sums[2]) / n_out < 0.01  # and hardly better than with exact counts
+    assert bloomlm.score(empty(spark), **options).count() == 0
+
+
+def test_frequency_filter():
+    """Counts come back by level, never too low; what isn't there passes once in 600 times."""
+    rng = np.random.default_rng(1)
+    pairs = np.unique(rng.integers(0, 1 << 63, 100_000).astype(np.uint64))
+    counts = np.minimum(1 + rng.geometric(0.3, len(pairs)) ** 3, 100_000)
+    segment = bloomlm._segment(pairs, 8)
+    parts = [bloomlm.build_segment(pairs[segment == s], counts[segment == s]) for s in range(8)]
+    found = bloomlm.FrequencyFilter(np.frombuffer(b"".join(parts), np.uint8), np.cumsum([0, *map(len, parts)]))
+    want = bloomlm.LEVELS[np.searchsorted(bloomlm.LEVELS, counts, side="right") - 1]
+    got = found.counts(pairs)
+    assert (got >= want).all() and (got > want).mean() < 0.003
+    assert (found.counts(rng.integers(0, 1 << 63, 100_000).astype(np.uint64)) > 0).mean() < 0.003
+
+
+def test_equal_rows_are_scored_each(spark):
+    df = spark.createDataFrame([(1, "a b c")] * 5 + [(None, None)] * 3 + [(2, "b c d")], "doc_id long, text string").repartition(3)
+    for most in (1 << 20, 0):
+        got = rows(bloomlm.score(df, most_bytes=most))
+        assert {k: len(v) for k, v in got.items()} == {1: 5, None: 3, 2: 1}
+        assert [(r["n_tokens"], r["n_known"], r["train_tokens"]) for r in got[1]] == [(4, 4, got[1][0]["train_tokens"])] * 5
+        assert len({round(r["score"], 9) for r in got[1]}) == 1 and got[None][0]["n_tokens"] == 1
