@@ -84,7 +84,7 @@ class Tokens:
         # the word before: at a row's head the end token, as it stands before any text
         self.before = np.append(self.end, self.code[:-1])[: len(self.code)]
         own = np.append(hashes(self.vocabulary), _END_HASH)
-        self.pair = mix(own[self.before] * _PAIR + own[self.code])
+        self.pair = mix(own[self.before] * _PAIR + own[self.code]) >> np.uint64(8)  # 56 bits, 7 bytes when they travel
 
 
 def _probe(pairs: np.ndarray, level: int, k: int, bits: np.ndarray | np.uint64) -> np.ndarray:
@@ -170,15 +170,37 @@ def _combine(pairs: np.ndarray, counts: np.ndarray | None = None) -> tuple[np.nd
     return pairs[first], np.add.reduceat(counts, first) if len(first) else counts
 
 
+_BLOB = "segment int, pairs binary, counts binary, large binary"
+
+
+def _pack(segment: int, pairs: np.ndarray, counts: np.ndarray) -> list:
+    """Pairs of a segment as one row: 7 bytes for each, one for its count, 4 more for a count of over 255."""
+    large = counts > 255
+    narrow = np.ascontiguousarray(pairs.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :7])
+    return [segment, narrow.tobytes(), np.where(large, 0, counts).astype(np.uint8).tobytes(), counts[large].astype("<u4").tobytes()]
+
+
+def _unpack(pairs: bytes, counts: bytes, large: bytes) -> tuple[np.ndarray, np.ndarray]:
+    wide = np.zeros((len(counts), 8), np.uint8)
+    wide[:, :7] = np.frombuffer(pairs, np.uint8).reshape(-1, 7)
+    n = np.frombuffer(counts, np.uint8).astype(np.int64)
+    n[n == 0] = np.frombuffer(large, "<u4")
+    return wide.view("<u8").ravel(), n
+
+
 def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
-    """``segment, data``: the filter's segments, each from its own pairs."""
+    """``segment, data``: the filter's segments, each from its own pairs. Pairs travel packed, a row for each segment and each stretch of text that a task has combined."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def flush() -> Iterator[pa.RecordBatch]:
             pair, n = _combine(np.concatenate(held))
-            for at in range(0, len(pair), 1 << 17):
-                p = pair[at : at + (1 << 17)]
-                yield pa.RecordBatch.from_arrays([pa.array(_segment(p, segments).astype(np.int32)), pa.array(p.view(np.int64)), pa.array(n[at : at + (1 << 17)].astype(np.int32))], ["segment", "pair", "n"])
+            segment = _segment(pair, segments)
+            order = np.argsort(segment, kind="stable")
+            segment, pair, n = segment[order], pair[order], n[order]
+            first = np.flatnonzero(np.append(True, segment[1:] != segment[:-1]))
+            blobs = [_pack(segment[i], pair[i:j], n[i:j]) for i, j in zip(first, np.append(first[1:], len(pair)), strict=True)]
+            for at in range(0, len(blobs), 16):
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*blobs[at : at + 16], strict=True), (pa.int32(), *[pa.binary()] * 3), strict=True)], ["segment", "pairs", "counts", "large"])
 
         held, size = [], 0
         for b in chunks(batches, "text", CHUNK):
@@ -193,12 +215,14 @@ def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pairs, counts, fresh = [], [], 0
         for b in batches:
-            pairs.append(b.column("pair").to_numpy().view(np.uint64))
-            counts.append(b.column("n").to_numpy().astype(np.int64))
-            fresh += b.num_rows
-            if fresh > HELD // 2:  # what is held are distinct pairs and a bounded rest
-                pair, n = _combine(np.concatenate(pairs), np.concatenate(counts))
-                pairs, counts, fresh = [pair], [n], 0
+            for row in zip(*(b.column(k).to_pylist() for k in ("pairs", "counts", "large")), strict=True):
+                p, c = _unpack(*row)
+                pairs.append(p)
+                counts.append(c)
+                fresh += len(p)
+                if fresh > HELD // 2:  # what is held are distinct pairs and a bounded rest
+                    p, c = _combine(np.concatenate(pairs), np.concatenate(counts))
+                    pairs, counts, fresh = [p], [c], 0
         if pairs:
             pair, n = _combine(np.concatenate(pairs), np.concatenate(counts))
             segment = _segment(pair, segments)
@@ -206,8 +230,8 @@ def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
                 own = segment == s
                 yield pa.RecordBatch.from_arrays([pa.array([s], pa.int64()), pa.array([build_segment(pair[own], n[own], bits)], pa.binary())], ["segment", "data"])
 
-    pairs = docs.select("text").mapInArrow(count, "segment int, pair long, n int")
-    return pairs.repartition(segments, "segment").mapInArrow(build, "segment long, data binary")
+    packed = docs.select("text").mapInArrow(count, _BLOB)
+    return packed.repartition(segments, "segment").mapInArrow(build, "segment long, data binary")
 
 
 def load(built: DataFrame, segments: int) -> FrequencyFilter:
