@@ -38,14 +38,21 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(hi, pa.int64()), pa.array([root(x) for x in hi], pa.int64())], ["hi", "lo"])
 
 
+#: Parts that the links of one node are spread over.
+_SALT = 32
+
+
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """``node, component_id`` for every node that isn't the least of its component. ``links``: two long columns, in any order, with repeats or without; nulls link nothing."""
     e = links.filter(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("hi"), F.least(a, b).alias("lo")).mapInArrow(_contract, "hi long, lo long")
     while True:
         e = cut(e.repartition("hi").mapInArrow(_contract, "hi long, lo long"))
         up = e.groupBy(F.col("hi").alias("at")).agg(F.min("lo").alias("up"), F.count("*").alias("n"))
-        jumped = cut(e.join(up, F.col("lo") == F.col("at"), "left").select("hi", F.coalesce("up", "lo").alias("lo"), F.col("at").isNotNull().alias("moved")))
-        open_ = jumped.agg(F.max("moved")).first()[0] or up.filter("n > 1").limit(1).count()
-        if not open_:
+        # roots that have a smaller neighbour: a row each, however many links end there
+        moved = cut(e.select(F.col("lo").alias("at")).distinct().join(up, "at").select("at", "up"))
+        if moved.isEmpty() and up.filter("n > 1").isEmpty():
             return e.select(F.col("hi").alias("node"), F.col("lo").alias("component_id"))
-        e = jumped.select("hi", "lo")
+        # links of one root are dealt over several tasks, which each have its row
+        salted = e.withColumn("salt", F.pmod(F.xxhash64("hi"), F.lit(_SALT)).cast("int"))
+        spread = moved.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(_SALT - 1))))
+        e = salted.join(spread, (F.col("lo") == F.col("at")) & (F.col("salt") == F.col("part")), "left").select("hi", F.coalesce("up", "lo").alias("lo"))

@@ -6,12 +6,14 @@
    their first few n-grams. Those are dealt by n-gram; n-grams alone in their group go.
 3. In each group, sorted by set size, every set is paired with the first of its size
    band, and bands with their neighbours; hashed bitmaps bound the overlap, and exact
-   intersection of sorted arrays confirms pairs; components join up. A large group of near copies is linked here, in pairs
-   that grow with the group and not with its square.
+   intersection of sorted arrays confirms pairs; components join up. A large group of
+   near copies is linked here, in pairs that grow with the group and not with its
+   square. Groups of n-grams that are common are sorted in parts, whose heads are
+   paired in turn.
 4. What is left are pairs of one group in different components. Tiles of neighbouring
    size bands compare hashed bitmaps of such sets: counting the bits that one has and
-   the other lacks bounds the overlap from above. Pairs within the bound are confirmed
-   exactly.
+   the other lacks bounds the overlap from above. A crowded group is cut into blocks,
+   and each pair of blocks is a tile. Pairs within the bound are confirmed exactly.
 
 Every pair that reaches the threshold is linked or joined through others, so the
 components are those of all links. N-grams are compared by 64-bit hashes.
@@ -49,6 +51,8 @@ _TOLD = ["kind", "a", "b", "c", "d", "counts"]
 _BASE, _SHORT = 0x9E3779B97F4A7C15, 0xA0761D6478BD642F
 #: Rows of one leader that one task compares; more are dealt over several tasks.
 STAR = 4096
+#: Rows of one n-gram in a block of a tile, and occurrences of n-grams of one counter in a part of a group.
+BLOCK, PART = 4096, 1 << 16
 #: Times that components are computed before the tiles; more of them leave the tiles less to do.
 ROUNDS = 2
 
@@ -117,10 +121,11 @@ def _counters(told: DataFrame) -> np.ndarray:
 
 
 def _entries(docs: DataFrame, width: int, counters, reps) -> DataFrame:
-    """``token, n, pos, doc``: the prefixes of class representatives."""
+    """``token, part, place, doc``: the prefixes of class representatives; ``place`` has the set's size above the position. Where an n-gram's counter stands far above the others, its rows are dealt over parts, from 1 on; part 0 is a whole."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count, known = counters.value, bits.BitFilter(reps.value)
+        parts = np.minimum(1 << 15, 1 + count // max(PART, 16 * int(count.mean())))
         for b in chunks(batches, "text"):
             keep = pa.array(known.has(b.column("key").to_numpy().view(np.uint64)))
             b = b.filter(keep).filter(b.filter(keep).column("doc_id").is_valid())
@@ -135,14 +140,17 @@ def _entries(docs: DataFrame, width: int, counters, reps) -> DataFrame:
                     pos.append(np.arange(p, dtype=np.int32))
                     doc.append(np.full(p, d, np.int64))
             if token:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(token).view(np.int64)), pa.array(band(np.concatenate(n))), *(pa.array(np.concatenate(x)) for x in (n, pos, doc))], ["token", "band", "n", "pos", "doc"])
+                token, n, pos, doc = (np.concatenate(x) for x in (token, n, pos, doc))
+                of = parts[(token >> np.uint64(46)).astype(np.int64)]
+                part = np.where(of > 1, 1 + mix(doc.view(np.uint64)) % of.astype(np.uint64), 0).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (token.view(np.int64), part, n.astype(np.int64) << 32 | pos, doc)], ["token", "part", "place", "doc"])
 
-    return docs.mapInArrow(run, "token long, band int, n int, pos int, doc long")
+    return docs.mapInArrow(run, "token long, part int, place long, doc long")
 
 
-def band(n: np.ndarray) -> np.ndarray:
+def _band(n: Column) -> Column:
     """Sizes of one band reach the threshold's ratio with each other."""
-    return np.floor(np.log(n) / np.log(DEN / NUM) - 1e-9).astype(np.int32)
+    return F.floor(F.log(n) / math.log(DEN / NUM) - 1e-9)
 
 
 def _fits(n: Column, pos: Column, m: Column, at: Column) -> Column:
@@ -152,29 +160,39 @@ def _fits(n: Column, pos: Column, m: Column, at: Column) -> Column:
 
 
 def _paired(entries: DataFrame) -> DataFrame:
-    """The entries whose token has two rows or more. ``lead``: the row of the token that each is compared with first, i.e. the least of its size band, and for that one the row before it. ``crowd``: three rows or more have the token."""
-    by_token = Window.partitionBy("token").orderBy("band", "n", "doc")
-    by_band = Window.partitionBy("token", "band").orderBy("n", "doc")
+    """The entries whose token has two rows or more (or parts, which may have). ``lead``: the row of the token that each is compared with first, i.e. the least of its size band, and for that one the row before it. ``crowd``: three rows or more have the token. ``head``: the least of its band, in a part."""
+    entries = entries.repartition("token", "part").select("token", "part", F.shiftright("place", 32).cast("int").alias("n"), F.col("place").bitwiseAND(F.lit((1 << 32) - 1)).cast("int").alias("pos"), "doc").withColumn("band", _band(F.col("n")))
+    by_token = Window.partitionBy("token", "part").orderBy("band", "n", "doc")
+    by_band = Window.partitionBy("token", "part", "band").orderBy("n", "doc")
     own = F.struct("doc", "n", "pos")
     rows = entries.select("*", F.lag(own).over(by_token).alias("prior"), F.lead("doc").over(by_token).alias("more"), F.lag("doc", 2).over(by_token).alias("prior2"), F.lead("doc", 2).over(by_token).alias("more2"), F.first(own).over(by_band).alias("least"))
-    rows = rows.filter("prior IS NOT NULL OR more IS NOT NULL").withColumn("lead", F.when(F.col("least.doc") == F.col("doc"), F.col("prior")).otherwise(F.col("least")))
+    rows = rows.filter("prior IS NOT NULL OR more IS NOT NULL OR part > 0").withColumn("lead", F.when(F.col("least.doc") == F.col("doc"), F.col("prior")).otherwise(F.col("least")))
     fits = (F.col("lead.doc") != F.col("doc")) & _fits(F.col("n"), F.col("pos"), F.col("lead.n"), F.col("lead.pos"))
-    crowd = F.expr("prior2 IS NOT NULL OR more2 IS NOT NULL OR (prior IS NOT NULL AND more IS NOT NULL)")
+    crowd = F.expr("part > 0 OR prior2 IS NOT NULL OR more2 IS NOT NULL OR (prior IS NOT NULL AND more IS NOT NULL)")
     beside = _fits(F.col("n"), F.col("pos"), F.col("prior.n"), F.col("prior.pos")) & (F.col("prior.doc") != F.col("doc"))
-    return rows.select("token", "n", "pos", "doc", F.when(fits, F.col("lead.doc")).alias("lead"), F.when(beside, F.col("prior.doc")).alias("prior"), crowd.alias("crowd"))
+    head = (F.col("part") > 0) & (F.col("least.doc") == F.col("doc"))
+    return rows.select("token", "part", "n", "pos", "doc", F.when(fits, F.col("lead.doc")).alias("lead"), F.when(beside, F.col("prior.doc")).alias("prior"), crowd.alias("crowd"), head.alias("head"))
+
+
+def _heads(index: DataFrame) -> DataFrame:
+    """``doc, other``: the heads of a token's parts, each with the one before it."""
+    w = Window.partitionBy("token").orderBy("n", "doc")
+    rows = index.filter("head").withColumn("prior", F.lag(F.struct("doc", "n", "pos")).over(w))
+    fits = _fits(F.col("n"), F.col("pos"), F.col("prior.n"), F.col("prior.pos")) & (F.col("prior.doc") != F.col("doc"))
+    return rows.filter(fits).select("doc", F.col("prior.doc").alias("other"))
 
 
 def _across(labelled: DataFrame, turn: int) -> DataFrame:
     """Pairs of a token's rows that stand side by side in a random order of their size band and belong to different components: no more than there are rows."""
-    w = Window.partitionBy("token", F.floor(F.log(F.col("n")) / math.log(DEN / NUM))).orderBy(F.xxhash64("doc", F.lit(turn)))
+    w = Window.partitionBy("token", "part", _band(F.col("n"))).orderBy(F.xxhash64("doc", F.lit(turn)))
     rows = labelled.withColumn("prior", F.lag(F.struct("doc", "n", "pos", "component")).over(w))
     fits = _fits(F.col("n"), F.col("pos"), F.col("prior.n"), F.col("prior.pos"))
     return rows.filter(fits & (F.col("prior.component") != F.col("component"))).select(F.least("doc", "prior.doc").alias("a"), F.greatest("doc", "prior.doc").alias("b")).distinct()
 
 
 def bitmap_bits(n: int) -> int:
-    """Bits of the bitmap of a set of n: a power of two from 64 on, eight times the set at least, so that few differences hide behind shared bits."""
-    return max(64, 1 << (8 * n - 1).bit_length())
+    """Bits of the bitmap of a set of n: a power of two from 64 on, twice the set at least. Sets that share 7 in 10 members or fewer are told apart by it, and others are left to the exact test."""
+    return max(64, 1 << (2 * n - 1).bit_length())
 
 
 def bitmap(values: np.ndarray) -> bytes:
@@ -208,46 +226,49 @@ def _members(docs: DataFrame, ids: DataFrame, width: int, whole: bool) -> DataFr
     return docs.mapInArrow(run, f"doc long, size int, {'members' if whole else 'bitmap'} binary")
 
 
-def _within_bound(pairs: DataFrame, bitmaps: DataFrame) -> DataFrame:
-    """The pairs whose bitmaps allow the threshold."""
-    one = bitmaps.select(F.col("doc").alias("a"), F.col("size").alias("n"), F.col("bitmap").alias("x"))
-    two = bitmaps.select(F.col("doc").alias("b"), F.col("size").alias("m"), F.col("bitmap").alias("y"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = [overlap_bound(int.from_bytes(x, "little"), len(x) * 8, n, int.from_bytes(y, "little"), len(y) * 8, m) >= least_overlap(n, m) for n, x, m, y in zip(*(batch.column(k).to_pylist() for k in ("n", "x", "m", "y")), strict=True)]
-            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
-
-    return pairs.join(one, "a").join(two, "b").select("a", "b", "n", "x", "m", "y").mapInArrow(run, "a long, b long")
-
-
-def _confirm(pairs: DataFrame, payload: DataFrame) -> DataFrame:
-    """The pairs (a, b), distinct, whose sets reach the threshold. The sets of all partners of one ``a`` stream past its own; a hot ``a`` is dealt over several tasks."""
+def _starred(pairs: DataFrame, payload: DataFrame, column: str, agree) -> DataFrame:
+    """The pairs (a, b), distinct, that ``agree`` (size and bytes of one, of the other). Partners of one ``a`` stream past what it has itself; a hot ``a`` is dealt over several tasks."""
     stars = pairs.groupBy("a").agg(F.count("*").alias("n")).select("a", F.ceil(F.col("n") / STAR).cast("int").alias("parts"))
-    members = spool(payload.select("doc", "members"))
-    left = stars.select("a", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).join(members, F.col("a") == F.col("doc")).select("a", "part", F.lit(None).cast("long").alias("b"), "members")
+    own = payload.select("doc", "size", F.col(column).alias("data"))
+    left = stars.select("a", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).join(own, F.col("a") == F.col("doc")).select("a", "part", F.lit(None).cast("long").alias("b"), "size", "data")
     right = pairs.join(stars, "a").select("a", F.pmod(F.xxhash64("b"), F.col("parts")).cast("int").alias("part"), "b")
-    right = right.join(members, F.col("b") == F.col("doc")).select("a", "part", "b", "members")
+    right = right.join(own, F.col("b") == F.col("doc")).select("a", "part", "b", "size", "data")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, own = None, []
-        for batch in chunks(batches, "members"):
+        key, its = None, []
+        for batch in chunks(batches, "data"):
             out_a, out_b = [], []
-            for a, part, b, raw in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+            for a, part, b, n, raw in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
                 if b is None:  # several texts under one id: any of them
-                    own = [*(own if key == (a, part) else ()), np.frombuffer(raw, np.uint64)]
+                    its = [*(its if key == (a, part) else ()), (n, raw)]
                     key = (a, part)
-                elif key == (a, part):
-                    other = np.frombuffer(raw, np.uint64)
-                    if any(shared(x, other) >= least_overlap(len(x), len(other)) for x in own):
-                        out_a.append(a)
-                        out_b.append(b)
+                elif key == (a, part) and any(agree(m, x, n, raw) for m, x in its):
+                    out_a.append(a)
+                    out_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
 
     rows = left.unionByName(right).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
     return rows.mapInArrow(run, "a long, b long")
 
 
+def _within_bound(pairs: DataFrame, bitmaps: DataFrame) -> DataFrame:
+    """The pairs whose bitmaps allow the threshold."""
+
+    def agree(n: int, x: bytes, m: int, y: bytes) -> bool:
+        return overlap_bound(int.from_bytes(x, "little"), len(x) * 8, n, int.from_bytes(y, "little"), len(y) * 8, m) >= least_overlap(n, m)
+
+    return _starred(pairs, bitmaps, "bitmap", agree)
+
+
+def _confirm(pairs: DataFrame, payload: DataFrame) -> DataFrame:
+    """The pairs whose sets reach the threshold."""
+
+    def agree(n: int, x: bytes, m: int, y: bytes) -> bool:
+        return shared(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) >= least_overlap(n, m)
+
+    return _starred(pairs, spool(payload), "members", agree)
+
+
 def shared(x: np.ndarray, y: np.ndarray) -> int:
     """The size of the intersection of two sorted arrays."""
     if len(x) > len(y):
@@ -260,20 +281,20 @@ def shared(x: np.ndarray, y: np.ndarray) -> int:
 
 
 def _tiles(rows: DataFrame) -> DataFrame:
-    """Pairs of one token, near in size, in different components, that the bitmaps and the places in the prefixes allow. Rows stream in order of size; those too small for the current one are forgotten."""
+    """Pairs of one token, near in size, in different components, that the bitmaps and the places in the prefixes allow. A token's rows lie in ``blocks`` blocks; a tile has one or two of them. Rows stream in order of size; those too small for the current one are forgotten."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        token, tile, kept = None, {}, 0
-        for batch in batches:
+        tile, groups, kept = None, {}, 0
+        for batch in chunks(batches, "bitmap"):
             out_a, out_b = [], []
-            for t, n, pos, doc, component, raw in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
-                if t != token:
-                    token, tile, kept = t, {}, 0
+            for t, low, high, side, n, pos, doc, component, raw in zip(*(batch.column(i).to_pylist() for i in range(9)), strict=True):
+                if (t, low, high) != tile:
+                    tile, groups, kept = (t, low, high), {}, 0
                 least = (NUM * n + DEN - 1) // DEN
                 x, x_bits = int.from_bytes(raw, "little"), len(raw) * 8
-                # rows of one component are joined already: only those of the others are looked at
-                for its, rows_ in tile.items():
-                    if its == component:
+                # rows of one component are joined already, and those of one block meet in its own tile
+                for (its, block_), rows_ in groups.items():
+                    if its == component or (low != high and block_ == side):
                         continue
                     for m, at, other, y, y_bits in rows_[bisect_left(rows_, (least,)) :]:
                         need = least_overlap(n, m)
@@ -281,21 +302,22 @@ def _tiles(rows: DataFrame) -> DataFrame:
                         if min(n - pos, m - at) >= need and overlap_bound(x, x_bits, n, y, y_bits, m) >= need and other != doc:
                             out_a.append(min(doc, other))
                             out_b.append(max(doc, other))
-                tile.setdefault(component, []).append((n, pos, doc, x, x_bits))
+                groups.setdefault((component, side), []).append((n, pos, doc, x, x_bits))
                 kept += 1
                 if kept % 4096 == 0:  # what is too small by now is forgotten
-                    tile = {c: rest for c, r in tile.items() if (rest := r[bisect_left(r, (least,)) :])}
+                    groups = {c: rest for c, r in groups.items() if (rest := r[bisect_left(r, (least,)) :])}
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
 
-    ordered = rows.select("token", "n", "pos", "doc", "component", "bitmap").repartition("token").sortWithinPartitions("token", "n", "doc")
-    return ordered.mapInArrow(run, "a long, b long")
+    own = rows.withColumn("side", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    placed = own.select("token", F.least("side", "other").alias("low"), F.greatest("side", "other").alias("high"), "side", "n", "pos", "doc", "component", "bitmap")
+    return placed.repartition("token", "low", "high").sortWithinPartitions("token", "low", "high", "n", "doc").mapInArrow(run, "a long, b long")
 
 
 def _ends(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.explode(F.array("a", "b")).alias("doc"))
 
 
-def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = WIDTH) -> DataFrame:
+def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: int = WIDTH, block: int = BLOCK) -> DataFrame:
     """One row for each document: ``doc_id, n_shingles, component_id`` (the least id that links reach)."""
     context = docs.sparkSession.sparkContext
     own = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
@@ -306,7 +328,7 @@ def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: i
     classes = cut(base.filter("n > 0 AND doc_id IS NOT NULL").groupBy("c", "d", "n").agg(F.min("doc_id").alias("rep")))
     reps = context.broadcast(bits.build(classes.select(F.xxhash64("rep").alias("key")), "key", classes.count()).data)
     index = spool(_paired(_entries(keyed, width, counters, reps)))
-    ahead = index.select("doc", F.explode(F.array("lead", "prior")).alias("other")).filter("other IS NOT NULL")
+    ahead = index.select("doc", F.explode(F.array("lead", "prior")).alias("other")).filter("other IS NOT NULL").unionByName(_heads(index))
     first = cut(ahead.select(F.least("doc", "other").alias("a"), F.greatest("doc", "other").alias("b")).distinct())
     crowd = index.filter("crowd")
     bitmaps = spool(_members(keyed, _ends(first).union(crowd.select("doc")).distinct(), width, False))
@@ -315,7 +337,7 @@ def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: i
     tried = close
     for turn in range(ROUNDS):
         label = components(links)
-        labelled = cut(crowd.join(label, F.col("doc") == F.col("node"), "left").select("token", "n", "pos", "doc", F.coalesce("component_id", "doc").alias("component")))
+        labelled = cut(crowd.join(label, F.col("doc") == F.col("node"), "left").select("token", "part", "n", "pos", "doc", F.coalesce("component_id", "doc").alias("component")))
         if turn == ROUNDS - 1:
             break
         beside = cut(_within_bound(_across(labelled, turn).join(tried, ["a", "b"], "left_anti"), bitmaps))
@@ -325,8 +347,8 @@ def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: i
         tried, links = tried.unionByName(beside), links.unionByName(found)
         if found.isEmpty():
             break
-    mixed = labelled.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high")).filter("low < high").select("token")
-    open_ = labelled.join(mixed, "token", "left_semi").join(bitmaps.select("doc", "bitmap"), "doc")
+    mixed = labelled.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("rows")).filter("low < high").select("token", F.ceil(F.col("rows") / block).cast("int").alias("blocks"))
+    open_ = labelled.join(mixed, "token").join(bitmaps.select("doc", "bitmap"), "doc")
     rest = cut(_tiles(open_).distinct().join(tried, ["a", "b"], "left_anti"))
     if not rest.isEmpty():
         links = links.unionByName(cut(_confirm(rest, _members(keyed, _ends(rest).distinct(), width, True))))

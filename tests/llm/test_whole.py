@@ -5,7 +5,7 @@ import string
 
 from pyspark.sql import functions as F
 
-from ngramspark.llm import jaccard, pii, quality, secret_scan, substrings
+from ngramspark.llm import components, jaccard, pii, quality, secret_scan, substrings
 from ngramspark.llm.frames import table
 
 PASSAGE = " ".join(f"shared{i}" for i in range(60))
@@ -81,3 +81,30 @@ def test_keep_goes_by_the_ledger(spark, sf_dir):
         assert "&" in kept._jdf.queryExecution().optimizedPlan().toString() and kept.columns == docs.columns
         want = quality.apply_policy(quality.ledger(docs), policy).filter("kept")
         assert sorted(r[0] for r in kept.select("doc_id").collect()) == sorted(r[0] for r in want.select("doc_id").collect())
+
+
+def test_crowds_are_split_and_whole(spark, monkeypatch):
+    """Groups cut into parts and blocks give the components of whole ones."""
+    rng = random.Random(9)
+    rows = []
+    for g in range(3):  # near copies, and texts that share their rare words without being near
+        words = [f"g{g}w{i}" for i in range(120)]
+        for k in range(40):
+            own = list(words)
+            for j in rng.sample(range(120), rng.randrange(0, 4) if k % 2 else 30):
+                own[j] = f"x{g}_{k}_{j}"
+            rows.append((g * 100 + k, " ".join(own)))
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = {tuple(r) for r in jaccard.groups(df).collect()}
+    assert 3 < len({c for *_, c in want}) < len(rows)
+    monkeypatch.setattr(jaccard, "PART", 2)
+    assert {tuple(r) for r in jaccard.groups(df, block=4).collect()} == want
+    monkeypatch.setattr(jaccard, "STAR", 3)
+    assert {tuple(r) for r in jaccard.groups(df, block=1).collect()} == want
+
+
+def test_long_chains_and_hot_roots(spark):
+    """Components of a chain, of a star with many ends, and of nulls."""
+    links = [(i, i + 1) for i in range(300)] + [(1000, 1000 + i) for i in range(1, 500)] + [(2000, 1400), (None, 5), (6, None)]
+    got = {r["node"]: r["component_id"] for r in components.components(spark.createDataFrame(links, "a long, b long").repartition(7)).collect()}
+    assert got == {i: 0 for i in range(1, 301)} | {1000 + i: 1000 for i in range(1, 500)} | {2000: 1000}
