@@ -184,15 +184,26 @@ def _heads(index: DataFrame) -> DataFrame:
 
 def _across(labelled: DataFrame, turn: int) -> DataFrame:
     """Pairs of a token's rows that stand side by side in a random order of their size band and belong to different components: no more than there are rows."""
-    w = Window.partitionBy("token", "part", _band(F.col("n"))).orderBy(F.xxhash64("doc", F.lit(turn)))
+    w = Window.partitionBy("token", "part", _band(F.col("n"))).orderBy(F.xxhash64("doc", "token", F.lit(turn)))
     rows = labelled.withColumn("prior", F.lag(F.struct("doc", "n", "pos", "component")).over(w))
     fits = _fits(F.col("n"), F.col("pos"), F.col("prior.n"), F.col("prior.pos"))
     return rows.filter(fits & (F.col("prior.component") != F.col("component"))).select(F.least("doc", "prior.doc").alias("a"), F.greatest("doc", "prior.doc").alias("b")).distinct()
 
 
+def _mixed(labelled: DataFrame, block: int) -> DataFrame:
+    """The rows whose token may have a partner of another component in their size band or one beside it, with the number of blocks that its rows are cut into. ``reach``: the largest partner that a row's place leaves possible."""
+    own = labelled.withColumn("band", _band(F.col("n"))).withColumn("reach", F.floor((NUM + DEN) * (F.col("n") - F.col("pos")) / NUM) - F.col("n"))
+    by_band = own.groupBy("token", "band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.min("n").alias("least"), F.max("reach").alias("most"), F.count("*").alias("rows"))
+    near = by_band.select("token", F.explode(F.array(F.col("band") - 1, "band", F.col("band") + 1)).alias("band"), F.struct("low", "high", "least", "most").alias("x"), "rows")
+    mixed = near.groupBy("token", "band").agg(F.min("x.low").alias("low"), F.max("x.high").alias("high"), F.sum("rows").alias("rows"), F.collect_list("x").alias("beside")).filter("low < high")
+    blocks = mixed.withColumn("blocks", F.max(F.ceil(F.col("rows") / block).cast("int")).over(Window.partitionBy("token"))).select("token", "band", "blocks", "beside")
+    fits = F.exists("beside", lambda x: ((x["low"] != F.col("component")) | (x["high"] != F.col("component"))) & (x["least"] <= F.col("reach")) & (F.col("n") <= x["most"]))
+    return own.join(blocks, ["token", "band"]).filter(fits).drop("beside", "reach")
+
+
 def bitmap_bits(n: int) -> int:
-    """Bits of the bitmap of a set of n: a power of two from 64 on, twice the set at least. Sets that share 7 in 10 members or fewer are told apart by it, and others are left to the exact test."""
-    return max(64, 1 << (2 * n - 1).bit_length())
+    """Bits of the bitmap of a set of n: a power of two from 64 on, four times the set at least. Most pairs under a similarity of 0.75 are told apart by it; others are left to the exact test."""
+    return max(64, 1 << (4 * n - 1).bit_length())
 
 
 def bitmap(values: np.ndarray) -> bytes:
@@ -347,8 +358,7 @@ def groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", width: i
         tried, links = tried.unionByName(beside), links.unionByName(found)
         if found.isEmpty():
             break
-    mixed = labelled.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("rows")).filter("low < high").select("token", F.ceil(F.col("rows") / block).cast("int").alias("blocks"))
-    open_ = labelled.join(mixed, "token").join(bitmaps.select("doc", "bitmap"), "doc")
+    open_ = _mixed(labelled, block).join(bitmaps.select("doc", "bitmap"), "doc")
     rest = cut(_tiles(open_).distinct().join(tried, ["a", "b"], "left_anti"))
     if not rest.isEmpty():
         links = links.unionByName(cut(_confirm(rest, _members(keyed, _ends(rest).distinct(), width, True))))
