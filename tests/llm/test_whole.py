@@ -106,5 +106,7 @@ def test_crowds_are_split_and_whole(spark, monkeypatch):
 def test_long_chains_and_hot_roots(spark):
     """Components of a chain, of a star with many ends, and of nulls."""
     links = [(i, i + 1) for i in range(300)] + [(1000, 1000 + i) for i in range(1, 500)] + [(2000, 1400), (None, 5), (6, None)]
-    got = {r["node"]: r["component_id"] for r in components.components(spark.createDataFrame(links, "a long, b long").repartition(7)).collect()}
-    assert got == {i: 0 for i in range(1, 301)} | {1000 + i: 1000 for i in range(1, 500)} | {2000: 1000}
+    df = spark.createDataFrame(links, "a long, b long").repartition(7)
+    for most in (1 << 18, 700, 0):
+        got = {r["node"]: r["component_id"] for r in components.components(df, most=most).collect()}
+        assert got == {i: 0 for i in range(1, 301)} | {1000 + i: 1000 for i in range(1, 500)} | {2000: 1000}
