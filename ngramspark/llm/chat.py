@@ -1,7 +1,8 @@
 """Chat formatting in budgeted windows.
 
 A conversation becomes windows of at most ``BUDGET`` tokens that begin and end at
-turns. Running token totals choose the spans: after the leading system turn, which
+turns; a turn's tokens are those of all that is written for it, marks and role
+included. Running token totals choose the spans: after the leading system turn, which
 every window repeats, come as many of the latest earlier turns as fit ``HISTORY``
 tokens, then new turns up to the budget. Only new assistant turns lie under the loss
 mask, so each is a target once. A turn that is larger than the budget keeps a window
@@ -14,7 +15,8 @@ one more, so reading back is exact.
 Conversations stream through sorted partitions: a task holds one window and one
 history, however long a conversation is. Ties in ``turn`` are ordered by role and
 text; null turns come first; a null role or text is empty; a null conversation id is
-a conversation; an empty table gives no windows; other columns are ignored.
+a conversation; repeated rows are turns of their own; an empty table gives no
+windows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -55,6 +57,11 @@ def _role(line: str) -> str:
     return re.sub(r"\\(.)", lambda m: "\n" if m[1] == "n" else m[1], line)
 
 
+def written(role: str, text: str) -> tuple[str, str, str]:
+    """A turn as it is written: what stands before its text, the text, what stands behind."""
+    return f"<s>{escape(_one_line(role))}\n", escape(text), "</s>"
+
+
 def parse(window: str) -> list[tuple[str, str]]:
     """The turns of a formatted window."""
     out = []
@@ -111,11 +118,10 @@ class _Writer:
     def close(self) -> tuple:
         parts, loss, at = [], [], 0
         for i, (role, text, _) in enumerate(self.turns):
-            body = escape(text)
-            head = f"<s>{escape(_one_line(role))}\n"
+            head, body, tail = written(role, text)
             if i >= self.repeated and role == TARGET:
                 loss.append({"start": at + len(head), "stop": at + len(head) + len(body)})
-            part = f"{head}{body}</s>"
+            part = head + body + tail
             parts.append(part)
             at += len(part)
         out = (self.conv_id, self.number, self.repeated, len(self.turns), self.total, "".join(parts), loss)
@@ -138,8 +144,9 @@ def windows(conversations: DataFrame, budget: int = BUDGET, history: int = HISTO
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         writer, rows, size = None, [], 0
         for b in chunks(batches, "text"):
-            _, offsets = codec(path).encode(b.column("text"))
-            for conv, role, text, n in zip(*(b.column(k).to_pylist() for k in ("conv_id", "role", "text")), (offsets[1:] - offsets[:-1]).tolist(), strict=True):
+            said = [b.column(k).to_pylist() for k in ("conv_id", "role", "text")]
+            _, offsets = codec(path).encode(pa.array(["".join(written(role, text)) for role, text in zip(*said[1:], strict=True)], pa.string()))
+            for conv, role, text, n in zip(*said, (offsets[1:] - offsets[:-1]).tolist(), strict=True):
                 if writer is None or writer.conv_id != conv:
                     if writer is not None:
                         rows.append(writer.close())

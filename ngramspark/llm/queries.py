@@ -19,6 +19,16 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return book.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base_failed.alias("base_failed"), (book["kept"] & ~base_failed).alias("kept"), "fail_bits")
 
 
+def quality_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each rule of each policy removes, alone and with the others, from the ledger's bits."""
+    book = quality.ledger(table(spark, sf_dir, "documents"))
+    out = None
+    for policy in quality.POLICIES:
+        rows = quality.ablation(book, policy)
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
 def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Spans of personal data in every document."""
     return pii.report(table(spark, sf_dir, "documents"))
@@ -69,7 +79,7 @@ def op10_bloom_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
-OP1_SQL = rf"""
+_LEDGER = rf"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
 windows AS (
   SELECT doc_id, unnest(range(1, len(w) - 1)) AS i, w FROM d WHERE len(w) >= 3),
@@ -86,9 +96,18 @@ m AS (
     length(regexp_replace(text, '[^!]', '', 'g'))::BIGINT AS n_bangs
   FROM d LEFT JOIN repeats r USING (doc_id) LEFT JOIN line_counts USING (doc_id)),
 b AS (SELECT *, ({' + '.join(f'CASE WHEN {r.failed} THEN {1 << i} ELSE 0 END' for i, r in enumerate(quality.RULES))})::BIGINT AS fail_bits FROM m)
+"""
+
+OP1_SQL = f"""{_LEDGER}
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (fail_bits & 3) <> 0 AS base_failed, fail_bits = 0 AS kept, fail_bits FROM b
 """
 
+ABLATION_SQL = _LEDGER + " UNION ALL ".join(
+    f"SELECT '{policy}' AS policy, '{rule}' AS rule, count(*) FILTER (fail_bits & {quality.mask((rule,))} <> 0) AS n_fails, count(*) FILTER (fail_bits & {quality.mask(rules)} = {quality.mask((rule,))}) AS n_only, count(*) FILTER (fail_bits & {quality.mask(rules) & ~quality.mask((rule,))} <> 0) AS n_without FROM b"
+    for policy, rules in quality.POLICIES.items()
+    for rule in rules
+)
+
 OP3_SQL = """
 WITH RECURSIVE v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings),
 u AS (SELECT vec_id, e FROM v WHERE list_dot_product(e, e) > 0),
@@ -133,8 +152,8 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op3_lattice_neighbours, op4_ngram_jaccard, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup, op10_bloom_lm, pipeline)}
+    return {f.__name__: f for f in (op1_quality_rules, op2_pii, op3_lattice_neighbours, op4_ngram_jaccard, op5_bpe, op6_chat, op7_packing, op8_secret_scan, op9_substring_dedup, op10_bloom_lm, quality_ablation, pipeline)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_quality_rules": OP1_SQL, "op3_lattice_neighbours": OP3_SQL, "op4_ngram_jaccard": OP4_SQL, "op9_substring_dedup": OP9_SQL}
+    return {"op1_quality_rules": OP1_SQL, "quality_ablation": ABLATION_SQL, "op3_lattice_neighbours": OP3_SQL, "op4_ngram_jaccard": OP4_SQL, "op9_substring_dedup": OP9_SQL}
