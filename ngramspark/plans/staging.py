@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -9,12 +10,18 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the session names for checkpoints; one of its own only where none is set."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="stage-")).rstrip("/")
+    """The folder that the session names for checkpoints. Only a session on one machine may go without: it gets a temporary one."""
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not folder:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        folder = tempfile.mkdtemp(prefix="stage-")
+        spark.sparkContext.setCheckpointDir(folder)
+    return folder.rstrip("/")
 
 
 def keep(df: DataFrame, mode: str = "files") -> DataFrame:
-    """Ends a plan's lineage. ``files``: Parquet in the shared folder; ``checkpoint``: a reliable checkpoint; ``none``: nothing is kept."""
+    """Ends a plan's lineage. ``files``: Parquet in the shared folder, deleted when the driver ends; ``checkpoint``: a reliable checkpoint; ``none``: nothing is kept."""
     spark = df.sparkSession
     if mode == "none":
         return df
@@ -23,5 +30,7 @@ def keep(df: DataFrame, mode: str = "files") -> DataFrame:
             spark.sparkContext.setCheckpointDir(shared_folder(spark))
         return df.checkpoint(eager=True)
     path = f"{shared_folder(spark)}/{uuid.uuid4().hex}"
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
