@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..schemas import BEGIN, keys
+from ..schemas import BEGIN, keys, marker
 from .counting import single_marker
 
 
@@ -24,7 +24,7 @@ def adjusted_counts(top: DataFrame, order: int, method: str = "cascade", bos: st
         elif method == "distinct":
             rows = top.groupBy(*by, *keys(n)).agg(F.count_distinct(f"r{n + 1}").alias("k"), F.sum("c").alias("c"))
         elif method == "scan":
-            w = Window.partitionBy(*by, "r1").orderBy(*keys(order))
+            w = Window.partitionBy(*by, *keys(min(n, 2))).orderBy(*keys(order))
             above = [F.lag(k).over(w).alias(f"above_{k}") for k in keys(n + 1)]
             new = ~F.lit(True)
             for k in keys(n + 1):
@@ -32,5 +32,5 @@ def adjusted_counts(top: DataFrame, order: int, method: str = "cascade", bos: st
             rows = top.select(*by, *keys(order), "c", *above).groupBy(*by, *keys(n)).agg(F.count_if(new).alias("k"), F.sum("c").alias("c"))
         else:
             raise ValueError(f"unknown method: {method}")
-        out[n] = rows.select(*by, *keys(n), F.when(F.col(f"r{n}") == BEGIN, F.col("c")).otherwise(F.col("k")).alias("a"), "c")
+        out[n] = rows.select(*by, *keys(n), F.when(F.col(f"r{n}") == marker(top, BEGIN), F.col("c")).otherwise(F.col("k")).alias("a"), "c")
     return {n: single_marker(out[n], n, bos) for n in range(1, order + 1)}

@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..schemas import BEGIN, keys
+from ..schemas import BEGIN, keys, marker
 
 
 def _factors(df: DataFrame, orders: Mapping[int, DataFrame], n: int, first: int, name: str) -> DataFrame:
@@ -45,6 +45,6 @@ def begin_factor(orders: Mapping[int, DataFrame]) -> float:
     """By what the collapsed total of a sentence must be multiplied: the backoffs of the markers in front, which its first words divide by."""
     out = 1.0
     for n in range(1, max(orders)):
-        row = orders[n].where(reduce(lambda x, y: x & y, (F.col(k) == BEGIN for k in keys(n)))).select("b").first()
+        row = orders[n].where(reduce(lambda x, y: x & y, (F.col(k) == marker(orders[n], BEGIN) for k in keys(n)))).select("b").first()
         out *= row["b"] if row and row["b"] is not None else 1.0
     return out

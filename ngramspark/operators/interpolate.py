@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..schemas import UNKNOWN, context, keys, suffix
+from ..schemas import UNKNOWN, context, keys, marker, suffix
 
 
 @dataclass(frozen=True)
@@ -23,7 +23,7 @@ def unigrams(pseudo: DataFrame, end: Uniform, unk: str = "interpolate", threshol
     share = end.b_empty / end.vocabulary
     gather = not interpolate or unk == "always" or (unk == "concentrate" and share < threshold)
     known = pseudo.select("r1", (F.col("u") + F.lit(0.0 if gather else share)).alias("p"))
-    return known.unionByName(pseudo.sparkSession.createDataFrame([(UNKNOWN, end.b_empty if gather else share)], "r1 string, p double"))
+    return known.unionByName(pseudo.sparkSession.createDataFrame([(marker(pseudo, UNKNOWN), end.b_empty if gather else share)], f"r1 {pseudo.schema['r1'].dataType.simpleString()}, p double"))
 
 
 def step(pseudo: DataFrame, lower: DataFrame, n: int, interpolate: bool = True) -> DataFrame:

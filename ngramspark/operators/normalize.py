@@ -11,7 +11,7 @@ from .discounts import discount
 Discounts = tuple[float, float, float]
 
 
-def _sums():
+def sums():
     a = F.col("a")
     return [F.sum("a").alias("s"), F.count_if(a == 1).alias("m1"), F.count_if(a == 2).alias("m2"), F.count_if(a >= 3).alias("m3")]
 
@@ -23,7 +23,7 @@ def backoff(d: Discounts):
 
 def context_stats(adjusted: DataFrame, n: int, d: Discounts) -> DataFrame:
     """``r2 .. rn, s, m1, m2, m3, b`` of every context; partial sums alone are exchanged. For n = 1: one row for the empty context."""
-    rows = adjusted.groupBy(*context(n)).agg(*_sums()) if n > 1 else adjusted.agg(*_sums())
+    rows = adjusted.groupBy(*context(n)).agg(*sums()) if n > 1 else adjusted.agg(*sums())
     return rows.withColumn("b", backoff(d))
 
 

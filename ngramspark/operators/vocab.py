@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..schemas import END
+from ..schemas import END, NUMBERED, UNKNOWN
 
 
 def build(sents: DataFrame) -> DataFrame:
@@ -13,9 +13,38 @@ def build(sents: DataFrame) -> DataFrame:
     return sents.select(F.explode(F.concat("tokens", F.array(F.lit(END)))).alias("word")).groupBy("word").agg(F.count("*").alias("freq"))
 
 
-def encode(sents: DataFrame) -> DataFrame:
-    """Tokens as 64-bit hashes, without a lookup."""
-    return sents.withColumn("tokens", F.transform("tokens", lambda t: F.xxhash64(t)))
+def words(sents: DataFrame, encoding: str) -> DataFrame:
+    """``id, word``: the numbers of all tokens. ``hash64``: 64-bit hashes; ``dense32``: 0, 1, .. by falling frequency."""
+    if encoding == "hash64":
+        return sents.select(F.explode("tokens").alias("word")).distinct().select(F.xxhash64("word").alias("id"), "word")
+    if encoding == "dense32":
+        counted = sents.select(F.explode("tokens").alias("word")).groupBy("word").agg(F.count("*").alias("freq"))
+        return dense_ids(counted).select("id", "word")
+    raise ValueError(f"unknown encoding: {encoding}")
+
+
+def encode(sents: DataFrame, encoding: str = "hash64", ids: DataFrame | None = None) -> DataFrame:
+    """Tokens as numbers. Hashes need no lookup. Dense numbers come by a join of all tokens with ``ids``, before which equal words of a sentence are one; words that it lacks become the unknown one."""
+    if encoding == "text":
+        return sents
+    if encoding == "hash64":
+        return sents.withColumn("tokens", F.transform("tokens", lambda t: F.xxhash64(t)))
+    rest = [c for c in sents.columns if c != "tokens"]
+    known = sents.select(*rest, "tokens", F.explode_outer(F.array_distinct("tokens")).alias("word")).join(ids, "word", "left")
+    told = known.groupBy(*rest, "tokens").agg(F.map_from_entries(F.collect_list(F.when(F.col("id").isNotNull(), F.struct("word", "id")))).alias("ids"))
+    unknown = F.lit(NUMBERED[UNKNOWN])
+    return told.select(*rest, F.transform("tokens", lambda t: F.coalesce(F.try_element_at("ids", t), unknown)).alias("tokens"))
+
+
+def decode(rows: DataFrame, columns: list[str], ids: DataFrame) -> DataFrame:
+    """The rows with text in place of numbers, markers included: a join for each column."""
+    kind = rows.schema[columns[0]].dataType
+    marks = rows.sparkSession.createDataFrame([(v, k) for k, v in NUMBERED.items()], "id long, word string").select(F.col("id").cast(kind).alias("id"), "word")
+    names = ids.select(F.col("id").cast(kind).alias("id"), "word").unionByName(marks)
+    out = rows
+    for c in columns:
+        out = out.withColumnRenamed(c, "id").join(names, "id").withColumnRenamed("word", c).drop("id")
+    return out.select(*rows.columns)
 
 
 def dense_ids(vocab: DataFrame) -> DataFrame:

@@ -20,8 +20,8 @@ def shared_folder(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
-def keep(df: DataFrame, mode: str = "files") -> DataFrame:
-    """Ends a plan's lineage. ``files``: Parquet in the shared folder, deleted when the driver ends; ``checkpoint``: a reliable checkpoint; ``none``: nothing is kept."""
+def keep(df: DataFrame, mode: str = "files", part: str | None = None) -> DataFrame:
+    """Ends a plan's lineage. ``files``: Parquet in the shared folder, deleted when the driver ends, in folders by the column ``part``; ``checkpoint``: a reliable checkpoint; ``none``: nothing is kept."""
     spark = df.sparkSession
     if mode == "none":
         return df
@@ -32,5 +32,5 @@ def keep(df: DataFrame, mode: str = "files") -> DataFrame:
     path = f"{shared_folder(spark)}/{uuid.uuid4().hex}"
     where = spark._jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    df.write.option("compression", "lz4_raw").parquet(path, partitionBy=part)
+    return spark.read.schema(df.schema).parquet(path).select(*df.columns)

@@ -8,7 +8,19 @@ table dealt by (r1, r2) is already dealt for every grouping and join on more of
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame
+from pyspark.sql import types as T
+
 BEGIN, END, UNKNOWN = "<s>", "</s>", "<unk>"
+#: What stands for the markers where words are numbers; ids count from 0, and a 64-bit hash is none of these.
+NUMBERED = {BEGIN: -1, END: -2, UNKNOWN: -3}
+
+
+def marker(df: DataFrame, name: str, column: str = "r1"):
+    """A marker as the frame's words are written: text or number."""
+    kind = df.schema[column].dataType
+    kind = kind.elementType if isinstance(kind, T.ArrayType) else kind
+    return name if isinstance(kind, T.StringType) else NUMBERED[name]
 
 
 def keys(n: int) -> list[str]:
