@@ -9,6 +9,13 @@ from ..schemas import BEGIN, keys, marker
 from .counting import single_marker
 
 
+def shorter(longer: DataFrame, n: int, by: list[str] | None = None) -> DataFrame:
+    """``r1 .. rn, a, c`` from the table of order n + 1, whose rows are distinct."""
+    by = by or []
+    rows = longer.groupBy(*by, *keys(n)).agg(F.count("*").alias("k"), F.sum("c").alias("c"))
+    return rows.select(*by, *keys(n), F.when(F.col(f"r{n}") == marker(longer, BEGIN), F.col("c")).otherwise(F.col("k")).alias("a"), "c")
+
+
 def adjusted_counts(top: DataFrame, order: int, method: str = "cascade", bos: str = "repeat", by: list[str] | None = None) -> dict[int, DataFrame]:
     """Tables ``r1 .. rn, a, c`` for n = 1 .. N from the counts of order N.
 
@@ -20,8 +27,9 @@ def adjusted_counts(top: DataFrame, order: int, method: str = "cascade", bos: st
     out = {order: top.select(*by, *keys(order), F.col("c").alias("a"), "c")}
     for n in range(order - 1, 0, -1):
         if method == "cascade":
-            rows = out[n + 1].groupBy(*by, *keys(n)).agg(F.count("*").alias("k"), F.sum("c").alias("c"))
-        elif method == "distinct":
+            out[n] = shorter(out[n + 1], n, by)
+            continue
+        if method == "distinct":
             rows = top.groupBy(*by, *keys(n)).agg(F.count_distinct(f"r{n + 1}").alias("k"), F.sum("c").alias("c"))
         elif method == "scan":
             w = Window.partitionBy(*by, *keys(min(n, 2))).orderBy(*keys(order))

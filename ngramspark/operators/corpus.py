@@ -77,14 +77,14 @@ def unseen(sents: DataFrame, train: DataFrame) -> DataFrame:
 
 def truecase_fit(sents: DataFrame) -> DataFrame:
     """``lower, form``: the most frequent form of each word behind the first place of a sentence; ties go to the greater form. ``sents`` hold tokens as written."""
-    forms = sents.select(F.explode(F.slice("tokens", 2, 1_000_000)).alias("form")).groupBy("form").count()
+    forms = sents.select(F.explode(F.slice("tokens", F.lit(2), F.size("tokens"))).alias("form")).groupBy("form").count()
     return forms.groupBy(F.lower("form").alias("lower")).agg(F.max_by("form", F.struct("count", "form")).alias("form"))
 
 
 def truecase(sents: DataFrame, forms: DataFrame) -> DataFrame:
     """The first token in its usual form, others as written. A join on the first token alone, which AQE broadcasts if the forms are few."""
     first = F.lower(F.element_at("tokens", 1))
-    return sents.join(forms, first == F.col("lower"), "left").select(*(c for c in sents.columns if c != "tokens"), F.concat(F.array(F.coalesce("form", F.element_at("tokens", 1))), F.slice("tokens", 2, 1_000_000)).alias("tokens"))
+    return sents.join(forms, first == F.col("lower"), "left").select(*(c for c in sents.columns if c != "tokens"), F.concat(F.array(F.coalesce("form", F.element_at("tokens", 1))), F.slice("tokens", F.lit(2), F.size("tokens"))).alias("tokens"))
 
 
 def conversations(turns: DataFrame) -> DataFrame:

@@ -1,56 +1,70 @@
-"""Quantisation: a codebook of equal-mass bins trained in one pass, applied in a second."""
+"""Quantisation: a codebook trained in one pass, applied in a second.
+
+Bins of equal width bound the error of every value, so that the few n-grams that make
+up most of a text keep theirs; bins of equal mass spend most codes on the many that
+are hardly ever asked for. A bin's value is the mean of what lies in it.
+"""
 
 from __future__ import annotations
 
-from collections.abc import Iterator, Mapping
+from collections.abc import Mapping
+from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
-import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..schemas import keys
+from ..schemas import UNKNOWN, keys, marker
 
+KINDS = ("lp", "lb")
 
-def bounds(df: DataFrame, column: str, bits: int) -> np.ndarray:
-    """Upper bounds of 2 ** bits bins of about equal mass, by approximate percentiles; that many numbers go to the driver."""
-    shares = [float(x) for x in np.linspace(0, 1, 2**bits + 1)[1:-1]]
-    got = df.where(F.col(column).isNotNull()).agg(F.percentile_approx(column, shares, 20 * 2**bits).alias("b")).first()["b"]
-    return np.unique(np.array(got or [], np.float64))
 
+def _logs(orders: Mapping[int, DataFrame]) -> DataFrame:
+    rows = (df.select(F.lit(n).alias("n"), F.log10("p").alias("lp"), F.log10("b").alias("lb")) for n, df in orders.items())
+    return reduce(lambda a, b: a.unionByName(b), rows)
 
-def encode(df: DataFrame, column: str, edges: np.ndarray, code: str) -> DataFrame:
-    """The frame with the bin of each value (null: none)."""
-    at = df.columns.index(column)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            values = b.column(at)
-            codes = np.searchsorted(edges, values.fill_null(0.0).to_numpy(zero_copy_only=False), side="left").astype(np.int32)
-            yield b.append_column(code, pa.array(codes, mask=np.asarray(values.is_null())))
+@dataclass(frozen=True)
+class Bins:
+    """Bins of equal width from ``low`` on, or between ``bounds``."""
 
-    from pyspark.sql import types as T
+    low: float = 0.0
+    width: float = 0.0
+    number: int = 1
+    bounds: tuple[float, ...] | None = None
 
-    return df.mapInArrow(run, T.StructType([*df.schema.fields, T.StructField(code, T.IntegerType())]))
+    def code(self, value: Column) -> Column:
+        """The bin of a value (null: none; minus infinity: the first)."""
+        if self.bounds is not None:
+            edges = F.array(*(F.lit(x) for x in self.bounds)).cast("array<double>")
+            return F.when(value.isNotNull(), F.size(F.filter(edges, lambda x: x < value)))
+        at = F.floor((value - F.lit(self.low)) / F.lit(self.width)).cast("int") if self.width else F.lit(0)
+        return F.when(value == float("-inf"), F.lit(0)).when(value.isNotNull(), F.greatest(F.lit(0), F.least(at, F.lit(self.number - 1))))
 
 
-def train(orders: Mapping[int, DataFrame], bits: int) -> dict[int, dict[str, np.ndarray]]:
-    """Bin bounds of log10 p and log10 b for each order."""
-    out = {}
-    for n, df in orders.items():
-        logs = df.select(F.log10("p").alias("lp"), F.log10("b").alias("lb"))
-        out[n] = {"lp": bounds(logs, "lp", bits), "lb": bounds(logs, "lb", bits)}
-    return out
+def train(orders: Mapping[int, DataFrame], bits: int, method: str = "width") -> dict[int, dict[str, Bins]]:
+    """The bins of log10 p and log10 b of each order, of equal ``width`` or equal ``mass`` (approximate percentiles). One pass over all orders; at most 2 ** bits numbers of each kind reach the driver."""
+    logs = _logs(orders)
+    if method == "width":
+        # a backoff of zero has no logarithm; it shares the first bin
+        finite = {k: F.when(F.col(k) > float("-inf"), F.col(k)) for k in KINDS}
+        rows = logs.groupBy("n").agg(*(f(finite[k]).alias(f"{k}_{name}") for k in KINDS for name, f in (("low", F.min), ("high", F.max)))).collect()
+        return {r["n"]: {k: Bins(r[f"{k}_low"], (r[f"{k}_high"] - r[f"{k}_low"]) / 2**bits, 2**bits) if r[f"{k}_low"] is not None else Bins() for k in KINDS} for r in rows}
+    shares = [float(x) for x in np.linspace(0, 1, 2**bits + 1)[1:-1]]
+    rows = logs.groupBy("n").agg(*(F.percentile_approx(k, shares, 20 * 2**bits).alias(k) for k in KINDS)).collect()
+    return {r["n"]: {k: Bins(bounds=tuple(sorted(set(r[k] or ())))) for k in KINDS} for r in rows}
 
 
-def apply(orders: Mapping[int, DataFrame], edges: Mapping[int, Mapping[str, np.ndarray]]) -> tuple[dict[int, DataFrame], DataFrame]:
-    """Tables ``r1 .. rn, p_code, b_code``, and the codebook ``n, kind, code, centre, n_values``: a bin's value is its mean."""
+def apply(orders: Mapping[int, DataFrame], edges: Mapping[int, Mapping[str, Bins]]) -> tuple[dict[int, DataFrame], DataFrame]:
+    """Tables ``r1 .. rn, p_code, b_code``, and the codebook ``n, kind, code, centre, n_values``. The unknown word's probability is one value for many words, so that the book has it by itself, as code -1."""
     coded, book = {}, None
     for n, df in orders.items():
+        alone = F.col("r1") == marker(df, UNKNOWN) if n == 1 else F.lit(False)
         rows = df.select(*keys(n), F.log10("p").alias("lp"), F.log10("b").alias("lb"))
-        rows = encode(encode(rows, "lp", edges[n]["lp"], "p_code"), "lb", edges[n]["lb"], "b_code")
-        for kind, value, code in (("p", "lp", "p_code"), ("b", "lb", "b_code")):
-            part = rows.where(F.col(value).isNotNull()).groupBy(F.col(code).alias("code")).agg(F.avg(value).alias("centre"), F.count("*").alias("n_values")).select(F.lit(n).alias("n"), F.lit(kind).alias("kind"), "code", "centre", "n_values")
+        rows = rows.withColumn("p_code", F.when(alone, F.lit(-1)).otherwise(edges[n]["lp"].code(F.col("lp")))).withColumn("b_code", edges[n]["lb"].code(F.col("lb")))
+        for kind, value in (("p", "lp"), ("b", "lb")):
+            part = rows.where(F.col(value).isNotNull()).groupBy(F.col(f"{kind}_code").alias("code")).agg(F.avg(F.when(F.col(value) > float("-inf"), F.col(value))).alias("centre"), F.count("*").alias("n_values")).select(F.lit(n).alias("n"), F.lit(kind).alias("kind"), "code", "centre", "n_values")
             book = part if book is None else book.unionByName(part)
         coded[n] = rows.drop("lp", "lb")
     return coded, book

@@ -27,7 +27,9 @@ def staged(sents: DataFrame, order: int = 5) -> NGramModel:
     """Five jobs, each written to the shared folder and read by the next: counts, adjusted counts, context sums, discounted rows, probabilities (stand-in for the inner stages). Same numbers, more copies."""
     spark = sents.sparkSession
     top = keep(counting.count_top(sents, order))
-    adjusted = {n: keep(df) for n, df in adjust.adjusted_counts(top, order).items()}
+    adjusted = {order: top.select(*keys(order), F.col("c").alias("a"), "c")}
+    for n in range(order - 1, 0, -1):
+        adjusted[n] = keep(adjust.shorter(adjusted[n + 1], n))
     coc = spark.createDataFrame(discounts.count_of_counts(adjusted).collect(), "n int, t1 long, t2 long, t3 long, t4 long")
     table = discounts.closed_form(coc)
     d = {r["n"]: (r["d1"], r["d2"], r["d3"]) for r in table.collect()}
@@ -87,7 +89,9 @@ class Deferred:
     def __init__(self, sents: DataFrame, order: int = 3):
         self.order = order
         top = keep(counting.count_top(sents, order))
-        self.adjusted = {n: keep(df) for n, df in adjust.adjusted_counts(top, order).items()}
+        self.adjusted = {order: top.select(*keys(order), F.col("c").alias("a"), "c")}
+        for n in range(order - 1, 0, -1):
+            self.adjusted[n] = keep(adjust.shorter(self.adjusted[n + 1], n))
         coc = sents.sparkSession.createDataFrame(discounts.count_of_counts(self.adjusted).collect(), "n int, t1 long, t2 long, t3 long, t4 long")
         self.d = {r["n"]: (r["d1"], r["d2"], r["d3"]) for r in discounts.closed_form(coc).collect()}
         self.stats = {n: keep(normalize.context_stats(self.adjusted[n], n, (0.0, 0.0, 0.0)).drop("b")) for n in range(1, order + 1)}
@@ -158,6 +162,15 @@ def resident(sentences: Iterable[list[str]], order: int, most_tokens: int = 2_00
     return resident_from_counts(c, order)
 
 
+def resident_disk_counts(sents: DataFrame, order: int, most_grams: int = 2_000_000) -> dict[int, dict[tuple[str, ...], tuple[float | None, float | None]]]:
+    """Counting on disk, all else in this process's memory. Stops, as the resident one does, before it takes in more than it may hold."""
+    top = keep(counting.count_top(sents, order))
+    n = top.count()
+    if n > most_grams:
+        raise MemoryError("the counts are too many to be kept in memory")
+    return resident_from_counts({tuple(reversed([r[k] for k in keys(order)])): r["c"] for r in top.toLocalIterator()}, order)
+
+
 def resident_from_counts(c: Mapping[tuple[str, ...], int], order: int) -> dict[int, dict[tuple[str, ...], tuple[float | None, float | None]]]:
     """The same from counts of the top order that were made elsewhere, e.g. by ``counting.count_top`` on disk."""
     raw: dict[int, Counter] = {n: Counter() for n in range(1, order + 1)}

@@ -81,17 +81,28 @@ def exchanges(df: DataFrame) -> dict[str, int]:
     return {k: len(re.findall(p, plan)) for k, p in (("exchange", r"\bExchange (?!SinglePartition)"), ("broadcast", "BroadcastExchange"), ("sort", r"\bSort \["), ("join", r"(?:SortMerge|ShuffledHash|BroadcastHash)Join"), ("aggregate", "(?:Hash|Sort|ObjectHash)Aggregate"))}
 
 
+def _tree(pid: int | None = None) -> list[int]:
+    """A process and all below it: children of any of its threads."""
+    out, todo = [], [pid or os.getpid()]
+    while todo:
+        p = todo.pop()
+        out.append(p)
+        try:
+            for t in os.listdir(f"/proc/{p}/task"):
+                with open(f"/proc/{p}/task/{t}/children") as f:
+                    todo += map(int, f.read().split())
+        except OSError:
+            continue
+    return out
+
+
 def peak_memory() -> dict[str, float]:
-    """MB of this process and its children at their peaks: resident and virtual."""
+    """MB of this process and those below it at their peaks: resident and virtual. Peaks are of a process's whole life, so that methods are compared in processes of their own (``runner``)."""
     out = {"rss_mb": 0.0, "vm_mb": 0.0}
-    todo = [os.getpid()]
-    while todo:
-        pid = todo.pop()
+    for pid in _tree():
         try:
             with open(f"/proc/{pid}/status") as f:
                 said = f.read()
-            with open(f"/proc/{pid}/task/{pid}/children") as f:
-                todo += map(int, f.read().split())
         except OSError:
             continue
         for key, name in (("rss_mb", "VmHWM"), ("vm_mb", "VmPeak")):
@@ -100,17 +111,13 @@ def peak_memory() -> dict[str, float]:
     return out
 
 
-def _cpu(pid: int | None = None) -> float:
-    total, todo = 0.0, [pid or os.getpid()]
-    tick = os.sysconf("SC_CLK_TCK")
-    while todo:
-        p = todo.pop()
+def _cpu() -> float:
+    """CPU seconds of all processes, and of the children that they have waited for."""
+    total, tick = 0.0, os.sysconf("SC_CLK_TCK")
+    for pid in _tree():
         try:
-            with open(f"/proc/{p}/stat") as f:
-                fields = f.read().rpartition(")")[2].split()
-            total += (int(fields[11]) + int(fields[12])) / tick
-            with open(f"/proc/{p}/task/{p}/children") as f:
-                todo += map(int, f.read().split())
+            with open(f"/proc/{pid}/stat") as f:
+                total += sum(map(int, f.read().rpartition(")")[2].split()[11:15])) / tick
         except OSError:
             continue
     return total

@@ -13,8 +13,8 @@ from pyspark.sql import functions as F
 
 from ..operators import adjust, collapse, corpus, counting, discounts, normalize, score, vocab
 from ..schemas import UNKNOWN, context, keys
-from . import baselines, costmodel, measure, sql
-from .estimate import NGramModel, estimate
+from . import baselines, costmodel, measure, passes, sql
+from .estimate import NGramModel, estimate, estimate_groups
 from .staging import keep
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -26,8 +26,8 @@ N = 3
 def query(text: str | None = None):
     def add(f: Query) -> Query:
         QUERIES[f.__name__] = f
-        if text:
-            SQL[f.__name__] = text
+        if text:  # most tables are read several times
+            SQL[f.__name__] = text.replace(" AS (SELECT", " AS MATERIALIZED (SELECT")
         return f
 
     return add
@@ -53,6 +53,11 @@ def trained(spark: SparkSession, sf_dir: str, order: int = N, **options) -> NGra
     return estimate(train(spark, sf_dir), order, **options)
 
 
+def numbered(spark: SparkSession, sf_dir: str, order: int = N, **options) -> NGramModel:
+    """The model over 64-bit hashes, for results that hold no words."""
+    return trained(spark, sf_dir, order, encoding="hash64", **options)
+
+
 def stacked(frames: list[DataFrame]) -> DataFrame:
     out = frames[0]
     for f in frames[1:]:
@@ -214,7 +219,7 @@ _TOP5 = ",\n".join([sql.sentences("lang = 'en'"), sql.windows(5), sql.counts(5)]
 
 @query(f"WITH {_TOP5} SELECT count(*) AS n, sum(c)::BIGINT AS total, max(c) AS most, count(*) FILTER (c = 1) AS once FROM c")
 def ngram_counts_top5_summary(spark, sf_dir):
-    return counting.count_top(english(spark, sf_dir), 5, "suffix").agg(F.count("*").alias("n"), F.sum("c").alias("total"), F.max("c").alias("most"), F.count_if(F.col("c") == 1).alias("once"))
+    return counting.count_top(vocab.encode(english(spark, sf_dir), "hash64"), 5).agg(F.count("*").alias("n"), F.sum("c").alias("total"), F.max("c").alias("most"), F.count_if(F.col("c") == 1).alias("once"))
 
 
 @query("WITH " + ",\n".join([sql.sentences(sql.EN_TRAIN), *(x for n in range(1, 4) for x in (sql.windows(n, f"w{n}"), sql.counts(n, f"c{n}", f"w{n}")))]) + " " + " UNION ALL ".join(f"SELECT {n} AS n, count(*) AS unique_grams, sum(c)::BIGINT AS total FROM c{n}" for n in range(1, 4)))
@@ -232,8 +237,8 @@ def ngram_counts_single_bos(spark, sf_dir):
 @query("WITH " + ",\n".join([_TOP5, sql.adjusted(5)]) + " " + " UNION ALL ".join(f"SELECT {n} AS n, count(*) AS unique_grams FROM adj{n}" for n in range(1, 6)))
 def unique_ngrams_by_order(spark, sf_dir):
     """The table of distinct n-grams of the unpruned order-5 model."""
-    tables = adjust.adjusted_counts(keep(counting.count_top(english(spark, sf_dir), 5, "suffix")), 5)
-    return stacked([df.agg(F.count("*").alias("unique_grams")).select(F.lit(n).alias("n"), "unique_grams") for n, df in tables.items()])
+    own = vocab.encode(english(spark, sf_dir), "hash64")
+    return passes.adjusted(counting.count_top(own, 5), 5).groupBy("n").agg(F.count("*").alias("unique_grams"))
 
 
 @query(f"WITH {_TOP} SELECT {sql.gram(3)} AS gram, c FROM c ORDER BY c DESC, gram LIMIT 50")
@@ -390,14 +395,14 @@ def model_entries(spark, sf_dir):
 @query(f"WITH {sql.model(5, chr(39).join(['lang = ', 'en', '']))} " + " UNION ALL ".join(f"SELECT {n} AS n, count(p) AS entries, count(b) AS contexts, round(sum(log10(p)), 2) AS sum_log10_p FROM m{n}" for n in range(1, 6)))
 def model_entries_order5_summary(spark, sf_dir):
     """The unpruned order-5 model of all English sentences."""
-    m = estimate(english(spark, sf_dir), 5)
+    m = estimate(english(spark, sf_dir), 5, encoding="hash64")
     return stacked([df.agg(F.count("p").alias("entries"), F.count("b").alias("contexts"), F.round(F.sum(F.log10("p")), 2).alias("sum_log10_p")).select(F.lit(n).alias("n"), "entries", "contexts", "sum_log10_p") for n, df in m.orders.items()])
 
 
 @query("SELECT n, true AS within FROM (VALUES (1), (2), (3)) t(n)")
 def model_mass_check(spark, sf_dir):
     """Whether every context's probabilities sum to one, to 1e-9."""
-    return measure.mass_error(trained(spark, sf_dir)).select("n", (F.col("worst") < 1e-9).alias("within"))
+    return measure.mass_error(numbered(spark, sf_dir)).select("n", (F.col("worst") < 1e-9).alias("within"))
 
 
 @query(f"WITH {_MODEL} SELECT 1 AS n, {sql.gram(1)} AS gram, round(b, 6) AS b FROM m1 WHERE p IS NULL UNION ALL SELECT 2, {sql.gram(2)}, round(b, 6) FROM m2 WHERE p IS NULL")
@@ -409,7 +414,7 @@ def model_context_only_rows(spark, sf_dir):
 @query("SELECT n, 0::BIGINT AS missing FROM (VALUES (2), (3)) t(n)")
 def model_closure_violations(spark, sf_dir):
     """N-grams whose suffix isn't in the model: none."""
-    m = trained(spark, sf_dir)
+    m = numbered(spark, sf_dir)
     return stacked([m.orders[n].where("p IS NOT NULL").join(m.orders[n - 1], keys(n - 1), "left_anti").agg(F.count("*").alias("missing")).select(F.lit(n).alias("n"), "missing") for n in (2, 3)])
 
 
@@ -425,7 +430,7 @@ def score_windows(spark, sf_dir):
     f"WITH {_SCORED}, {sql.windows(N, 'own', 'tw_sent', 'doc_id, sent_no, ')} SELECT doc_id, sent_no, round(sum(log10(p)), 6) AS log10_p, count(*) AS n_tokens, count(*) FILTER (oov) AS n_oov FROM own JOIN scored USING (r1, r2, r3) GROUP BY doc_id, sent_no"
 )
 def score_sentences(spark, sf_dir):
-    return trained(spark, sf_dir).score(held_out(spark, sf_dir)).withColumn("log10_p", r6(F.col("log10_p")))
+    return numbered(spark, sf_dir).score(held_out(spark, sf_dir)).withColumn("log10_p", r6(F.col("log10_p")))
 
 
 def _ppl(df: DataFrame, *first) -> DataFrame:
@@ -434,7 +439,7 @@ def _ppl(df: DataFrame, *first) -> DataFrame:
 
 @query(f"WITH {_SCORED} SELECT {sql.PERPLEXITY} FROM scored")
 def perplexity_heldout(spark, sf_dir):
-    return _ppl(trained(spark, sf_dir).perplexity(held_out(spark, sf_dir)))
+    return _ppl(numbered(spark, sf_dir).perplexity(held_out(spark, sf_dir)))
 
 
 def _ppl_sql(orders: range, unk: str = "interpolate", bos: str = "repeat") -> str:
@@ -447,34 +452,34 @@ def _ppl_sql(orders: range, unk: str = "interpolate", bos: str = "repeat") -> st
 @query(_ppl_sql(range(1, 6)) + " " + " UNION ALL ".join(f"SELECT {n} AS n, {sql.PERPLEXITY} FROM o{n}_scored" for n in range(1, 6)))
 def perplexity_by_order(spark, sf_dir):
     sents, test = keep(train(spark, sf_dir)), keep(held_out(spark, sf_dir))
-    return stacked([_ppl(estimate(sents, n).perplexity(test), F.lit(n).alias("n")) for n in range(1, 6)])
+    return stacked([_ppl(estimate(sents, n, encoding="hash64").perplexity(test), F.lit(n).alias("n")) for n in range(1, 6)])
 
 
 @query(_ppl_sql(range(5, 6), bos="single") + f" SELECT {sql.PERPLEXITY} FROM o5_scored")
 def perplexity_single_bos(spark, sf_dir):
     """Order 5 with one begin marker."""
-    return _ppl(estimate(train(spark, sf_dir), 5, bos="single").perplexity(held_out(spark, sf_dir)))
+    return _ppl(estimate(train(spark, sf_dir), 5, bos="single", encoding="hash64").perplexity(held_out(spark, sf_dir)))
+
+
+_LANGS = ("de", "en", "es", "fr")
 
 
 @query(
     "WITH "
-    + ",\n".join(x for g in ("de", "en", "es", "fr") for x in (sql.model(2, f"lang = '{g}' AND doc_id % 10 <> 0", f"{g}_"), sql.test_windows(2, f"lang = '{g}' AND doc_id % 10 = 0", f"{g}_tw"), sql.scored(2, f"{g}_tw", f"{g}_scored", f"{g}_m")))
+    + ",\n".join(x for g in _LANGS for x in (sql.model(2, f"lang = '{g}' AND doc_id % 10 <> 0", f"{g}_"), sql.test_windows(2, f"lang = '{g}' AND doc_id % 10 = 0", f"{g}_tw"), sql.scored(2, f"{g}_tw", f"{g}_scored", f"{g}_m")))
     + " "
-    + " UNION ALL ".join(f"SELECT '{g}' AS lang, {sql.PERPLEXITY} FROM {g}_scored" for g in ("de", "en", "es", "fr"))
+    + " UNION ALL ".join(f"SELECT '{g}' AS lang, {sql.PERPLEXITY} FROM {g}_scored" for g in _LANGS)
 )
 def perplexity_by_lang(spark, sf_dir):
-    """A bigram model of each language."""
-    out = []
-    for g in ("de", "en", "es", "fr"):
-        docs = corpus.load(spark, sf_dir, "documents", ["doc_id", "text"], f"lang = '{g}'")
-        own, test = corpus.split(docs)
-        out.append(_ppl(estimate(corpus.sentences(own), 2).perplexity(corpus.sentences(test)), F.lit(g).alias("lang")))
-    return stacked(out)
+    """A bigram model of each language that there is, all in the same passes."""
+    train, test = corpus.split(corpus.load(spark, sf_dir, "documents", ["doc_id", "lang", "text"]))
+    model = estimate_groups(corpus.sentences(train, by=["lang"]), ["lang"], 2)
+    return _ppl(model.perplexity(corpus.sentences(test, by=["lang"])), "lang")
 
 
 @query(f"WITH {_SCORED} SELECT matched, sum(times)::BIGINT AS n_tokens FROM scored GROUP BY matched")
 def matched_order_histogram(spark, sf_dir):
-    return trained(spark, sf_dir).windows(held_out(spark, sf_dir)).groupBy("matched").agg(F.sum("times").alias("n_tokens"))
+    return numbered(spark, sf_dir).windows(held_out(spark, sf_dir)).groupBy("matched").agg(F.sum("times").alias("n_tokens"))
 
 
 @query(f"WITH {_MODEL} SELECT r1, r2, round(p, 6) AS p, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY r2 ORDER BY round(p, 12) DESC, r1) AS rank FROM m2 WHERE p IS NOT NULL) WHERE rank <= 3")
@@ -488,7 +493,7 @@ def next_word_topk(spark, sf_dir):
 @query(f"WITH {_MODEL}, {sql.sentences(name='bench', table='benchmark', doc_id='item_id')}, {sql.test_windows(N, source='bench')}, {sql.scored(N, 'tw')} SELECT {sql.PERPLEXITY} FROM scored")
 def benchmark_perplexity(spark, sf_dir):
     bench = corpus.sentences(corpus.load(spark, sf_dir, "benchmark"), "item_id")
-    return _ppl(trained(spark, sf_dir).perplexity(bench))
+    return _ppl(numbered(spark, sf_dir).perplexity(bench))
 
 
 @query(
@@ -497,13 +502,13 @@ def benchmark_perplexity(spark, sf_dir):
 )
 def doc_quality_perplexity(spark, sf_dir):
     """Perplexity of labelled documents by quality."""
-    own = trained(spark, sf_dir).score(english(spark, sf_dir)).groupBy("doc_id").agg((-F.sum("log10_p") / F.sum("n_tokens")).alias("lp"))
+    own = numbered(spark, sf_dir).score(english(spark, sf_dir)).groupBy("doc_id").agg((-F.sum("log10_p") / F.sum("n_tokens")).alias("lp"))
     return own.join(corpus.load(spark, sf_dir, "labels", ["doc_id", "quality"]), "doc_id").groupBy("quality").agg(F.count("*").alias("n_docs"), r6(F.avg("lp")).alias("mean_log10_ppl"))
 
 
 @query(f"WITH {_MODEL}, {sql.sentences(name='said', table='conversations', doc_id='conv_id')}, {sql.test_windows(N, source='said')}, {sql.scored(N, 'tw')} SELECT {sql.PERPLEXITY} FROM scored")
 def conversation_perplexity(spark, sf_dir):
-    return _ppl(trained(spark, sf_dir).perplexity(corpus.sentences(corpus.load(spark, sf_dir, "conversations"), "conv_id")))
+    return _ppl(numbered(spark, sf_dir).perplexity(corpus.sentences(corpus.load(spark, sf_dir, "conversations"), "conv_id")))
 
 
 # baselines ------------------------------------------------------------------------------------------------
@@ -624,25 +629,34 @@ def pruned_trigrams(spark, sf_dir):
 def data_size_effect(spark, sf_dir):
     """5.6 % of the sentences against all of them."""
     sents, test = keep(train(spark, sf_dir)), keep(held_out(spark, sf_dir))
-    return stacked([_ppl(baselines.constrained(sents, N).perplexity(test), F.lit("small").alias("corpus")), _ppl(estimate(sents, N).perplexity(test), F.lit("large").alias("corpus"))])
+    return stacked([_ppl(baselines.constrained(sents, N).perplexity(test), F.lit("small").alias("corpus")), _ppl(estimate(sents, N, encoding="hash64").perplexity(test), F.lit("large").alias("corpus"))])
 
 
-_NON = []
-for _n in (2, 3):
-    _NON.append(f"cov{_n} AS (SELECT {sql.csv(context(_n), 'x')}, sum(y.p) AS covered FROM u{_n} x JOIN np{_n - 1} y USING ({sql.csv(keys(_n - 1))}) GROUP BY ALL), np{_n} AS (SELECT {sql.csv(keys(_n))}, u AS p FROM u{_n}), nst{_n} AS (SELECT {sql.csv(context(_n))}, coalesce(b / nullif(1 - covered, 0), 0) AS b FROM st{_n} JOIN cov{_n} USING ({sql.csv(context(_n))}))")
-_NON_SQL = f"np1 AS (SELECT r1, u AS p FROM u1 UNION ALL SELECT '{UNKNOWN}', (SELECT b FROM st1)), " + ", ".join(_NON) + ", " + sql.joined(N, "np", "nst", "nm")
+def _plain(order: int, t: str) -> str:
+    """Tables of a model without interpolation, from those of the model tagged t."""
+    out = [f"{t}np1 AS (SELECT r1, u AS p FROM {t}u1 UNION ALL SELECT '{UNKNOWN}', (SELECT b FROM {t}st1))"]
+    for n in range(2, order + 1):
+        out.append(f"{t}cov{n} AS (SELECT {sql.csv(context(n), 'x')}, sum(y.p) AS covered FROM {t}u{n} x JOIN {t}np{n - 1} y USING ({sql.csv(keys(n - 1))}) GROUP BY ALL), {t}np{n} AS (SELECT {sql.csv(keys(n))}, u AS p FROM {t}u{n}), {t}nst{n} AS (SELECT {sql.csv(context(n))}, coalesce(b / nullif(1 - covered, 0), 0) AS b FROM {t}st{n} JOIN {t}cov{n} USING ({sql.csv(context(n))}))")
+    return ", ".join([*out, sql.joined(order, f"{t}np", f"{t}nst", f"{t}nm")])
 
 
-@query(f"WITH {_SCORED}, {_NON_SQL}, {sql.scored(N, 'tw', 'nscored', 'nm')} SELECT true AS interpolated, {sql.PERPLEXITY} FROM scored UNION ALL SELECT false, {sql.PERPLEXITY} FROM nscored")
+@query(
+    _ppl_sql(range(1, 6))
+    + ", "
+    + ", ".join(f"{_plain(n, f'o{n}_')}, {sql.scored(n, f'o{n}_tw', f'o{n}_nscored', f'o{n}_nm')}" for n in range(1, 6))
+    + " "
+    + " UNION ALL ".join(f"SELECT {n} AS n, true AS interpolated, {sql.PERPLEXITY} FROM o{n}_scored UNION ALL SELECT {n}, false, {sql.PERPLEXITY} FROM o{n}_nscored" for n in range(1, 6))
+)
 def interpolation_effect(spark, sf_dir):
+    """Perplexity of the orders 1 to 5 with and without interpolation."""
     sents, test = keep(train(spark, sf_dir)), keep(held_out(spark, sf_dir))
-    return stacked([_ppl(estimate(sents, N, interpolated=i).perplexity(test), F.lit(i).alias("interpolated")) for i in (True, False)])
+    return stacked([_ppl(estimate(sents, n, interpolated=i, encoding="hash64").perplexity(test), F.lit(n).alias("n"), F.lit(i).alias("interpolated")) for n in range(1, 6) for i in (True, False)])
 
 
 @query(_ppl_sql(range(3, 4)) + f", {sql.model(N, tag='k_', source='sent', unk='always')}, {sql.scored(N, 'o3_tw', 'k_scored', 'k_m')} SELECT 'interpolate' AS unk, {sql.PERPLEXITY} FROM o3_scored UNION ALL SELECT 'always', {sql.PERPLEXITY} FROM k_scored")
 def unk_effect(spark, sf_dir):
     sents, test = keep(train(spark, sf_dir)), keep(held_out(spark, sf_dir))
-    return stacked([_ppl(estimate(sents, N, unk=u).perplexity(test), F.lit(u).alias("unk")) for u in ("interpolate", "always")])
+    return stacked([_ppl(estimate(sents, N, unk=u, encoding="hash64").perplexity(test), F.lit(u).alias("unk")) for u in ("interpolate", "always")])
 
 
 _SWEEP = (31, 125, 500, 1000)
@@ -658,8 +672,8 @@ def cost_sweep_counts(spark, sf_dir):
     """Distinct n-grams of nested samples: what disk and time of the sweep follow."""
     sents, out = keep(train(spark, sf_dir)), []
     for k in _SWEEP:
-        tables = adjust.adjusted_counts(keep(counting.count_top(corpus.sample(sents, k), 5, "suffix")), 5)
-        out += [df.agg(F.count("*").alias("unique_grams")).select(F.lit(k).alias("permille"), F.lit(n).alias("n"), "unique_grams") for n, df in tables.items()]
+        own = vocab.encode(corpus.sample(sents, k), "hash64")
+        out.append(passes.adjusted(counting.count_top(own, 5), 5).groupBy("n").agg(F.count("*").alias("unique_grams")).select(F.lit(k).alias("permille"), "n", "unique_grams"))
     return stacked(out)
 
 
@@ -753,3 +767,6 @@ for _name in ("mt_rerank", "quantise_effect", "copies_effect", "split_effect", "
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     return perplexity_heldout(spark, sf_dir)
+
+
+from . import experiments  # noqa: E402, F401  (registers its queries)

@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import corpus, counting, quantize, rerank, score
-from ..schemas import keys
-from . import baselines, costmodel, measure
+from ..operators import corpus, counting, rerank, score
+from ..sources import files
+from . import baselines, costmodel, measure, runner
 from .estimate import NGramModel, estimate
-from .staging import keep
+from .staging import keep, shared_folder
 
 
 def prepare(spark: SparkSession, sf_dir: str, lang: str = "en", strict: bool = False, truecased: bool = True) -> DataFrame:
@@ -33,17 +34,17 @@ def _resident(sents: DataFrame, order: int):
 
 
 def _resident_from_disk(sents: DataFrame, order: int):
-    rows = counting.count_top(sents, order).toLocalIterator()
-    return baselines.resident_from_counts({tuple(reversed([r[k] for k in keys(order)])): r["c"] for r in rows}, order)
+    return baselines.resident_disk_counts(sents, order)
 
 
 def _built(m: NGramModel) -> None:
+    """Models that keep their orders are done; others are run."""
     for df in m.orders.values():
         df.write.format("noop").mode("overwrite").save()
 
 
 METHODS: dict[str, Callable] = {
-    "streaming": lambda s, n: _built(estimate(s, n)),
+    "streaming": lambda s, n: estimate(s, n, encoding="hash64"),
     "five_jobs": lambda s, n: _built(baselines.staged(s, n)),
     "approximate": lambda s, n: _built(baselines.shift_beta(s, n)),
     "approximate_split": lambda s, n: [_built(m) for _, m in baselines.split(s, n, 3)],
@@ -54,21 +55,13 @@ METHODS: dict[str, Callable] = {
 }
 
 
-def cost_sweep(spark: SparkSession, sf_dir: str, permille: tuple[int, ...] = (31, 125, 500, 1000), order: int = 5, methods: tuple[str, ...] = tuple(METHODS)) -> DataFrame:
-    """``method, permille, n_tokens, wall_s, cpu_s, cpus, rss_mb, vm_mb, reason`` on nested samples; what no longer fits in memory has null costs and the reason."""
-    sents, out = english(spark, sf_dir)[0], []
-    for k in permille:
-        part = keep(corpus.sample(sents, k))
-        n = part.agg(F.sum(F.size("tokens") + 1)).first()[0]
-        for name in methods:
-            with measure.run(name) as seen:
-                try:
-                    METHODS[name](part, order)
-                except MemoryError as e:
-                    seen["stopped"] = str(e) or "out of memory"
-            gone = "stopped" in seen
-            out.append((name, k, n, *(None if gone else float(seen[c]) for c in ("wall_s", "cpu_s", "cpus", "rss_mb", "vm_mb")), seen.get("stopped")))
-    return spark.createDataFrame(out, "method string, permille int, n_tokens long, wall_s double, cpu_s double, cpus double, rss_mb double, vm_mb double, reason string")
+def _rows(spark: SparkSession, rows: list[dict]) -> DataFrame:
+    return spark.createDataFrame([tuple(r.get(k) for k in runner.NAMES) for r in rows], runner.FIELDS)
+
+
+def cost_sweep(spark: SparkSession, sf_dir: str, permille: tuple[int, ...] = (125, 1000), order: int = 3, methods: tuple[str, ...] = tuple(METHODS)) -> DataFrame:
+    """Time, CPU, memory and bytes moved of every method on nested samples of the training sentences, each method in a process of its own; what no longer fits has null costs and the reason."""
+    return _rows(spark, [r for m in methods for r in runner.run(m, sf_dir, permille, order)])
 
 
 def relative_point(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
@@ -82,6 +75,14 @@ def relative_point(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFram
     return spark.createDataFrame(out, "method string, rss_percent double, wall_percent double, cpu_percent double, reason string")
 
 
+def scaling(spark: SparkSession, sf_dir: str, cpus: tuple[int, ...] = (1, 2, 4), order: int = 3) -> DataFrame:
+    """``cpus, n_tokens, wall_s, cpu_s, speedup, tokens_per_cpu_s``: the same plan with more workers, against one."""
+    rows = [r for n in cpus for r in runner.run("streaming", sf_dir, (1000,), order, n)]
+    first = rows[0].get("wall_s")
+    out = [(r["cpus"], r.get("n_tokens"), r.get("wall_s"), r.get("cpu_s"), first / r["wall_s"] if first and r.get("wall_s") else None, r["n_tokens"] / r["cpu_s"] if r.get("cpu_s") else None) for r in rows]
+    return spark.createDataFrame(out, "cpus int, n_tokens long, wall_s double, cpu_s double, speedup double, tokens_per_cpu_s double")
+
+
 def large_model(spark: SparkSession, sf_dir: str, order: int = 5) -> DataFrame:
     """Distinct n-grams of the unpruned model of all English sentences."""
     sents = corpus.sentences(corpus.load(spark, sf_dir, "documents", ["doc_id", "text"], "lang = 'en'"))
@@ -110,35 +111,36 @@ def mt_rerank(spark: SparkSession, sf_dir: str, langs: tuple[str, ...] = ("de",
 
 
 def quantise_effect(spark: SparkSession, sf_dir: str, bits: tuple[int, ...] = (4, 8, 10, 12), order: int = 3) -> DataFrame:
-    """``bits, bytes_per_gram, ppl_known`` of quantised models; 0 bits: as it is."""
+    """``bits, bytes_per_gram, ppl_known`` of quantised models as saved, by the size of their files; 64 bits: as it is."""
     train, test = english(spark, sf_dir)
     m = estimate(train, order)
-    m.orders = {n: keep(df) for n, df in m.orders.items()}
-    rows = keep(score.distinct_windows(test, order))
-    out = [(0, 16.0, score.perplexity(score.windows(m.orders, rows)).first()["ppl_known"])]
-    for b in bits:
-        coded, book = quantize.apply(m.orders, quantize.train(m.orders, b))
-        out.append((b, 2 * b / 8, score.perplexity(score.windows(quantize.decode(coded, book), rows)).first()["ppl_known"]))
+    rows, out = keep(score.distinct_windows(test, order)), []
+    total = sum(df.count() for df in m.orders.values())
+    for storage in ("float64", *(f"q{b}" for b in bits)):
+        path = f"{shared_folder(spark)}/{uuid.uuid4().hex}"
+        files.save_model(m, path, storage)
+        size = sum(measure.model_bytes(spark, f"{path}/n={n}")["bytes"] for n in m.orders)
+        ppl = score.perplexity(score.windows(files.load_model(spark, path).orders, rows)).first()["ppl_known"]
+        out.append((int(storage.strip("floatq")), size / total, ppl))
     return spark.createDataFrame(out, "bits int, bytes_per_gram double, ppl_known double")
 
 
 def copies_effect(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
-    """Wall seconds of the chained jobs and of the direct plan, with their copies by the model."""
+    """The chained jobs and the direct plan: seconds, bytes that crossed the network or the file system as the event log has them, and copies by the model."""
     rows = cost_sweep(spark, sf_dir, (1000,), order, ("streaming", "five_jobs"))
     copies = spark.createDataFrame([("streaming", costmodel.network_copies(5, False)), ("five_jobs", costmodel.network_copies(5, True))], "method string, copies int")
-    return rows.join(F.broadcast(copies), "method").select("method", "wall_s", "cpu_s", "copies")
+    return rows.join(F.broadcast(copies), "method").select("method", "wall_s", "cpu_s", "shuffle_bytes", "input_bytes", "output_bytes", "copies")
 
 
 def split_effect(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
-    """Cost and perplexity of the approximate toolkit's stand-in, whole and in three pieces."""
+    """Cost, memory and perplexity of the approximate toolkit's stand-in, whole and in three pieces."""
     train, test = english(spark, sf_dir)
     rows, out = keep(score.distinct_windows(test, order)), []
-    for k in (1, 3):
-        with measure.run(f"k={k}") as seen:
-            models = baselines.split(train, order, k)
-            ppl = score.perplexity(baselines.split_windows(models, rows)).first()["ppl_known"]
-        out.append((k, seen["wall_s"], seen["cpu_s"], ppl))
-    return spark.createDataFrame(out, "k int, wall_s double, cpu_s double, ppl_known double")
+    for k, method in ((1, "approximate"), (3, "approximate_split")):
+        cost = runner.run(method, sf_dir, (1000,), order)[0]
+        ppl = score.perplexity(baselines.split_windows(baselines.split(train, order, k), rows)).first()["ppl_known"]
+        out.append((k, *(cost.get(c) for c in ("wall_s", "cpu_s", "rss_mb")), ppl, cost.get("reason")))
+    return spark.createDataFrame(out, "k int, wall_s double, cpu_s double, rss_mb double, ppl_known double, reason string")
 
 
 def disk_counts_effect(spark: SparkSession, sf_dir: str, permille: int = 1000, order: int = 3) -> DataFrame:
@@ -146,19 +148,9 @@ def disk_counts_effect(spark: SparkSession, sf_dir: str, permille: int = 1000, o
     return cost_sweep(spark, sf_dir, (permille,), order, ("resident", "resident_disk_counts"))
 
 
-def memory_sweep(spark: SparkSession, sf_dir: str, partitions: tuple[int, ...] = (4, 16, 64), order: int = 3) -> DataFrame:
-    """Wall seconds by the number of shuffle partitions, i.e. by the memory a sort has at a time."""
-    was, out = spark.conf.get("spark.sql.shuffle.partitions"), []
-    train = english(spark, sf_dir)[0]
-    try:
-        for n in partitions:
-            spark.conf.set("spark.sql.shuffle.partitions", str(n))
-            with measure.run(str(n)) as seen:
-                _built(estimate(train, order))
-            out.append((n, seen["wall_s"], seen["cpu_s"]))
-    finally:
-        spark.conf.set("spark.sql.shuffle.partitions", was)
-    return spark.createDataFrame(out, "partitions int, wall_s double, cpu_s double")
+def memory_sweep(spark: SparkSession, sf_dir: str, memory: tuple[str, ...] = ("1g", "2g", "4g"), order: int = 3) -> DataFrame:
+    """Seconds and spilled bytes of the streaming estimator by the memory that it may use."""
+    return _rows(spark, [r for m in memory for r in runner.run("streaming", sf_dir, (1000,), order, memory=m)]).select("memory", "wall_s", "cpu_s", "rss_mb", "spill_bytes", "reason")
 
 
 def smoothing_effect(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:

@@ -10,34 +10,36 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
 
-def timed(events: DataFrame) -> DataFrame:
-    """Event times as instants, as watermarks need them; times without a zone are read in the session's."""
-    return events.withColumn("ts", F.col("ts").cast("timestamp"))
+def timed(events: DataFrame, late: str = "1 hour") -> DataFrame:
+    """Event times as instants with a watermark ``late`` behind; times without a zone are read in the session's. A frame that is marked already stays as it is: a stream has one watermark for each column, which its first step sets."""
+    if "EventTimeWatermark" in events._jdf.queryExecution().analyzed().toString():
+        return events
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
 
 
 def windowed_counts(events: DataFrame, size: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Events by type in tumbling windows, or sliding ones; rows later than ``late`` are left out when a window is final."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
-    return timed(events).withWatermark("ts", late).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")
+    return timed(events, late).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")
 
 
 def sessions(events: DataFrame, gap: str, late: str = "1 hour") -> DataFrame:
     """Each user's sessions as sentences, in order of time."""
     seq = F.sort_array(F.collect_list(F.struct("ts", "event_id", "event_type")))
-    own = timed(events).withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(seq.alias("s"))
+    own = timed(events, late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(seq.alias("s"))
     return own.select(F.col("user_id").alias("doc_id"), F.col("w.start").alias("start"), F.transform("s", lambda x: x["event_type"]).alias("tokens"))
 
 
 def once(events: DataFrame, late: str = "1 hour") -> DataFrame:
     """Without repeats of an id within the watermark."""
-    return timed(events).withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+    return timed(events, late).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def followed(events: DataFrame, first: str, then: str, within: str, late: str = "1 hour") -> DataFrame:
     """Pairs of a user's events, the second within some time of the first."""
-    events = timed(events)
-    a = events.where(F.col("event_type") == first).withWatermark("ts", late).select(F.col("user_id").alias("user_a"), F.col("ts").alias("ts_a"), F.col("event_id").alias("id_a"))
-    b = events.where(F.col("event_type") == then).withWatermark("ts", late).select(F.col("user_id").alias("user_b"), F.col("ts").alias("ts_b"), F.col("event_id").alias("id_b"))
+    events = timed(events, late)
+    a = events.where(F.col("event_type") == first).select(F.col("user_id").alias("user_a"), F.col("ts").alias("ts_a"), F.col("event_id").alias("id_a"))
+    b = events.where(F.col("event_type") == then).select(F.col("user_id").alias("user_b"), F.col("ts").alias("ts_b"), F.col("event_id").alias("id_b"))
     near = F.expr(f"user_a = user_b AND ts_b >= ts_a AND ts_b <= ts_a + INTERVAL {within}")
     return a.join(b, near).select(F.col("user_a").alias("user_id"), "id_a", "id_b", "ts_a", "ts_b")
 
