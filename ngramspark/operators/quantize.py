@@ -16,6 +16,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..schemas import UNKNOWN, keys, marker
+from .trie import numbered
 
 KINDS = ("lp", "lb")
 
@@ -79,3 +80,14 @@ def decode(coded: Mapping[int, DataFrame], book: DataFrame) -> dict[int, DataFra
             df = df.join(own, f"{kind}_code", "left")
         out[n] = df.select(*keys(n), "p", "b")
     return out
+
+
+def tiles(rows: DataFrame, number: int, by: list[str]) -> DataFrame:
+    """The rows with ``tile``, 1 to ``number``: tiles of equal size in the order of some columns, by places in it; ranges are sorted apart."""
+    total = rows.count()
+    big, size = total % number, total // number
+    placed = numbered(rows, by)
+    at = F.col("node")
+    edge = big * (size + 1)
+    tile = F.when(at < edge, F.floor(at / (size + 1))).otherwise(big + F.floor((at - edge) / max(1, size)))
+    return placed.select(*rows.columns, (tile + 1).cast("int").alias("tile"))

@@ -7,12 +7,13 @@ from collections.abc import Mapping
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.staging import keep
 from ..schemas import keys
 
 
-def numbered(df: DataFrame, order_by: list[str]) -> DataFrame:
-    """The frame with ``node``: its place in the total order, from 0. Ranges are sorted and numbered apart; only their sizes meet on the driver."""
-    ranged = df.repartitionByRange(*order_by).sortWithinPartitions(*order_by).withColumn("part", F.spark_partition_id())
+def numbered(df: DataFrame, order_by: list) -> DataFrame:
+    """The frame with ``node``: its place in the total order, from 0. Ranges are kept once, then numbered apart; only their sizes meet on the driver."""
+    ranged = keep(df.repartitionByRange(*order_by).withColumn("part", F.spark_partition_id()))
     local = ranged.withColumn("at", F.row_number().over(Window.partitionBy("part").orderBy(*order_by)) - 1)
     sizes = {r["part"]: r["n"] for r in ranged.groupBy("part").agg(F.count("*").alias("n")).collect()}
     start, base = 0, []

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..schemas import END, NUMBERED, UNKNOWN
+from .trie import numbered
 
 
 def build(sents: DataFrame) -> DataFrame:
@@ -49,15 +50,7 @@ def decode(rows: DataFrame, columns: list[str], ids: DataFrame) -> DataFrame:
 
 def dense_ids(vocab: DataFrame) -> DataFrame:
     """``word, freq, id``: numbers from 0 by falling frequency, then word, 4 bytes each. Ranges are numbered on their own; only their sizes meet on the driver."""
-    ranged = vocab.repartitionByRange(F.desc("freq"), "word").sortWithinPartitions(F.desc("freq"), "word").withColumn("part", F.spark_partition_id())
-    local = ranged.withColumn("at", F.row_number().over(Window.partitionBy("part").orderBy(F.desc("freq"), "word")) - 1)
-    sizes = {r["part"]: r["n"] for r in ranged.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    start, offsets = 0, []
-    for part in sorted(sizes):
-        offsets.append((part, start))
-        start += sizes[part]
-    base = vocab.sparkSession.createDataFrame(offsets or [(0, 0)], "part int, base long")
-    return local.join(F.broadcast(base), "part").select("word", "freq", (F.col("base") + F.col("at")).cast("int").alias("id"))
+    return numbered(vocab.select("word", "freq"), [F.desc("freq"), "word"]).select("word", "freq", F.col("node").cast("int").alias("id"))
 
 
 def collisions(vocab: DataFrame) -> DataFrame:
@@ -73,9 +66,42 @@ def merge_local(parts: list[DataFrame]) -> DataFrame:
     return dense_ids(out.groupBy("word").agg(F.sum("freq").alias("freq")))
 
 
-def budget(types: int, mean_bytes: float = 12.0) -> dict[str, float]:
-    """Bytes of a vocabulary of an estimated size: hashes in memory, words as text."""
-    return {"hash_bytes": 8.0 * types * 1.5, "text_bytes": types * (mean_bytes + 1)}
+def renumbered(parts: list[DataFrame]) -> DataFrame:
+    """``piece, local_id, id``: for the numbers of each local vocabulary (``word, freq``) those of the merged one."""
+    whole = merge_local(parts)
+    out = None
+    for i, p in enumerate(parts):
+        row = dense_ids(p).select("word", F.col("id").alias("local_id")).join(whole, "word").select(F.lit(i).alias("piece"), "local_id", "id")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def estimated_size(sents: DataFrame, error: float = 0.02) -> int:
+    """About how many different words there are, without a shuffle of them."""
+    return sents.select(F.explode("tokens").alias("word")).agg(F.approx_count_distinct("word", error)).first()[0]
+
+
+def budget(types: int, mean_bytes: float = 12.0, most: float | None = None) -> dict[str, float]:
+    """Bytes of a vocabulary of an estimated size: hashes in memory, words as text; ``over``: whether the hashes need more than ``most`` bytes."""
+    hashes = 8.0 * types * 1.5
+    return {"hash_bytes": hashes, "text_bytes": types * (mean_bytes + 1), "over": most is not None and hashes > most}
+
+
+def ranks(vocab: DataFrame) -> DataFrame:
+    """``word, freq, rank, percent_rank, cume_dist`` by falling frequency. Words of one frequency rank alike, so that ranks follow from running totals over frequencies, of which there are few."""
+    by_freq = Window.orderBy(F.desc("freq"))
+    steps = vocab.groupBy("freq").agg(F.count("*").alias("types"))
+    upto = F.sum("types").over(by_freq)
+    total = F.sum("types").over(Window.partitionBy())
+    steps = steps.select("freq", (upto - F.col("types") + 1).cast("int").alias("rank"), F.coalesce(F.try_divide(upto - F.col("types"), total - 1), F.lit(0.0)).alias("percent_rank"), (upto / total).alias("cume_dist"))
+    return vocab.join(steps, "freq").select("word", "freq", "rank", "percent_rank", "cume_dist")
+
+
+def cumulative(vocab: DataFrame) -> DataFrame:
+    """``freq, types, covered, words``: running totals of tokens and of words from the highest frequency on."""
+    steps = vocab.groupBy("freq").agg(F.count("*").alias("types"))
+    w = Window.orderBy(F.desc("freq")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return steps.select("freq", "types", F.sum(F.col("types") * F.col("freq")).over(w).alias("covered"), F.sum("types").over(w).alias("words"))
 
 
 def zipf(vocab: DataFrame, top: int) -> DataFrame:

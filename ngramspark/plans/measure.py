@@ -8,11 +8,12 @@ import time
 from collections.abc import Iterator, Mapping
 from contextlib import contextmanager
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.score import perplexity
 from .estimate import NGramModel
+from .staging import keep
 
 __all__ = ["perplexity", "oov_rate", "ngram_counts", "mass_error", "bleu", "bleu_stats", "exchanges", "run", "relative", "peak_memory", "read_event_log", "model_bytes"]
 
@@ -39,6 +40,24 @@ def mass_error(model: NGramModel) -> DataFrame:
     return out
 
 
+def auc(rows: DataFrame, value: str, positive, other: str) -> DataFrame:
+    """``auc, corr, n_docs``: by ranks, how often a positive row's value is above a negative one's; correlation with a column. Ranks follow from running totals over distinct values."""
+    own = rows.select(F.col(value).alias("v"), positive.alias("pos"), F.col(other).alias("o"))
+    steps = own.groupBy("v").agg(F.count("*").alias("n"), F.count_if("pos").alias("n_pos"))
+    parts = keep(steps.repartitionByRange("v").withColumn("part", F.spark_partition_id()))
+    below = {}
+    base = 0
+    for r in sorted(parts.groupBy("part").agg(F.sum("n").alias("n")).collect()):
+        below[r["part"]], base = base, base + r["n"]
+    start = rows.sparkSession.createDataFrame(list(below.items()) or [(0, 0)], "part int, base long")
+    w = Window.partitionBy("part").orderBy("v").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    ranked = parts.withColumn("upto", F.sum("n").over(w)).join(F.broadcast(start), "part")
+    rank = F.col("base") + F.col("upto") - F.col("n") + (F.col("n") + 1) / 2
+    sums = ranked.agg(F.sum(rank * F.col("n_pos")).alias("ranks"), F.sum("n_pos").alias("p"), F.sum(F.col("n") - F.col("n_pos")).alias("q"))
+    area = (F.col("ranks") - F.col("p") * (F.col("p") + 1) / 2) / (F.col("p") * F.col("q"))
+    return sums.select(F.round(area, 6).alias("auc")).crossJoin(F.broadcast(own.agg(F.round(F.corr("v", F.col("o").cast("double")), 6).alias("corr"), F.count("*").alias("n_docs"))))  # one row each
+
+
 # translation ---------------------------------------------------------------------
 
 

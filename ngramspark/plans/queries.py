@@ -761,7 +761,7 @@ def _workload(name: str) -> Query:
     return run
 
 
-for _name in ("mt_rerank", "quantise_effect", "copies_effect", "split_effect", "smoothing_effect", "benchmark_leak", "relative_point", "memory_sweep", "disk_counts_effect"):
+for _name in ("mt_rerank", "quantise_effect", "copies_effect", "split_effect", "smoothing_effect", "benchmark_leak", "relative_point", "memory_sweep", "disk_counts_effect", "cost_sweep", "scaling"):
     QUERIES[f"workload_{_name}"] = _workload(_name)
 
 

@@ -15,11 +15,11 @@ from .estimate import NGramModel, estimate
 from .staging import keep, shared_folder
 
 
-def prepare(spark: SparkSession, sf_dir: str, lang: str = "en", strict: bool = False, truecased: bool = True) -> DataFrame:
+def prepare(spark: SparkSession, sf_dir: str, lang: str = "en", strict: bool = False, truecased: bool = True, lower: bool | None = None) -> DataFrame:
     """Sentences after quality filter, language selection, splitting, deduplication and truecasing."""
     docs = corpus.load(spark, sf_dir, "documents", ["doc_id", "lang", "text"])
     good = corpus.only_lang(corpus.drop_spam(docs, corpus.load(spark, sf_dir, "labels"), strict), lang)
-    one = corpus.dedup(corpus.sentences(good, lower=not truecased))
+    one = corpus.dedup(corpus.sentences(good, lower=not truecased if lower is None else lower))
     return corpus.truecase(one, corpus.truecase_fit(one)) if truecased else one
 
 

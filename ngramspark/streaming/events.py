@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
@@ -30,6 +30,21 @@ def sessions(events: DataFrame, gap: str, late: str = "1 hour") -> DataFrame:
     return own.select(F.col("user_id").alias("doc_id"), F.col("w.start").alias("start"), F.transform("s", lambda x: x["event_type"]).alias("tokens"))
 
 
+def recent(events: DataFrame, seconds: int) -> DataFrame:
+    """The events with how many of their user's fell in the last seconds up to them, and their values' sum."""
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-seconds * 1_000_000, 0)
+    return events.withColumns({"n_before": F.count("*").over(w), "total": F.sum("value").over(w)})
+
+
+def session_edges(events: DataFrame, gap: str) -> DataFrame:
+    """``user_id, event_id, first_type, second_type, last_type`` of each event's session."""
+    by_time = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    new = F.when(F.col("ts") < F.lag("ts").over(by_time) + F.expr(f"INTERVAL {gap}"), 0).otherwise(1)
+    told = events.withColumn("new", new).withColumn("session", F.sum("new").over(by_time.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+    w = Window.partitionBy("user_id", "session").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return told.select("user_id", "event_id", F.first("event_type").over(w).alias("first_type"), F.nth_value("event_type", 2).over(w).alias("second_type"), F.last("event_type").over(w).alias("last_type"))
+
+
 def once(events: DataFrame, late: str = "1 hour") -> DataFrame:
     """Without repeats of an id within the watermark."""
     return timed(events, late).dropDuplicatesWithinWatermark(["event_id"])
