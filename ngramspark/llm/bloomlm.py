@@ -236,12 +236,12 @@ def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
 
 def load(built: DataFrame, segments: int) -> FrequencyFilter:
     """The whole filter, which its caller has found to be small enough; it comes partition by partition."""
-    parts = {r["segment"]: r["data"] for r in built.toLocalIterator()}
+    sizes = dict(built.select("segment", F.length("data")).collect())
     starts = np.zeros(segments + 1, np.int64)
-    np.cumsum([len(parts.get(s, b"")) for s in range(segments)], out=starts[1:])
+    np.cumsum([sizes.get(s, 0) for s in range(segments)], out=starts[1:])
     data = np.zeros(starts[-1], np.uint8)
-    for s in list(parts):
-        data[starts[s] : starts[s + 1]] = np.frombuffer(parts.pop(s), np.uint8)
+    for r in built.toLocalIterator():
+        data[starts[r["segment"]] : starts[r["segment"] + 1]] = np.frombuffer(r["data"], np.uint8)
     return FrequencyFilter(data, starts)
 
 
