@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.measure import bleu
+from ..plans.staging import keep
 from . import score
 
 
@@ -46,3 +47,19 @@ def tune(rows: DataFrame, names: list[str], grid: list[tuple[float, ...]]) -> di
     tried = rows.crossJoin(F.broadcast(points)).groupBy("g", "id").agg(F.max_by(F.struct("ref", "hyp"), F.struct(total.alias("total"), F.array_join("hyp", " ").alias("text"))).alias("x")).select("g", "id", "x.ref", "x.hyp")
     won = bleu(tried, ["g"]).orderBy(F.desc("bleu"), "g").first()
     return dict(zip(names, grid[won["g"] if won else 0], strict=True))
+
+
+def tune_by_pairs(rows: DataFrame, names: list[str], steps: int = 40, rate: float = 1.0) -> dict[str, float]:
+    """Weights by which better candidates of a sentence score above worse ones: logistic regression on differences of features between each candidate and the next one by faults (k), k the fewer the better. Each step is one aggregation; the weights are a handful of numbers."""
+    w = Window.partitionBy("id").orderBy("k")
+    pairs = rows.select("id", "k", *names, *(F.lead(n).over(w).alias(f"next_{n}") for n in names)).where(F.col(f"next_{names[0]}").isNotNull())
+    diffs = keep(pairs.select(*((F.col(n) - F.col(f"next_{n}")).alias(n) for n in names)))
+    scale = diffs.agg(*(F.coalesce(F.stddev(n), F.lit(1.0)).alias(n) for n in names)).first()
+    scale = {n: scale[n] or 1.0 for n in names}
+    weights = dict.fromkeys(names, 0.0)
+    for _ in range(steps):
+        total = sum((F.col(n) * F.lit(weights[n] / scale[n]) for n in names), F.lit(0.0))
+        miss = 1 / (1 + F.exp(total))
+        slope = diffs.agg(*(F.avg(miss * F.col(n) / F.lit(scale[n])).alias(n) for n in names)).first()
+        weights = {n: weights[n] + rate * (slope[n] or 0.0) for n in names}
+    return {n: weights[n] / scale[n] for n in names}

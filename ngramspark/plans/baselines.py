@@ -70,6 +70,19 @@ def split(sents: DataFrame, order: int = 3, k: int = 3) -> list[tuple[float, NGr
     return [(n / sum(sizes), shift_beta(p, order)) for n, p in zip(sizes, pieces, strict=True) if n]
 
 
+def split_resident(sents: DataFrame, order: int = 3, k: int = 3, most_tokens: int = 2_000_000) -> DataFrame:
+    """``piece, n, gram, p, b``: a resident model of each of k pieces, each made whole by one task. A piece beyond ``most_tokens`` ends the job, as it would on the machine of one."""
+    import pandas as pd
+
+    def make(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        model = resident((list(t) for t in rows["tokens"]), order, most_tokens)
+        return pd.DataFrame([(key[0], n, " ".join(g), p, b) for n, entries in model.items() for g, (p, b) in entries.items()], columns=["piece", "n", "gram", "p", "b"]).astype({"p": "float64", "b": "float64"})
+
+    pieces = sents.select(F.pmod("doc_id", F.lit(k)).cast("int").alias("piece"), "tokens")
+    out = pieces.groupBy("piece").applyInPandas(make, "piece int, n int, gram string, p double, b double")
+    return out.select("piece", "n", "gram", *(F.when(~F.isnan(c), F.col(c)).alias(c) for c in ("p", "b")))
+
+
 def split_windows(models: list[tuple[float, NGramModel]], rows: DataFrame) -> DataFrame:
     """The rows with p, the mean of the pieces' probabilities by their shares; a word is unknown if no piece knows it."""
     from ..operators import score

@@ -171,7 +171,7 @@ def estimate(
     top = counting.count_top(own, order, layout)
     said = {"bos": bos, "encoding": encoding}
     if adjust_method == "cascade":
-        stacked = keep(passes.adjusted(top, order, bos, dealt=layout == "suffix"), checkpoint, "n")
+        stacked = keep(passes.adjusted(top, order, bos, None, layout == "suffix", checkpoint), checkpoint, "n")
         tables = {n: passes.one(stacked, n, ["a", "c"]) for n in range(1, order + 1)}
     else:
         tables = adjust.adjusted_counts(keep(top, checkpoint), order, adjust_method, bos)
@@ -272,7 +272,7 @@ class GroupedModel:
 def estimate_groups(sents: DataFrame, by: list[str], order: int = 3, unk: str = "interpolate", checkpoint: str = "files") -> GroupedModel:
     """A model of each group of sentences, all in the same passes: the columns ``by`` are further keys of every step."""
     own = prepared(sents)
-    stacked = keep(passes.adjusted(counting.count_top(own, order, "combine", by), order, "repeat", by), checkpoint, "n")
+    stacked = keep(passes.adjusted(counting.count_top(own, order, "combine", by), order, "repeat", by, False, checkpoint), checkpoint, "n")
     _, table = passes.discounts_of(stacked, "fallback", discounts.FALLBACK, by)
     empty = keep(passes.unigrams(stacked, table, by), checkpoint)
     p1 = passes.probabilities_of_words(stacked, table, empty, unk, 3e-6, UNKNOWN, by)

@@ -93,10 +93,14 @@ def bleu(pairs: DataFrame, by: list[str] | None = None, cased: bool = False) ->
 # cost ---------------------------------------------------------------------------------
 
 
-def exchanges(df: DataFrame) -> dict[str, int]:
-    """Exchanges, sorts and joins of a plan, as it would run."""
-    plan = df._jdf.queryExecution().executedPlan().toString()
-    plan = plan.split("== Initial Plan ==")[-1]
+def exchanges(df: DataFrame, run: bool = False) -> dict[str, int]:
+    """Exchanges, sorts and joins of a plan; with ``run`` as it has run, where an exchange that several branches read counts once."""
+    plan = df._jdf.queryExecution().executedPlan()
+    if run:
+        df._jdf.queryExecution().toRdd().count()
+    plan = plan.toString()
+    plan = plan.split("== Initial Plan ==")[0] if run else plan.split("== Initial Plan ==")[-1]
+    plan = "\n".join(x for x in plan.splitlines() if "ReusedExchange" not in x)
     return {k: len(re.findall(p, plan)) for k, p in (("exchange", r"\bExchange (?!SinglePartition)"), ("broadcast", "BroadcastExchange"), ("sort", r"\bSort \["), ("join", r"(?:SortMerge|ShuffledHash|BroadcastHash)Join"), ("aggregate", "(?:Hash|Sort|ObjectHash)Aggregate"))}
 
 

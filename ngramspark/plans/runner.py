@@ -1,8 +1,8 @@
 """Runs one method in a process of its own, with a Spark session of its own, so that its memory and CPU are its alone.
 
-Called as a program with a JSON text: method, sf_dir, permille (rising), order, cpus,
-memory, split. Prints a JSON text with a row for each size: tokens, wall and CPU seconds,
-peak memory, and what the event log says of bytes moved.
+Called as a program, it reads a JSON text: the method's name and pickled function, sf_dir,
+permille (rising), order, cpus, memory. It prints a JSON text with a row for each size:
+tokens, wall and CPU seconds, peak memory, and what the event log says of bytes moved.
 """
 
 from __future__ import annotations
@@ -12,6 +12,7 @@ import os
 import subprocess
 import sys
 import tempfile
+from collections.abc import Callable
 from pathlib import Path
 
 FIELDS = "method string, permille int, cpus int, memory string, n_tokens long, wall_s double, cpu_s double, mean_cpus double, rss_mb double, vm_mb double, shuffle_bytes double, spill_bytes double, input_bytes double, output_bytes double, reason string"
@@ -19,11 +20,12 @@ NAMES = [x.split()[0] for x in FIELDS.split(", ")]
 
 
 def main(given: dict) -> list[dict]:
+    from pyspark import cloudpickle
     from pyspark.sql import SparkSession
     from pyspark.sql import functions as F
 
     from ngramspark.operators import corpus
-    from ngramspark.plans import measure, workloads
+    from ngramspark.plans import measure
     from ngramspark.plans.staging import keep
     from ngramspark.shipping import ship
 
@@ -55,7 +57,7 @@ def main(given: dict) -> list[dict]:
         sofar = measure.read_event_log(spark, f"file://{log}").first().asDict()
         with measure.run(given["method"]) as seen:
             try:
-                workloads.METHODS[given["method"]](part, given["order"])
+                cloudpickle.loads(bytes.fromhex(given["function"]))(part, given["order"])
             except MemoryError as e:
                 row["reason"] = str(e) or "out of memory"
         after = measure.read_event_log(spark, f"file://{log}").first().asDict()
@@ -67,12 +69,14 @@ def main(given: dict) -> list[dict]:
     return out
 
 
-def run(method: str, sf_dir: str, permille: tuple[int, ...] = (1000,), order: int = 3, cpus: int = 0, memory: str = "4g") -> list[dict]:
-    """The rows that such a process prints; a process that fails gives rows with its last words as the reason."""
-    given = {"method": method, "sf_dir": sf_dir, "permille": list(permille), "order": order, "cpus": cpus or min(8, os.cpu_count() or 1), "memory": memory}
+def run(method: str, function: Callable, sf_dir: str, permille: tuple[int, ...] = (1000,), order: int = 3, cpus: int = 0, memory: str = "4g") -> list[dict]:
+    """The rows that such a process prints for ``function`` (sentences, order); a process that fails gives rows with its last words as the reason."""
+    from pyspark import cloudpickle
+
+    given = {"method": method, "function": cloudpickle.dumps(function).hex(), "sf_dir": sf_dir, "permille": list(permille), "order": order, "cpus": cpus or min(8, os.cpu_count() or 1), "memory": memory}
     root = str(Path(__file__).resolve().parent.parent.parent)
     keep = {k: v for k, v in os.environ.items() if not k.startswith(("PYSPARK_GATEWAY", "SPARK_", "PYSPARK_SUBMIT", "PYSPARK_DRIVER_CONN"))}
-    done = subprocess.run([sys.executable, "-m", "ngramspark.plans.runner", json.dumps(given)], cwd=root, env=keep | {"PYTHONPATH": root + os.pathsep + os.environ.get("PYTHONPATH", "")}, capture_output=True, text=True, check=False)
+    done = subprocess.run([sys.executable, "-m", "ngramspark.plans.runner"], input=json.dumps(given), cwd=root, env=keep | {"PYTHONPATH": root + os.pathsep + os.environ.get("PYTHONPATH", "")}, capture_output=True, text=True, check=False)
     lines = [x for x in done.stdout.splitlines() if x.startswith("RESULT ")]
     if lines:
         return json.loads(lines[-1].removeprefix("RESULT "))
@@ -81,4 +85,4 @@ def run(method: str, sf_dir: str, permille: tuple[int, ...] = (1000,), order: in
 
 
 if __name__ == "__main__":
-    print("RESULT " + json.dumps(main(json.loads(sys.argv[1]))))
+    print("RESULT " + json.dumps(main(json.load(sys.stdin))))

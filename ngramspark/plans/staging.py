@@ -34,3 +34,14 @@ def keep(df: DataFrame, mode: str = "files", part: str | None = None) -> DataFra
     where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
     df.write.option("compression", "lz4_raw").parquet(path, partitionBy=part)
     return spark.read.schema(df.schema).parquet(path).select(*df.columns)
+
+
+def keep_dealt(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint that remembers by which columns the rows are dealt, so that what groups by them (and more) needs no exchange. A plan that may still change tells nobody how its rows will lie, so this one job is planned as it stands."""
+    conf, name = df.sparkSession.conf, "spark.sql.adaptive.enabled"
+    was = conf.get(name)
+    conf.set(name, "false")
+    try:
+        return keep(df.select("*"), "checkpoint")
+    finally:
+        conf.set(name, was)

@@ -55,13 +55,17 @@ METHODS: dict[str, Callable] = {
 }
 
 
+def _run(method: str, sf_dir: str, *given, **more) -> list[dict]:
+    return runner.run(method, METHODS[method], sf_dir, *given, **more)
+
+
 def _rows(spark: SparkSession, rows: list[dict]) -> DataFrame:
     return spark.createDataFrame([tuple(r.get(k) for k in runner.NAMES) for r in rows], runner.FIELDS)
 
 
 def cost_sweep(spark: SparkSession, sf_dir: str, permille: tuple[int, ...] = (125, 1000), order: int = 3, methods: tuple[str, ...] = tuple(METHODS)) -> DataFrame:
     """Time, CPU, memory and bytes moved of every method on nested samples of the training sentences, each method in a process of its own; what no longer fits has null costs and the reason."""
-    return _rows(spark, [r for m in methods for r in runner.run(m, sf_dir, permille, order)])
+    return _rows(spark, [r for m in methods for r in _run(m, sf_dir, permille, order)])
 
 
 def relative_point(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
@@ -77,7 +81,7 @@ def relative_point(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFram
 
 def scaling(spark: SparkSession, sf_dir: str, cpus: tuple[int, ...] = (1, 2, 4), order: int = 3) -> DataFrame:
     """``cpus, n_tokens, wall_s, cpu_s, speedup, tokens_per_cpu_s``: the same plan with more workers, against one."""
-    rows = [r for n in cpus for r in runner.run("streaming", sf_dir, (1000,), order, n)]
+    rows = [r for n in cpus for r in _run("streaming", sf_dir, (1000,), order, n)]
     first = rows[0].get("wall_s")
     out = [(r["cpus"], r.get("n_tokens"), r.get("wall_s"), r.get("cpu_s"), first / r["wall_s"] if first and r.get("wall_s") else None, r["n_tokens"] / r["cpu_s"] if r.get("cpu_s") else None) for r in rows]
     return spark.createDataFrame(out, "cpus int, n_tokens long, wall_s double, cpu_s double, speedup double, tokens_per_cpu_s double")
@@ -137,7 +141,7 @@ def split_effect(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
     train, test = english(spark, sf_dir)
     rows, out = keep(score.distinct_windows(test, order)), []
     for k, method in ((1, "approximate"), (3, "approximate_split")):
-        cost = runner.run(method, sf_dir, (1000,), order)[0]
+        cost = _run(method, sf_dir, (1000,), order)[0]
         ppl = score.perplexity(baselines.split_windows(baselines.split(train, order, k), rows)).first()["ppl_known"]
         out.append((k, *(cost.get(c) for c in ("wall_s", "cpu_s", "rss_mb")), ppl, cost.get("reason")))
     return spark.createDataFrame(out, "k int, wall_s double, cpu_s double, rss_mb double, ppl_known double, reason string")
@@ -150,7 +154,7 @@ def disk_counts_effect(spark: SparkSession, sf_dir: str, permille: int = 1000, o
 
 def memory_sweep(spark: SparkSession, sf_dir: str, memory: tuple[str, ...] = ("1g", "2g", "4g"), order: int = 3) -> DataFrame:
     """Seconds and spilled bytes of the streaming estimator by the memory that it may use."""
-    return _rows(spark, [r for m in memory for r in runner.run("streaming", sf_dir, (1000,), order, memory=m)]).select("memory", "wall_s", "cpu_s", "rss_mb", "spill_bytes", "reason")
+    return _rows(spark, [r for m in memory for r in _run("streaming", sf_dir, (1000,), order, memory=m)]).select("memory", "wall_s", "cpu_s", "rss_mb", "spill_bytes", "reason")
 
 
 def smoothing_effect(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:

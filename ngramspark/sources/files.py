@@ -7,7 +7,7 @@ import json
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import quantize
+from ..operators import quantize, trie
 from ..plans.estimate import NGramModel
 from ..schemas import keys
 
@@ -71,3 +71,34 @@ def shard(model: NGramModel, name: str, buckets: int = 64) -> None:
         df.write.mode("overwrite").bucketBy(buckets, *keys(n)[:2]).sortBy(*keys(n)[:2]).saveAsTable(f"{name}_{n}")
 
 
+def sharded(spark: SparkSession, name: str, order: int) -> dict[int, DataFrame]:
+    """The orders of a model that ``shard`` wrote, for ``score.windows``."""
+    return {n: spark.table(f"{name}_{n}") for n in range(1, order + 1)}
+
+
+def save_trie(model: NGramModel, path: str) -> None:
+    """A folder for each order of the reversed trie, nodes in order."""
+    for n, df in trie.build(model.orders).items():
+        df.repartitionByRange("node").sortWithinPartitions("node").write.option("compression", "zstd").parquet(f"{path}/n={n}")
+
+
+def load_trie(spark: SparkSession, path: str, order: int) -> dict[int, DataFrame]:
+    return {n: spark.read.parquet(f"{path}/n={n}") for n in range(1, order + 1)}
+
+
+def from_trie(nodes: dict[int, DataFrame]) -> dict[int, DataFrame]:
+    """Tables r1 .. rn, p, b of a trie: each node's words are its parent's and its own."""
+    out, known = {}, None
+    for n in sorted(nodes):
+        rows = nodes[n].select("node", "parent", F.col("word").alias(f"r{n}"), "p", "b")
+        if known is not None:
+            rows = rows.join(known, F.col("parent") == F.col("of"))
+        known = rows.select(F.col("node").alias("of"), *keys(n))
+        out[n] = rows.select(*keys(n), "p", "b")
+    return out
+
+
+def save_backoffs(model: NGramModel, path: str) -> None:
+    """Backoffs alone, 4 bytes each, with the n-grams that they belong to: rows have no places here that could tell."""
+    for n, df in model.orders.items():
+        df.where("b IS NOT NULL").select(*keys(n), F.col("b").cast("float")).repartitionByRange(*keys(n)).sortWithinPartitions(*keys(n)).write.option("compression", "zstd").parquet(f"{path}/n={n}")

@@ -17,6 +17,17 @@ def source(spark: SparkSession, path: str, schema: str, files: int = 1) -> DataF
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path)
 
 
+def ticking(spark: SparkSession, rows_per_second: int = 100) -> DataFrame:
+    """A stream of made sentences, for trying things out: each tick writes its number's digits as words."""
+    ticks = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    return ticks.select(F.col("value").alias("doc_id"), F.lit(0).alias("sent_no"), F.split(F.col("value").cast("string"), "(?<=.)(?=.)").alias("tokens"))
+
+
+def to_files(stream: DataFrame, path: str, checkpoint: str):
+    """Starts a query that appends all there is to Parquet files."""
+    return stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
+
+
 def counts(sents: DataFrame, order: int) -> DataFrame:
     """Running counts of the top order: additive, so exact at any time."""
     return counting.windows(sents, order).groupBy(*keys(order)).agg(F.count("*").alias("c"))

@@ -4,8 +4,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from ngramspark.operators import adjust, corpus, counting, discounts, normalize, orders
-from ngramspark.plans import baselines, measure
-from ngramspark.plans.estimate import estimate
+from ngramspark.plans import baselines, measure, passes
+from ngramspark.plans.estimate import estimate, estimate_groups, prepared
+from ngramspark.plans.staging import keep, keep_dealt
 from ngramspark.schemas import keys
 
 TOY = ["the cat sat", "the cat ran", "a cat sat", "the dog sat", "a dog ran home"]
@@ -108,6 +109,75 @@ def test_empty_corpus(spark):
 
 
 def test_exchanges(spark, english):
-    top = counting.count_top(english[0], 3, "suffix")
-    tables = adjust.adjusted_counts(top, 3)
-    assert measure.exchanges(tables[2])["exchange"] == 1  # orders 3 and 2 share the one that deals the windows
+    """What ``estimate`` runs: the top counts are dealt once, and all orders from 3 on follow without an exchange; normalisation has one for them all."""
+    counted = counting.count_top(english[0], 5)
+    assert measure.exchanges(counted)["exchange"] == 1
+    stacked = passes.adjusted(counted, 5)
+    parts = {n: measure.exchanges(df)["exchange"] for n, df in adjust.adjusted_counts(keep_dealt(counted.repartition("r1", "r2", "r3")), 5).items()}
+    assert parts == {5: 0, 4: 0, 3: 0, 2: 1, 1: 2}
+    assert measure.exchanges(stacked)["exchange"] == 3
+    kept = keep(stacked, "files", "n")
+    _, table = passes.discounts_of(kept, "fallback", discounts.FALLBACK)
+    norm = passes.normalised(kept.where("n >= 3"), table, 5)
+    assert "hashpartitioning(n" in norm._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("order", [2, 3, 5])
+def test_passes_and_joins_agree(spark, english, order):
+    some = keep(english[0].where("doc_id < 90"))
+    a, b = estimate(some, order), estimate(some, order, normalize_method="join")
+    assert a.diff(b, 1e-12).isEmpty() and b.diff(a, 1e-12).isEmpty()
+    assert estimate(some, order, layout="suffix").diff(a, 1e-12).isEmpty()
+
+
+def test_encodings_agree(spark, english):
+    some, test = keep(english[0].where("doc_id < 60")), english[1].where("doc_id < 60")
+    text = estimate(some, 3)
+    for encoding in ("hash64", "dense32"):
+        coded = estimate(some, 3, encoding=encoding)
+        assert coded.orders[1].schema["r1"].dataType.simpleString() == {"hash64": "bigint", "dense32": "int"}[encoding]
+        assert coded.diff(text, 1e-12).isEmpty()
+        assert tuple(coded.perplexity(test).first()) == pytest.approx(tuple(text.perplexity(test).first()))
+    assert text.equals(text) and not text.equals(estimate(some, 3, unk="always"))
+
+
+def test_groups_are_models_of_their_own(spark, sf_dir):
+    docs = corpus.load(spark, sf_dir, "documents", ["doc_id", "lang", "text"], "doc_id < 120 AND lang IN ('en', 'fr')")
+    sents = keep(corpus.sentences(docs, by=["lang"]))
+    both = estimate_groups(sents, ["lang"], 4)
+    for lang in ("en", "fr"):
+        alone = estimate(sents.where(F.col("lang") == lang).drop("lang"), 4)
+        for n, df in alone.orders.items():
+            own = both.orders[n].where(F.col("lang") == lang).drop("lang")
+            rows = df.join(own.withColumnsRenamed({"p": "q", "b": "c"}), keys(n), "full_outer")
+            assert rows.where("abs(p - q) > 1e-12 OR abs(b - c) > 1e-12 OR (p IS NULL) <> (q IS NULL) OR (b IS NULL) <> (c IS NULL)").isEmpty()
+
+
+def test_reserved_tokens_and_empty_sentences(spark):
+    told = sents(spark, ["the <s> cat", "the </s> dog", ""])
+    told = told.withColumn("tokens", F.filter("tokens", lambda t: t != ""))
+    model = estimate(told, 2)
+    words = {r["r1"] for r in model.orders[1].where("p IS NOT NULL").collect()}
+    assert {"\\<s>", "\\</s>"} <= words and "<s>" not in words
+    with pytest.raises(Exception, match="like a marker"):
+        estimate(told, 2, reserved="error")
+    ends = lambda **o: estimate(told, 1, **o).orders[1].where("r1 = '</s>'").count()
+    assert ends() == ends(keep_empty=False) == 1
+    top = lambda **o: counting.count_top(prepared(told, **o), 1).where("r1 = '</s>'").first()["c"]
+    assert (top(), top(keep_empty=False)) == (3, 2)
+
+
+def test_unknown_word_under_a_threshold(spark):
+    toy = sents(spark, TOY)
+    share = estimate(toy, 2)
+    for threshold, gathered in ((0.05, False), (0.5, True)):
+        m = estimate(toy, 2, unk="concentrate", unk_threshold=threshold)
+        p = m.orders[1].where("r1 = '<unk>'").first()["p"]
+        assert p == pytest.approx(m.b_empty if gathered else share.b_empty / share.vocab_size)
+        assert m.mass(1).first()["total"] == pytest.approx(1)
+
+
+def test_staging_modes(spark, english):
+    some = keep(english[0].where("doc_id < 20"))
+    models = [estimate(some, 2, checkpoint=mode) for mode in ("files", "checkpoint", "none")]
+    assert all(models[0].diff(m, 1e-12).isEmpty() for m in models[1:])

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ngramspark.functions import udfs
 from ngramspark.operators import collapse, corpus, counting, quantize, rerank, score, trie, vocab
-from ngramspark.plans import baselines, costmodel, measure
+from ngramspark.plans import baselines, costmodel, measure, workloads
 from ngramspark.plans.estimate import estimate
 from ngramspark.plans.staging import keep
 from ngramspark.schemas import UNKNOWN, keys
@@ -133,3 +133,61 @@ def test_cost_models():
     assert costmodel.network_copies(5, True) == 15 and costmodel.network_copies(5, False) == 5
     assert costmodel.merge_sort(1 << 40, 64 << 30)["passes"] == 1
     assert costmodel.disk_copies(1, True) == 1 and costmodel.disk_copies(1, False) == 3
+
+
+def test_more_files(spark, data, model, tmp_path):
+    """Tries, shards and backoffs give the model back; corpora come from text, JSON and lists."""
+    files.save_trie(model, str(tmp_path / "trie"))
+    got = files.from_trie(files.load_trie(spark, str(tmp_path / "trie"), 3))
+    for n, df in model.orders.items():
+        assert got[n].count() == df.where("p IS NOT NULL OR b IS NOT NULL").count() or n > 1
+    known = model.orders[3].where("p IS NOT NULL")
+    assert got[3].select(*keys(3), "p").exceptAll(known.select(*keys(3), "p")).isEmpty()
+    files.shard(model, "sharded_model", 4)
+    rows = score.distinct_windows(data[1], 3)
+    a, b = (score.perplexity(score.windows(o, rows)).first() for o in (model.orders, files.sharded(spark, "sharded_model", 3)))
+    assert tuple(a) == pytest.approx(tuple(b))
+    files.save_backoffs(model, str(tmp_path / "backoffs"))
+    assert spark.read.parquet(str(tmp_path / "backoffs/n=1")).count() == model.orders[1].where("b IS NOT NULL").count()
+    top = keep(counting.count_top(data[0], 3))
+    files.save_counts(top, str(tmp_path / "counts"), 3)
+    assert files.load_counts(spark, str(tmp_path / "counts")).exceptAll(top).isEmpty()
+    (tmp_path / "a.txt").write_text("one two\nthree\n")
+    assert [r["text"] for r in files.read_text(spark, str(tmp_path / "a.txt")).collect()] == ["one two", "three"]
+    assert files.read_text(spark, str(tmp_path / "a.txt"), whole=True).count() == 1
+    (tmp_path / "a.json").write_text('{"doc_id": 1, "text": "x"}\n{broken\n')
+    assert sorted((r["doc_id"] or 0, r["_corrupt"]) for r in files.read_json(spark, str(tmp_path / "a.json")).collect()) == [(0, "{broken"), (1, None)]
+    (tmp_path / "a.tsv").write_text("a b\t3\nc\t1\n")
+    assert {(r["gram"], r["c"]) for r in files.read_grams_csv(spark, str(tmp_path / "a.tsv")).collect()} == {("a b", 3), ("c", 1)}
+
+
+def test_pieces_by_task(spark, data):
+    some = data[0].where("doc_id < 30")
+    got = baselines.split_resident(some, 2, 3)
+    one = baselines.resident([r["tokens"] for r in some.where("pmod(doc_id, 3) = 1").collect()], 2)
+    rows = {(r["n"], tuple(r["gram"].split(" "))): (r["p"], r["b"]) for r in got.where("piece = 1").collect()}
+    assert rows == {(n, g): (None if p is None else pytest.approx(p), None if b is None else pytest.approx(b)) for n, e in one.items() for g, (p, b) in e.items()}
+
+
+def test_tuning_by_pairs(data, model):
+    rows = keep(rerank.features(rerank.candidates(data[1]), {"good": model.orders})).withColumn("noise", F.crc32(F.concat_ws("|", "id", "k")) / 1e9)
+    weights = rerank.tune_by_pairs(rows, ["good", "noise"], 15)
+    assert weights["good"] > 0 and abs(weights["noise"]) * 2 < abs(weights["good"]) * 50
+    bleu = lambda w: measure.bleu(rerank.best(rows, w).select("id", "hyp", "ref")).first()["bleu"]
+    assert bleu(weights) > bleu({"noise": 1.0})
+
+
+def test_bins(model):
+    """Bins of equal mass serve rare entries, those of equal width all alike."""
+    for method in ("width", "mass"):
+        coded, book = quantize.apply(model.orders, quantize.train(model.orders, 4, method))
+        sizes = [r["n_values"] for r in book.where("n = 2 AND kind = 'p'").collect()]
+        assert sum(sizes) == model.orders[2].where("p IS NOT NULL").count() and len(sizes) <= 16
+
+
+def test_processes_of_their_own(spark, sf_dir):
+    rows = workloads.cost_sweep(spark, sf_dir, (500, 1000), 2, ("streaming", "resident")).collect()
+    assert [(r["method"], r["permille"]) for r in rows] == [("streaming", 500), ("streaming", 1000), ("resident", 500), ("resident", 1000)]
+    for r in rows:
+        assert r["reason"] is None and r["wall_s"] > 0 and r["cpu_s"] > 0 and r["rss_mb"] > 100
+    assert rows[1]["shuffle_bytes"] > 0 and rows[0]["n_tokens"] < rows[1]["n_tokens"]
