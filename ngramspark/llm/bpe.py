@@ -7,7 +7,7 @@ text falls into fragments at these cuts; each fragment is encoded on its own and
 the ids are concatenated. Fragments repeat (they are mostly words), so a worker
 encodes a distinct fragment once and keeps the result in a bounded cache.
 
-``tests/llm/test_bpe.py`` holds ids and decoded texts against the library's own
+``tests/llm/test_documents.py`` holds ids and decoded texts against the library's own
 ``encode`` and ``decode`` on whole texts.
 
 Defined results: null and empty texts have no ids and decode to an empty text; a

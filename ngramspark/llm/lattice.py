@@ -14,8 +14,9 @@ row from the start.
 
 Defined results: vectors that are null, zero, or hold null or non-finite components,
 and vectors of a different length than the other, link with nothing; rows with a null
-id link with nothing and have no component; an empty table gives an empty result;
-other columns are ignored.
+id link with nothing and have no component; rows of one id are vectors of their own,
+each counted as a link of the other where they are near; vectors of any length are
+taken whole; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations

@@ -9,7 +9,8 @@ merged: first within the partition, then across partitions in rounds of at most
 One window of the whole table stays short at most.
 
 Defined results: a null or empty text is the end token alone; a null id is kept;
-repeated rows are packed each; an empty table gives no pieces.
+repeated rows are packed each; a text of any length is taken whole, over as many
+sequences as it needs; other columns are ignored; an empty table gives no pieces.
 """
 
 from __future__ import annotations
