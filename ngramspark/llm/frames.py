@@ -7,6 +7,10 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: A key with more than one in this many of all rows is hot; there are fewer than this many such keys.
+SHARE = 1000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -40,6 +44,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def join_keys(rows: DataFrame, one: DataFrame, keys: list[str], n: str) -> DataFrame:
+    """Inner join with ``one``, a cut frame of a row for each key, whose ``n`` tells how many of ``rows`` have it. Hot keys are broadcast, ``SHARE`` rows at most, so that their rows stay where they are; the others are dealt by key."""
+    total = one.agg(F.sum(n)).first()[0] or 0
+    hot = F.col(n) * SHARE > total
+    common = F.broadcast(one.filter(hot))
+    rare = rows.join(F.broadcast(one.filter(hot).select(keys)), keys, "left_anti").join(one.filter(~hot), keys)
+    return rows.join(common, keys).unionByName(rare)
+
+
 def spool(df: DataFrame) -> DataFrame:
     """Like ``cut``, for large frames: written as compressed Parquet to the same folder and read back. The files go when the application ends."""
     spark = df.sparkSession

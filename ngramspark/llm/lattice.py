@@ -10,7 +10,8 @@ Cells are dealt in tiles of bounded size: a crowded cell is cut into blocks, and
 each pair of blocks is one tile, compared by one matrix product. A tile gives back
 counts and spanning links, never all its pairs; a pair counts in the first table and
 cell that it shares, which both vectors' lists of cells tell. Equal vectors are one
-row from the start.
+row from the start. Cells and vectors that a large share of all rows have aren't dealt
+by key: their sizes are broadcast.
 
 Defined results: vectors that are null, zero, or hold null or non-finite components,
 and vectors of a different length than the other, link with nothing; rows with a null
@@ -29,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .frames import cut
+from .frames import cut, join_keys
 from .words import mix
 
 THRESHOLD = 0.9
@@ -105,6 +106,10 @@ def _usable(vector: str) -> Column:
     return c.isNotNull() & fine & F.exists(c, lambda x: x != 0)
 
 
+def _key(vector: str) -> list[Column]:
+    return [F.xxhash64(F.lit(seed), vector).alias(k) for k, seed in (("key_a", 1), ("key_b", 2))]
+
+
 def _unit(rows: list | np.ndarray) -> np.ndarray:
     m = np.asarray(rows, np.float64)
     m = m / np.abs(m).max(axis=1, keepdims=True)  # so that squares neither vanish nor overflow
@@ -227,18 +232,20 @@ def neighbours(vectors: DataFrame, vec_id: str = "vec_id", vector: str = "embedd
     classes = cut(usable.groupBy("vector").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n")))
     filed = cut(_file(classes, tables, probes, scale))
     entries = filed.select("rep", F.explode(F.array_distinct("cells")).alias("cell"))
-    crowd = entries.groupBy("cell").agg(F.count("*").alias("n")).filter("n > 1").select("cell", F.ceil(F.col("n") / block).cast("int").alias("blocks"))
-    placed = entries.join(crowd, "cell").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    crowd = cut(entries.groupBy("cell").agg(F.count("*").alias("size")).filter("size > 1").withColumn("blocks", F.ceil(F.col("size") / block).cast("int")))
+    placed = join_keys(entries, crowd, ["cell"], "size").withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    full = placed.join(classes.select("rep", "vector", "n"), "rep").join(filed, "rep")
     # a vector of block i goes to the tiles (i, j) for all j
     others = F.sequence(F.lit(0), F.col("blocks") - 1)
-    dealt = placed.select("rep", "cell", "block", F.explode(others).alias("other")).select("rep", "cell", "block", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"))
-    full = dealt.join(classes.select("rep", "vector", "n"), "rep").join(filed, "rep")
-    tiles = full.select("rep", "n", "cell", "low", "high", "block", "vector", "cells").repartition("cell", "low", "high").sortWithinPartitions("cell", "low", "high")
+    dealt = full.withColumn("other", F.explode(others)).withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")})
+    tiles = dealt.select("rep", "n", "cell", "low", "high", "block", "vector", "cells").repartition("cell", "low", "high").sortWithinPartitions("cell", "low", "high")
     found = cut(tiles.mapInArrow(_compare(threshold), "rep long, links long, other long"))
     counts = found.groupBy("rep").agg(F.sum("links").alias("links"))
     label = components(found.select(F.col("rep").alias("a"), F.col("other").alias("b")))
-    class_rows = classes.join(counts, "rep", "left").join(label, F.col("rep") == F.col("node"), "left").select("vector", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("links"), F.coalesce("component_id", "rep").alias("component"))
+    class_rows = classes.join(counts, "rep", "left").join(label, F.col("rep") == F.col("node"), "left").select("n", *_key("vector"), (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("links"), F.coalesce("component_id", "rep").alias("component"))
     marked = own.withColumn("usable", F.coalesce(F.col("vec_id").isNotNull() & _usable("vector"), F.lit(False)))
-    joined = marked.filter("usable").join(class_rows, "vector").select("vec_id", F.col("links").alias("n_links"), F.col("component").alias("component_id"))
+    # copies of one vector find their class by 128 bits over it
+    keyed = marked.filter("usable").select("vec_id", *_key("vector"))
+    joined = join_keys(keyed, cut(class_rows), ["key_a", "key_b"], "n").select("vec_id", F.col("links").alias("n_links"), F.col("component").alias("component_id"))
     alone = marked.filter("NOT usable").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return joined.unionByName(alone).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))

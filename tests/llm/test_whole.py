@@ -3,9 +3,11 @@
 import random
 import string
 
+import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
-from ngramspark.llm import components, jaccard, pii, quality, secret_scan, substrings
+from ngramspark.llm import components, frames, jaccard, lattice, pii, quality, secret_scan, substrings
 from ngramspark.llm.frames import table
 
 PASSAGE = " ".join(f"shared{i}" for i in range(60))
@@ -110,3 +112,23 @@ def test_long_chains_and_hot_roots(spark):
     for most in (1 << 18, 700, 0):
         got = {r["node"]: r["component_id"] for r in components.components(df, most=most).collect()}
         assert got == {i: 0 for i in range(1, 301)} | {1000 + i: 1000 for i in range(1, 500)} | {2000: 1000}
+
+
+@pytest.mark.parametrize("share", [1000, 8, 0])
+def test_hot_cells_and_vectors_are_whole(spark, monkeypatch, share):
+    """A third of all rows in one cell, a third with one vector and one id: links as by brute force, whichever keys are hot."""
+    monkeypatch.setattr(frames, "SHARE", share)
+    rng = np.random.default_rng(3)
+    crowd = rng.normal(size=16) + rng.normal(size=(150, 16)) * 0.05
+    same = np.repeat(rng.normal(size=(1, 16)), 150, axis=0)
+    same[::2, 3], same[1::2, 3] = 0.0, -0.0  # equal, and so one vector
+    every = np.concatenate([crowd, same, rng.normal(size=(150, 16))]).astype(np.float32)
+    ids = [*range(150), *[500] * 100, *range(501, 551), *range(1000, 1150)]
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in zip(ids, every, strict=True)], "vec_id long, embedding array<float>").repartition(5)
+    unit = every.astype(float) / np.linalg.norm(every.astype(float), axis=1, keepdims=True)
+    near = unit @ unit.T >= 0.9
+    least = np.array(ids)
+    for _ in range(len(ids)):
+        least = np.where(near, least, 1 << 40).min(axis=1)
+    want = sorted((i, int(n) - 1, int(c), i == c) for i, n, c in zip(ids, near.sum(axis=1), least, strict=True))
+    assert sorted(tuple(r) for r in lattice.neighbours(df, tables=8, block=16).select("vec_id", "n_links", "component_id", "kept").collect()) == want
