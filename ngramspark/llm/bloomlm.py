@@ -83,15 +83,20 @@ class Tokens:
         self.code[np.arange(len(w)) + w.rows()] = w.codes
         # the word before: at a row's head the end token, as it stands before any text
         self.before = np.append(self.end, self.code[:-1])[: len(self.code)]
-        own = np.append(hashes(self.vocabulary), _END_HASH)
+        self.hashes = hashes(pa.concat_arrays([self.vocabulary, pa.array([END], pa.large_string())]))
+        own = np.append(self.hashes[:-1], _END_HASH)
         self.pair = mix(own[self.before] * _PAIR + own[self.code]) >> np.uint64(8)  # 56 bits, 7 bytes when they travel
 
 
-def _probe(pairs: np.ndarray, level: int, k: int, bits: np.ndarray | np.uint64) -> np.ndarray:
-    """The k-th bit of each pair at a level, within a segment of so many bits (under 2 ** 32)."""
+def _start(pairs: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
+    """Where each pair's probes at a level begin, and the step from one to the next."""
     x = mix(pairs + np.uint64((level + 1) * 0x9E3779B97F4A7C15 % 2**64))
-    x += np.uint64(k) * ((x >> np.uint64(32)) | np.uint64(1))
-    return ((x & np.uint64(0xFFFFFFFF)) * bits) >> np.uint64(32)
+    return x, (x >> np.uint64(32)) | np.uint64(1)
+
+
+def _bit(x: np.ndarray, bits: np.ndarray | np.uint64) -> np.ndarray:
+    """The bit of a probe within a segment of so many bits (under 2 ** 32)."""
+    return (((x & np.uint64(0xFFFFFFFF)) * bits) >> np.uint64(32)).view(np.int64)
 
 
 def _segment(pairs: np.ndarray, segments: int) -> np.ndarray:
@@ -105,8 +110,10 @@ def build_segment(pairs: np.ndarray, counts: np.ndarray, bits: int = BITS) -> by
     data = np.zeros(size, bool)
     level = 0
     while len(pairs):
-        for k in range(HASHES):
-            data[_probe(pairs, level, k, np.uint64(size)).astype(np.int64)] = True
+        x, step = _start(pairs, level)
+        for _ in range(HASHES):
+            data[_bit(x, np.uint64(size))] = True
+            x += step
         level += 1
         pairs, top = pairs[top > level], top[top > level]
     return np.packbits(data, bitorder="little").tobytes()
@@ -122,18 +129,47 @@ class FrequencyFilter:
         """The quantised counts of the pairs (0: unseen)."""
         found = np.zeros(len(pairs), np.int64)
         segment = _segment(pairs, len(self.bits))
-        left = np.flatnonzero(self.bits[segment] > 0)  # no training pair is in an empty segment
+        order = np.argsort(segment, kind="stable")  # one segment after the other, which the processor's cache may hold
+        order = order[self.bits[segment[order]] > 0]  # no training pair is in an empty segment
+        left, bits, start = pairs[order], self.bits[segment[order]], self.starts[segment[order]]
         for q, value in enumerate(LEVELS):
-            for k in range(HASHES):  # most misses end at the first probes
-                at = _probe(pairs[left], q, k, self.bits[segment[left]])
-                byte = self.data[self.starts[segment[left]] + (at >> np.uint64(3)).astype(np.int64)]
-                left = left[(byte >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1]
+            x, step = _start(left, q)
+            alive = np.ones(len(left), bool)
+            for _ in range(HASHES):
+                at = _bit(x, bits)
+                alive &= (self.data[start + (at >> 3)] >> (at & 7).astype(np.uint8)) & 1 == 1
+                x += step
+                if np.count_nonzero(alive) < 0.75 * len(alive):  # most misses end at the first probes
+                    order, left, bits, start, x, step = (v[alive] for v in (order, left, bits, start, x, step))
+                    alive = np.ones(len(left), bool)
+            order, left, bits, start = (v[alive] for v in (order, left, bits, start))
             if not len(left):
                 break
-            found[left] = value
+            found[order] = value
         return found
 
 
+class _Hot:
+    """Places of the frequent words: found by hash, and taken where the word is the same. A word that isn't found counts as not frequent."""
+
+    def __init__(self, words: pa.Array):
+        self.words, own = words, hashes(words)
+        self.order = np.argsort(own)
+        self.hashes = own[self.order]
+
+    def places(self, words: pa.Array, own: np.ndarray) -> np.ndarray:
+        """Of each word with its hash its place, or -1."""
+        out = np.full(len(words), -1, np.int64)
+        if not len(self.hashes):
+            return out
+        at = np.minimum(np.searchsorted(self.hashes, own), len(self.hashes) - 1)
+        hit = np.flatnonzero(self.hashes[at] == own)
+        place = self.order[at[hit]]
+        same = pc.equal(words.take(pa.array(hit)), self.words.take(pa.array(place))).to_numpy(zero_copy_only=False)
+        out[hit[same]] = place[same]
+        return out
+
+
 def _add_up(words: list[pa.Table]) -> pa.Table:
     return pa.concat_tables(words).group_by("word").aggregate([("n", "sum")]).rename_columns(["word", "n"])
 
@@ -319,7 +355,8 @@ def _scored(docs: DataFrame, filter_, hot, n: int, v: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         frequent = pa.ipc.open_stream(hot.value).read_all().combine_chunks()
-        words = frequent.column("word").cast(pa.large_string())
+        column = frequent.column("word").cast(pa.large_string())
+        words = _Hot(column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column)
         base, both, spread = (np.append(x, 0.0) for x in _word_terms(frequent.column("c").to_numpy().astype(np.float64), n, v))
         for b in chunks(batches, "text", CHUNK):
             t = Tokens(b.column("text"))
@@ -328,7 +365,7 @@ def _scored(docs: DataFrame, filter_, hot, n: int, v: int) -> DataFrame:
             found = (filter_.value if filter_ else _Answered(b)).counts(distinct)[inverse]
             seen, unseen = np.flatnonzero(found > 0), np.flatnonzero(found == 0)
             score = np.bincount(t.row[seen], np.log10(found[seen]), rows).astype(np.float64)
-            place = pc.index_in(pa.concat_arrays([t.vocabulary, pa.array([END], pa.large_string())]), value_set=words).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
+            place = words.places(pa.concat_arrays([t.vocabulary, pa.array([END], pa.large_string())]), t.hashes)
             hot_here = place[t.code]
             score += np.bincount(t.row[unseen], base[hot_here[unseen]], rows)
             score += np.bincount(t.row[unseen], spread[place[t.before[unseen]]], rows)
