@@ -54,7 +54,7 @@ MOST_BYTES = 256 << 20
 #: Training tokens of a segment, and segments at least.
 SEGMENT_TOKENS, SEGMENTS = 1 << 21, 64
 #: Bytes of text handled at once, and what a task holds to combine equal tokens before the exchange.
-CHUNK, HELD = 2 << 20, 1 << 21
+CHUNK, HELD = 1 << 20, 1 << 21
 SPREAD, GROWTH = 4.0, 0.8
 
 _END_HASH, _PAIR = np.uint64(0xA24BAED4963EE407), np.uint64(0x9FB21C651E98DF25)
