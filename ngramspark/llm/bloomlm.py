@@ -20,10 +20,10 @@ pair need the filter alone. Terms of a word need its exact count: those of up to
 The filter is built in segments, one task for each from its own pairs, and each as
 large as its pairs need; segments grow in number with the training tokens. A filter
 of up to ``MOST_BYTES`` is broadcast, and texts are scored where they are read. A
-larger one stays where it is: pairs go to their segments, and the counts of those
-that are seen come back to their texts. Both ways probe the same filter and give the
-same scores; the second moves each pair of a text twice and broadcasts no more than
-the frequent words.
+larger one stays where it is: texts are put into blocks, the distinct pairs of a block
+go to their segments once, in order and as the steps between them, and a byte for each
+comes back to the block. The same pairs build a segment and are probed in it. Both ways
+give the same scores; the second broadcasts no more than the frequent words.
 
 Defined results: a null or empty text is the end token alone; a document without id
 counts as training; rows of one id are scored each, equal rows alike; without
@@ -38,11 +38,12 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .frames import spool
-from .words import Words, chunks, hashes, mix
+from .words import Words, chunks, hashes, mix, release
 
 #: No word holds a line break, so the end of a text can't be taken for one.
 END = "\n"
@@ -55,6 +56,8 @@ MOST_BYTES = 256 << 20
 SEGMENT_TOKENS, SEGMENTS = 1 << 21, 64
 #: Bytes of text handled at once, and what a task holds to combine equal tokens before the exchange.
 CHUNK, HELD = 1 << 20, 1 << 21
+#: Bytes of text of a block, whose distinct pairs travel together.
+BLOCK = 1 << 22
 SPREAD, GROWTH = 4.0, 0.8
 
 _END_HASH, _PAIR = np.uint64(0xA24BAED4963EE407), np.uint64(0x9FB21C651E98DF25)
@@ -85,7 +88,7 @@ class Tokens:
         self.before = np.append(self.end, self.code[:-1])[: len(self.code)]
         self.hashes = hashes(pa.concat_arrays([self.vocabulary, pa.array([END], pa.large_string())]))
         own = np.append(self.hashes[:-1], _END_HASH)
-        self.pair = mix(own[self.before] * _PAIR + own[self.code]) >> np.uint64(8)  # 56 bits, 7 bytes when they travel
+        self.pair = mix(own[self.before] * _PAIR + own[self.code]) >> np.uint64(16)  # 48 bits, some four bytes when they travel in order
 
 
 def _start(pairs: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
@@ -100,7 +103,8 @@ def _bit(x: np.ndarray, bits: np.ndarray | np.uint64) -> np.ndarray:
 
 
 def _segment(pairs: np.ndarray, segments: int) -> np.ndarray:
-    return ((pairs >> np.uint64(24)) % np.uint64(segments)).astype(np.int64)
+    """Ranges of pairs of 48 bits: pairs in order are in order of their segments."""
+    return ((((pairs >> np.uint64(16)) & np.uint64(0xFFFFFFFF)) * np.uint64(segments)) >> np.uint64(32)).astype(np.int64)
 
 
 def build_segment(pairs: np.ndarray, counts: np.ndarray, bits: int = BITS) -> bytes:
@@ -206,22 +210,34 @@ def _combine(pairs: np.ndarray, counts: np.ndarray | None = None) -> tuple[np.nd
     return pairs[first], np.add.reduceat(counts, first) if len(first) else counts
 
 
-_BLOB = "segment int, pairs binary, counts binary, large binary"
+_PACKED = ["steps", "far", "counts", "large"]
+_BLOB = "segment int, " + ", ".join(f"{k} binary" for k in _PACKED)
 
 
-def _pack(segment: int, pairs: np.ndarray, counts: np.ndarray) -> list:
-    """Pairs of a segment as one row: 7 bytes for each, one for its count, 4 more for a count of over 255."""
-    large = counts > 255
-    narrow = np.ascontiguousarray(pairs.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :7])
-    return [segment, narrow.tobytes(), np.where(large, 0, counts).astype(np.uint8).tobytes(), counts[large].astype("<u4").tobytes()]
+def _pack(pairs: np.ndarray, counts: np.ndarray) -> list[bytes]:
+    """Distinct pairs in order, as the steps from one to the next: four bytes for each, two more that are mostly zero; one for its count, four more for a count of over 254."""
+    step, large = np.diff(pairs, prepend=np.uint64(0)), counts > 254
+    return [x.tobytes() for x in (step.astype("<u4"), (step >> np.uint64(32)).astype("<u2"), np.where(large, 255, counts).astype(np.uint8), counts[large].astype("<u4"))]
 
 
-def _unpack(pairs: bytes, counts: bytes, large: bytes) -> tuple[np.ndarray, np.ndarray]:
-    wide = np.zeros((len(counts), 8), np.uint8)
-    wide[:, :7] = np.frombuffer(pairs, np.uint8).reshape(-1, 7)
+def _unpack(steps: bytes, far: bytes, counts: bytes, large: bytes) -> tuple[np.ndarray, np.ndarray]:
+    step = np.frombuffer(far, "<u2").astype(np.uint64) << np.uint64(32) | np.frombuffer(steps, "<u4").astype(np.uint64)
     n = np.frombuffer(counts, np.uint8).astype(np.int64)
-    n[n == 0] = np.frombuffer(large, "<u4")
-    return wide.view("<u8").ravel(), n
+    n[n == 255] = np.frombuffer(large, "<u4")
+    return np.cumsum(step, dtype=np.uint64), n
+
+
+def _blobs(pairs: np.ndarray, counts: np.ndarray, segments: int, block: int | None = None) -> Iterator[pa.RecordBatch]:
+    """Distinct pairs in order as rows of ``_BLOB``, one for each segment; with a block, its number stands in front."""
+    segment = _segment(pairs, segments)
+    first = np.flatnonzero(np.append(True, segment[1:] != segment[:-1])[: len(pairs)])
+    ends = np.append(first[1:], len(pairs))
+    for at in range(0, len(first), 64):
+        rows = [_pack(pairs[i:j], counts[i:j]) for i, j in zip(first[at : at + 64], ends[at : at + 64], strict=True)]
+        columns = [pa.array(segment[first[at : at + 64]], pa.int32()), *(pa.array(x, pa.binary()) for x in zip(*rows, strict=True))]
+        if block is not None:
+            columns.insert(0, pa.array([block] * len(rows), pa.int64()))
+        yield pa.RecordBatch.from_arrays(columns, ["block"] * (block is not None) + ["segment", *_PACKED])
 
 
 def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
@@ -229,14 +245,7 @@ def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def flush() -> Iterator[pa.RecordBatch]:
-            pair, n = _combine(np.concatenate(held))
-            segment = _segment(pair, segments)
-            order = np.argsort(segment, kind="stable")
-            segment, pair, n = segment[order], pair[order], n[order]
-            first = np.flatnonzero(np.append(True, segment[1:] != segment[:-1]))
-            blobs = [_pack(segment[i], pair[i:j], n[i:j]) for i, j in zip(first, np.append(first[1:], len(pair)), strict=True)]
-            for at in range(0, len(blobs), 16):
-                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*blobs[at : at + 16], strict=True), (pa.int32(), *[pa.binary()] * 3), strict=True)], ["segment", "pairs", "counts", "large"])
+            yield from _blobs(*_combine(np.concatenate(held)), segments)
 
         held, size = [], 0
         for b in chunks(batches, "text", CHUNK):
@@ -251,7 +260,7 @@ def _filter(docs: DataFrame, segments: int, bits: int) -> DataFrame:
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pairs, counts, fresh = [], [], 0
         for b in batches:
-            for row in zip(*(b.column(k).to_pylist() for k in ("pairs", "counts", "large")), strict=True):
+            for row in zip(*(b.column(k).to_pylist() for k in _PACKED), strict=True):
                 p, c = _unpack(*row)
                 pairs.append(p)
                 counts.append(c)
@@ -281,57 +290,70 @@ def load(built: DataFrame, segments: int) -> FrequencyFilter:
     return FrequencyFilter(data, starts)
 
 
-def _answers(texts: DataFrame, built: DataFrame, segments: int) -> DataFrame:
-    """``key_a, key_b, answers``: the seen pairs of each text with their quantised counts. Pairs go to the segments of the filter, which stay apart."""
+def _blocks(texts: DataFrame) -> DataFrame:
+    """``block, rows``: the texts in blocks, each a compressed Arrow stream. They are kept, as pairs are asked for and answered by block."""
 
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in chunks(batches, "text", CHUNK):
-            t = Tokens(b.column("text"))
-            order = np.lexsort((t.pair, t.row))
-            row, pair = t.row[order], t.pair[order]
-            new = np.append(True, (row[1:] != row[:-1]) | (pair[1:] != pair[:-1]))[: len(row)]
-            row, pair = row[new], pair[new]
-            for at in range(0, len(row), 1 << 17):
-                r, p = pa.array(row[at : at + (1 << 17)]), pair[at : at + (1 << 17)]
-                yield pa.RecordBatch.from_arrays([pa.array(_segment(p, segments)), b.column("key_a").take(r), b.column("key_b").take(r), pa.array(p.view(np.int64)), pa.nulls(len(p), pa.binary())], ["segment", "key_a", "key_b", "pair", "data"])
-
-    def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, own = None, None
-        for b in batches:
-            segment, data = b.column("segment").to_numpy(), b.column("data")
-            for s in np.unique(segment):
-                here = np.flatnonzero(segment == s)
-                rows = b.slice(here[0], len(here))  # sorted: the rows of a segment stand together, the filter's first
-                first = rows.column("data")[0]
-                if first.is_valid:
-                    at, own = s, FrequencyFilter(np.frombuffer(first.as_py(), np.uint8), np.array([0, len(first.as_py())]))
-                    rows = rows.slice(1)
-                if at != s or not rows.num_rows:
-                    continue  # a segment without a training pair
-                found = own.counts(rows.column("pair").to_numpy().view(np.uint64))
-                seen = pa.array(found > 0)
-                yield pa.RecordBatch.from_arrays([*(rows.column(k).filter(seen) for k in ("key_a", "key_b", "pair")), pa.array(found[found > 0])], ["key_a", "key_b", "pair", "n"])
-
-    nothing = [F.lit(None).cast("long").alias(k) for k in ("key_a", "key_b", "pair")]
-    asked = texts.select("text", "key_a", "key_b").mapInArrow(ask, "segment long, key_a long, key_b long, pair long, data binary")
-    both = asked.unionByName(built.select("segment", *nothing, "data")).repartition(segments, "segment").sortWithinPartitions("segment", F.col("data").isNull())
-    answered = both.mapInArrow(probe, "key_a long, key_b long, pair long, n long")
-    return answered.groupBy("key_a", "key_b").agg(F.collect_list("pair").alias("pairs"), F.collect_list("n").alias("counts"))
-
-
-class _Answered:
-    """The counts that came back to the texts of a chunk."""
-
-    def __init__(self, b: pa.RecordBatch):
-        pairs, counts = (pc.list_flatten(b.column(k)).to_numpy(zero_copy_only=False) for k in ("pairs", "counts"))
-        self.pairs, at = np.unique(pairs.astype(np.int64).view(np.uint64), return_index=True)
-        self.n = counts.astype(np.int64)[at]
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        task = TaskContext.get().partitionId()
+        for i, b in enumerate(chunks(batches, "text", BLOCK)):
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, b.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+                out.write_batch(b)
+            yield pa.RecordBatch.from_arrays([pa.array([task << 32 | i]), pa.array([sink.getvalue().to_pybytes()], pa.binary())], ["block", "rows"])
+
+    return spool(texts.mapInArrow(run, "block long, rows binary"))
+
+
+def _opened(rows: bytes) -> pa.RecordBatch:
+    return pa.ipc.open_stream(rows).read_next_batch()
 
-    def counts(self, pairs: np.ndarray) -> np.ndarray:
-        at = np.searchsorted(self.pairs, pairs)
-        known = np.append(self.pairs, np.uint64(0))[at] == pairs
-        known &= at < len(self.pairs)
-        return np.where(known, np.append(self.n, 0)[at], 0)
+
+def _answers(blocks: DataFrame, segments: int, bits: int) -> DataFrame:
+    """``block, found``: for each block its segments with a byte for each of its distinct pairs in order, 0 for an unseen one and else its level, from 1. Each segment is built from the pairs of training rows that come to it, and then probed."""
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for block, rows in zip(batch.column("block").to_pylist(), batch.column("rows"), strict=True):
+                b = _opened(rows.as_py())
+                t = Tokens(b.column("text"))
+                own = ~b.column("held_out").to_numpy(zero_copy_only=False)[t.row]
+                pair, at = np.unique(t.pair, return_inverse=True)
+                yield from _blobs(pair, np.bincount(at[own], minlength=len(pair)), segments, block)
+
+    def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, list] = {}
+        for batch in batches:
+            for segment, *row in zip(*(batch.column(k).to_pylist() for k in ("segment", "block", *_PACKED)), strict=True):
+                held.setdefault(segment, []).append(row)
+        while held:
+            segment, rows = held.popitem()
+            pairs, counts = zip(*(_unpack(*row[1:]) for row in rows), strict=True)
+            ends = np.cumsum([0, *map(len, pairs)])
+            distinct, at = np.unique(np.concatenate(pairs), return_inverse=True)
+            n = np.bincount(at, np.concatenate(counts), len(distinct)).astype(np.int64)
+            trained = n > 0
+            level = np.zeros(len(distinct), np.uint8)
+            if trained.any():
+                data = np.frombuffer(build_segment(distinct[trained], n[trained], bits), np.uint8)
+                own = FrequencyFilter(data, np.array([0, len(data)]))
+                for i in range(0, len(distinct), 1 << 18):
+                    level[i : i + (1 << 18)] = np.searchsorted(LEVELS, own.counts(distinct[i : i + (1 << 18)]), side="right")
+            level = level[at]
+            for i in range(0, len(rows), 256):
+                some = range(i, min(i + 256, len(rows)))
+                yield pa.RecordBatch.from_arrays([pa.array([rows[k][0] for k in some], pa.int64()), pa.array([segment] * len(some), pa.int32()), pa.array([level[ends[k] : ends[k + 1]].tobytes() for k in some], pa.binary())], ["block", "segment", "levels"])
+        release()
+
+    asked = blocks.mapInArrow(ask, "block long, " + _BLOB).repartition(segments, "segment")
+    return asked.mapInArrow(answer, "block long, segment int, levels binary").groupBy("block").agg(F.collect_list(F.struct("segment", "levels")).alias("found"))
+
+
+def _told(found: list[dict], pairs: int) -> np.ndarray:
+    """The counts of a block's distinct pairs in order."""
+    level = np.frombuffer(b"".join(x["levels"] for x in sorted(found or [], key=lambda x: x["segment"])), np.uint8)
+    if len(level) != pairs:
+        raise ValueError("a block has lost answers")
+    return np.append(0, LEVELS)[level]
 
 
 def _word_terms(c, n: float, v: float):
@@ -351,18 +373,28 @@ _NAMES = [x.split()[0] for x in _PART.split(", ")]
 
 
 def _scored(docs: DataFrame, filter_, hot, n: int, v: int) -> DataFrame:
-    """Rows to be summed: one for each document with what the worker knows, one for each of its words that isn't hot. ``filter_``: broadcast, or None if the answers came with the texts."""
+    """Rows to be summed: one for each document with what the worker knows, one for each of its words that isn't hot. ``filter_``: broadcast, or None if ``docs`` are blocks with their answers."""
+
+    def opened(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, list | None]]:
+        if filter_:
+            for b in chunks(batches, "text", CHUNK):
+                yield b, None
+        else:
+            for b in batches:
+                for k in range(b.num_rows):
+                    yield _opened(b.column("rows")[k].as_py()), b.column("found")[k].as_py()
+            release()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         frequent = pa.ipc.open_stream(hot.value).read_all().combine_chunks()
         column = frequent.column("word").cast(pa.large_string())
         words = _Hot(column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column)
         base, both, spread = (np.append(x, 0.0) for x in _word_terms(frequent.column("c").to_numpy().astype(np.float64), n, v))
-        for b in chunks(batches, "text", CHUNK):
+        for b, found in opened(batches):
             t = Tokens(b.column("text"))
             rows = b.num_rows
             distinct, inverse = np.unique(t.pair, return_inverse=True)  # frequent pairs have many levels to probe
-            found = (filter_.value if filter_ else _Answered(b)).counts(distinct)[inverse]
+            found = (filter_.value.counts(distinct) if filter_ else _told(found, len(distinct)))[inverse]
             seen, unseen = np.flatnonzero(found > 0), np.flatnonzero(found == 0)
             score = np.bincount(t.row[seen], np.log10(found[seen]), rows).astype(np.float64)
             place = words.places(pa.concat_arrays([t.vocabulary, pa.array([END], pa.large_string())]), t.hashes)
@@ -430,15 +462,14 @@ def score(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", bits: int
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     hot = context.broadcast(_frequent(counts, hot_words))
     segments = max(SEGMENTS, -(-n // segment_tokens))
-    built = spool(_filter(train, segments, bits))
     # rows are told apart by 128 bits over id and text, which every pass and retry makes alike
-    keyed = own.withColumns({k: F.xxhash64(F.lit(seed), F.col("doc_id").isNull(), "doc_id", F.col("text").isNull(), "text") for k, seed in (("key_a", 1), ("key_b", 2))})
-    if (built.agg(F.sum(F.length("data"))).first()[0] or 0) <= most_bytes:
-        parts = _scored(keyed.withColumn("copies", F.lit(1).cast("long")), context.broadcast(load(built, segments)), hot, n, v)
+    keyed = own.withColumns({k: F.xxhash64(F.lit(seed), F.col("doc_id").isNull(), "doc_id", F.col("text").isNull(), "text") for k, seed in (("key_a", 1), ("key_b", 2))}).withColumn("copies", F.lit(1).cast("long"))
+    if n * bits // 8 + 8 * segments <= most_bytes:  # no pair has more levels than occurrences
+        built = spool(_filter(train, segments, bits))
+        parts = _scored(keyed, context.broadcast(load(built, segments)), hot, n, v)
     else:
-        one = keyed.groupBy("key_a", "key_b").agg(F.first("doc_id").alias("doc_id"), F.first("held_out").alias("held_out"), F.first("text").alias("text"), F.count("*").alias("copies"))
-        texts = spool(one)
-        parts = _scored(texts.join(_answers(texts, built, segments), ["key_a", "key_b"], "left"), None, hot, n, v)
+        blocks = _blocks(keyed)
+        parts = _scored(blocks.join(_answers(blocks, segments, bits), "block", "left").select("rows", "found"), None, hot, n, v)
     tail = counts.select(F.col("word").alias("known_word"), "c")
     joined = parts.join(tail, F.col("word") == F.col("known_word"), "left")
     base, both, spread = _sql_terms(F.coalesce("c", F.lit(0)), n, v)

@@ -310,3 +310,18 @@ def test_equal_rows_are_scored_each(spark):
         assert {k: len(v) for k, v in got.items()} == {1: 5, None: 3, 2: 1}
         assert [(r["n_tokens"], r["n_known"], r["train_tokens"]) for r in got[1]] == [(4, 4, got[1][0]["train_tokens"])] * 5
         assert len({round(r["score"], 9) for r in got[1]}) == 1 and got[None][0]["n_tokens"] == 1
+
+
+def test_a_large_filter_moves_few_bytes(spark):
+    """Distinct pairs of a block cross once, packed: with a filter in segments, no more than twice of what crosses with a broadcast one (before: five times), and the same scores."""
+    rng = np.random.default_rng(3)
+    texts = [(i, " ".join(f"w{k}" for k in rng.zipf(1.2, 400) % 5000)) for i in range(2000)]
+    df = spark.createDataFrame(texts, "doc_id long, text string").repartition(4)
+    moved, got = [], []
+    written = lambda: sum(s.shuffleWriteBytes() for s in spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)))
+    for most in (1 << 28, 0):
+        before = written()
+        got.append({r["doc_id"]: r["score"] for r in bloomlm.score(df, most_bytes=most, segment_tokens=10_000).collect()})
+        moved.append(written() - before)
+    assert got[0] == pytest.approx(got[1])
+    assert moved[1] < 2 * moved[0], moved
