@@ -181,3 +181,22 @@ def test_staging_modes(spark, english):
     some = keep(english[0].where("doc_id < 20"))
     models = [estimate(some, 2, checkpoint=mode) for mode in ("files", "checkpoint", "none")]
     assert all(models[0].diff(m, 1e-12).isEmpty() for m in models[1:])
+
+
+def test_order5_summary_equals_the_tables(spark, english):
+    """Sums of a model that is asked and not kept: parts of few rows, so that frequent words are dealt to several; in the tasks' files a window takes less than 20 bytes."""
+    from ngramspark.plans import asked
+
+    some = keep(english[0].where("doc_id < 60"))
+    models = asked.Models(spark, {0: some}, rows=500)
+    assert models.words.hot.any() and models.words.parts > 3
+    size = sum(len(r["rows"]) for r in models.parts.collect())
+    assert size < 20 * some.agg(F.sum(F.size("tokens") + 1)).first()[0]
+    table = estimate(some, 5, encoding="hash64")
+    for n, entries, contexts, lp in models.summary(models.ask(0)):
+        want = table.orders[n].agg(F.count("p"), F.count("b"), F.sum(F.log10("p"))).first()
+        assert (entries, contexts, lp) == (want[0], want[1], pytest.approx(want[2]))
+    models.released()
+    nothing = asked.Models(spark, {0: some.limit(0)})
+    assert [r[1] for r in nothing.summary(nothing.ask(0))] == [1, 0, 0, 0, 0]
+    nothing.released()
