@@ -200,3 +200,28 @@ def test_order5_summary_equals_the_tables(spark, english):
     nothing = asked.Models(spark, {0: some.limit(0)})
     assert [r[1] for r in nothing.summary(nothing.ask(0))] == [1, 0, 0, 0, 0]
     nothing.released()
+
+
+@pytest.fixture
+def asked_models(spark, english):
+    from ngramspark.plans import asked
+
+    some, test = keep(english[0].where("doc_id < 60")), keep(english[1].where("doc_id < 80"))
+    models = asked.Models(spark, {0: some}, {1: test}, rows=500)
+    yield some, test, models
+    models.released()
+
+
+def _no_tables(monkeypatch):
+    """From now on the queries can't make a model as tables."""
+    from ngramspark.plans import queries
+
+    monkeypatch.setattr(queries, "estimate", None)
+    return queries
+
+
+def test_single_marker_is_asked(spark, asked_models, monkeypatch, sf_dir):
+    some, test, models = asked_models
+    got = models.perplexities([models.ask(0, single=True)], 1).drop("i").first()
+    assert tuple(got) == pytest.approx(tuple(estimate(some, 5, bos="single", encoding="hash64").perplexity(test).first()))
+    assert _no_tables(monkeypatch).perplexity_single_bos(spark, sf_dir).count() == 1
