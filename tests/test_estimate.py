@@ -225,3 +225,13 @@ def test_single_marker_is_asked(spark, asked_models, monkeypatch, sf_dir):
     got = models.perplexities([models.ask(0, single=True)], 1).drop("i").first()
     assert tuple(got) == pytest.approx(tuple(estimate(some, 5, bos="single", encoding="hash64").perplexity(test).first()))
     assert _no_tables(monkeypatch).perplexity_single_bos(spark, sf_dir).count() == 1
+
+
+def test_models_with_and_without_interpolation_are_asked(spark, asked_models, monkeypatch, sf_dir):
+    some, test, models = asked_models
+    options = [{"order": n, "interpolated": i} for n in (1, 3, 5) for i in (True, False)]
+    got = models.perplexities([models.ask(0, **o) for o in options], 1).orderBy("i").collect()
+    for o, row in zip(options, got, strict=True):
+        assert tuple(row)[1:] == pytest.approx(tuple(estimate(some, encoding="hash64", **o).perplexity(test).first())), o
+    rows = _no_tables(monkeypatch).interpolation_effect(spark, sf_dir).select("n", "interpolated").collect()
+    assert sorted(map(tuple, rows)) == [(n, i) for n in range(1, 6) for i in (False, True)]
