@@ -235,3 +235,11 @@ def test_models_with_and_without_interpolation_are_asked(spark, asked_models, mo
         assert tuple(row)[1:] == pytest.approx(tuple(estimate(some, encoding="hash64", **o).perplexity(test).first())), o
     rows = _no_tables(monkeypatch).interpolation_effect(spark, sf_dir).select("n", "interpolated").collect()
     assert sorted(map(tuple, rows)) == [(n, i) for n in range(1, 6) for i in (False, True)]
+
+
+def test_orders_are_asked_of_one_count(spark, asked_models, monkeypatch, sf_dir):
+    some, test, models = asked_models
+    got = models.perplexities([models.ask(0, n) for n in (2, 4)], 1).orderBy("i").collect()
+    for n, row in zip((2, 4), got, strict=True):
+        assert tuple(row)[1:] == pytest.approx(tuple(estimate(some, n, encoding="hash64").perplexity(test).first())), n
+    assert sorted(r["n"] for r in _no_tables(monkeypatch).perplexity_by_order(spark, sf_dir).select("n").collect()) == [1, 2, 3, 4, 5]
