@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from ngramspark.operators import adjust, corpus, counting, discounts, normalize, orders
+from ngramspark.operators import adjust, corpus, counting, discounts, normalize, orders, vocab
 from ngramspark.plans import baselines, measure, passes
 from ngramspark.plans.estimate import estimate, estimate_groups, prepared
 from ngramspark.plans.staging import keep, keep_dealt
@@ -243,3 +243,29 @@ def test_orders_are_asked_of_one_count(spark, asked_models, monkeypatch, sf_dir)
     for n, row in zip((2, 4), got, strict=True):
         assert tuple(row)[1:] == pytest.approx(tuple(estimate(some, n, encoding="hash64").perplexity(test).first())), n
     assert sorted(r["n"] for r in _no_tables(monkeypatch).perplexity_by_order(spark, sf_dir).select("n").collect()) == [1, 2, 3, 4, 5]
+
+
+def test_encodings_are_asked(spark, english, monkeypatch, sf_dir):
+    """Each encoding's own model, with the perplexities of its tables, which are not made; parts of few rows, so that frequent words lie in several."""
+    from ngramspark.plans import asked, experiments
+
+    some, test = keep(english[0].where("doc_id < 60")), keep(english[1].where("doc_id < 80"))
+    blobs, named = asked.TextBlobs({0: some}, {1: test}), {}
+    for e in ("text", "hash64", "dense32"):
+        models = asked.Models(spark, {0: some}, {1: test}, 3, rows=500, encoding=e, blobs=blobs)
+        assert models.words.hot.any() and models.words.parts > 3
+        named[e] = models.words
+        got = models.perplexities([models.ask(0)], 1).drop("i").first()
+        assert tuple(got) == pytest.approx(tuple(estimate(some, 3, encoding=e).perplexity(test).first())), e
+        models.released()
+    words = {r[0] for r in some.select(F.explode("tokens")).distinct().collect()}
+    both = words | {r[0] for r in test.select(F.explode("tokens")).distinct().collect()}
+    assert named["text"].texts.to_pylist() == sorted(both, key=str.encode)
+    hashes = spark.createDataFrame([(w,) for w in both], "w string").select(F.xxhash64("w")).collect()
+    assert sorted(named["hash64"].hashes.tolist()) == sorted(h[0] % 2**64 for h in hashes)
+    assert named["dense32"].hashes.tolist() == list(range(len(words) + 1)) == named["dense32"].ids.tolist()  # the last: all that training lacks
+    number = dict(zip(blobs.words[0].to_pylist(), blobs.dense()[0].tolist(), strict=True))
+    assert {w: number.pop(w) for w in words} == {r["word"]: r["id"] for r in vocab.words(some, "dense32").collect()} and set(number.values()) == {len(words)}
+    monkeypatch.setattr(experiments, "estimate", None)
+    rows = experiments.perplexity_by_encoding(spark, sf_dir).collect()
+    assert sorted(r["encoding"] for r in rows) == ["dense32", "hash64", "text"] and len({tuple(r)[1:] for r in rows}) == 1
